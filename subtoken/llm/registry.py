@@ -15,5 +15,11 @@ def op1_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_join.jaccard_components(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {"op1_ngram_jaccard": op1_ngram_jaccard}
+def op2_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from subtoken.llm import quality
+
+    return quality.judge(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+QUERIES = {"op1_ngram_jaccard": op1_ngram_jaccard, "op2_quality_rules": op2_quality_rules}
 ORACLES: dict[str, str] = {}

@@ -52,11 +52,12 @@ STEP = stream(13, 64) | U64(1)
 class WordHasher:
     """Hashes the words of texts; words are runs of bytes outside `separators`."""
 
-    def __init__(self, separators: bytes = BLANK) -> None:
+    def __init__(self, separators: bytes = BLANK, fold: bool = True) -> None:
         self.separator = np.zeros(256, bool)
         self.separator[list(separators)] = True
         self.value = stream(7, 256)
-        self.value[65:91] = self.value[97:123]
+        if fold:
+            self.value[65:91] = self.value[97:123]
         self.up = powers(_BASE, SEGMENT + 1)
         self.down = powers(_INVERSE, SEGMENT + 1)
 
