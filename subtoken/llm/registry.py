@@ -21,5 +21,11 @@ def op2_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.judge(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
-QUERIES = {"op1_ngram_jaccard": op1_ngram_jaccard, "op2_quality_rules": op2_quality_rules}
+def op3_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from subtoken.llm import secrets
+
+    return secrets.find_secrets(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op1_ngram_jaccard, op2_quality_rules, op3_secret_scan)}
 ORACLES: dict[str, str] = {}
