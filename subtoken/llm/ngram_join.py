@@ -10,8 +10,8 @@ How it runs:
 1. map: hashes of each text's grams, equal sets once per task, as packed runs dealt by gram hash;
 2. by gram: the number of sets that hold each gram, those of two or more sent on, dealt by set;
 3. by set: sets whose prefix has a shared gram are kept as sorted ranks ("alive" sets: a few per cent);
-4. two rounds link each alive set with one other of its posting lists, so that large groups of near copies become
-   one component without all their pairs; then all remaining pairs of different components are verified.
+4. a few rounds test each alive set against a few others of its posting lists, those it shares most with, so that large
+   groups of near copies become one component without all their pairs; then all remaining pairs of different components are verified.
 
 A gram that one map task sees `HOT` times is sent straight to its sets, with a mark to its bucket, so no bucket
 gathers the sets of a very common gram. Sets are told apart by 128-bit hashes, grams by 56 bits within a pair.
@@ -26,7 +26,7 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark import TaskContext
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from subtoken.llm import common
@@ -276,7 +276,7 @@ def _verify(threshold: Fraction):
     return work
 
 
-def similarity_classes(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 5, threshold: float | Fraction = Fraction(4, 5), flush_at: int = 3_000_000) -> tuple[DataFrame, DataFrame, DataFrame]:
+def similarity_classes(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 5, threshold: float | Fraction = Fraction(4, 5), flush_at: int = 3_000_000, rounds: int = 4) -> tuple[DataFrame, DataFrame, DataFrame]:
     """The join. Returns (rows, links, roots).
 
     rows: a row for each document row: its key, n_grams (size of its set) and node (its set's id, null where empty).
@@ -305,7 +305,6 @@ def similarity_classes(docs: DataFrame, key: str = "doc_id", text: str = "text",
 
     posted = common.materialise(alive.select("node", "n", "body").mapInArrow(_postings(t), "gram long, node binary, n long, at long"), "postings")
     small, large = t.numerator, t.denominator
-    length = lambda a, b: F.least(a, b) * large >= F.greatest(a, b) * small
 
     def verified(pairs: DataFrame) -> DataFrame:
         one = alive.select(F.col("node").alias("a"), F.col("n").alias("na"), F.col("body").alias("xa"))
@@ -313,38 +312,35 @@ def similarity_classes(docs: DataFrame, key: str = "doc_id", text: str = "text",
         return common.materialise(pairs.select("a", "b").join(one, "a").join(two, "b").select("a", "b", "na", "nb", "xa", "xb").mapInArrow(_verify(t), "a binary, b binary, linked boolean"), "pairs")
 
     def labelled(links: DataFrame) -> DataFrame:
-        """(node, label): two steps along the smallest links; nodes of one label are in one component."""
-        up = links.filter("linked").groupBy(F.greatest("a", "b").alias("node")).agg(F.min(F.least("a", "b")).alias("label"))
-        over = up.select(F.col("node").alias("label"), F.col("label").alias("next"))
-        return up.join(over, "label", "left").select("node", F.coalesce("next", "label").alias("label"))
-
-    # Round 1: each set with the first of its posting lists' first sets that is not itself.
-    pivots = posted.groupBy("gram").agg(F.min("node").alias("pivot"), F.count("*").alias("lists")).filter("lists > 1").drop("lists")
-    met = posted.join(pivots, "gram").filter("pivot < node").select("node", "pivot").distinct()
-    sized = alive.select(F.col("node").alias("pivot"), F.col("n").alias("m"))
-    first = met.join(alive.select("node", "n"), "node").join(sized, "pivot").filter(length(F.col("n"), F.col("m")))
-    tested = verified(first.groupBy("node").agg(F.min("pivot").alias("b")).withColumnRenamed("node", "a"))
-
-    # Round 2: sets of lists that still hold several labels, against a set of another label that a hash picks.
-    label = labelled(tested)
-    listed = common.materialise(posted.join(label, "node", "left").select("gram", "node", "n", "at", F.coalesce("label", "node").alias("label")), "labelled")
-    mixed = listed.groupBy("gram").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.min(F.struct(F.xxhash64("node"), "node", "label", "n")).alias("p")).filter("lo <> hi")
-    met = listed.join(mixed.select("gram", "p"), "gram").filter((F.col("label") != F.col("p.label")) & length(F.col("n"), F.col("p.n")))
-    second = met.groupBy("node").agg(F.min("p.node").alias("other")).select(F.greatest("node", "other").alias("a"), F.least("node", "other").alias("b")).distinct()
-    tested = common.materialise(tested.unionByName(verified(second.join(tested, ["a", "b"], "left_anti"))), "tested")
-
-    # The rest: all pairs of different labels that share a prefix gram and pass the length and positional filters.
-    label = labelled(tested)
-    listed = common.materialise(posted.join(label, "node", "left").select("gram", "node", "n", "at", F.coalesce("label", "node").alias("label")), "labelled")
+        """(node, label): the components that the links so far make."""
+        return common.components(links.filter("linked").select("a", "b")).select("node", F.col("root").alias("label"))
+
+    def passes(a: str, b: str) -> Column:
+        """Length and positional filter of two postings of a gram: what follows it in both bounds the intersection, as far as no rarer gram is common."""
+        n, m = F.col(f"{a}.n"), F.col(f"{b}.n")
+        rest = F.least(n - F.col(f"{a}.at"), m - F.col(f"{b}.at"))
+        return (F.least(n, m) * large >= F.greatest(n, m) * small) & (rest * (small + large) >= (n + m) * small)
+
+    # Rounds: each set with some sets picked from the posting lists that it shares with other components.
+    tested = spark.createDataFrame([], "a binary, b binary, linked boolean")
+    listed = posted.withColumn("label", F.col("node"))
+    for turn in range(rounds):
+        picks = [F.min(F.struct(F.xxhash64("node", F.lit(100 * turn + i)).alias("h"), "node", "label", "n", "at")) for i in range(8 if turn else 1)]
+        mixed = listed.groupBy("gram").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.array_distinct(F.transform(F.array(*picks), lambda p: p.dropFields("h"))).alias("ys")).filter("lo <> hi").select("gram", "ys")
+        met = listed.alias("x").join(mixed, "gram").select(F.struct("x.node", "x.label", "x.n", "x.at").alias("x"), F.explode("ys").alias("y")).filter((F.col("x.label") != F.col("y.label")) & passes("x", "y"))
+        met = met.groupBy(F.greatest("x.node", "y.node").alias("a"), F.least("x.node", "y.node").alias("b"), F.col("x.node").alias("x")).agg(F.count("*").alias("common"))
+        if turn:
+            met = met.join(tested, ["a", "b"], "left_anti")
+        most = Window.partitionBy("x").orderBy(F.desc("common"), "a", "b")
+        best = met.withColumn("k", F.row_number().over(most)).filter(F.col("k") <= (24 if turn else 1)).select("a", "b").distinct()
+        tested = common.materialise(tested.unionByName(verified(best)), "tested")
+        listed = common.materialise(posted.join(labelled(tested), "node", "left").select("gram", "node", "n", "at", F.coalesce("label", "node").alias("label")), "labelled")
+
+    # The rest: all pairs of different labels that share a prefix gram and pass the filters.
     mixed = listed.groupBy("gram").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).filter("lo <> hi").select("gram")
     listed = listed.join(mixed, "gram", "left_semi")
-    x, y = listed.alias("x"), listed.alias("y")
-    left = lambda s: F.col(f"{s}.n") - F.col(f"{s}.at") - 1
-    least = F.ceil((F.col("x.n") + F.col("y.n")) * small / (small + large))
-    near = x.join(y, (F.col("x.gram") == F.col("y.gram")) & (F.col("x.node") > F.col("y.node")) & (F.col("x.label") != F.col("y.label")) & length(F.col("x.n"), F.col("y.n")))
-    # the rarest common gram of a pair bounds what the two can share from there on
-    met = near.groupBy(F.col("x.node").alias("a"), F.col("y.node").alias("b")).agg(F.max((F.least(left("x"), left("y")) + 1 >= least).cast("int")).alias("ok"))
-    third = met.filter("ok = 1").select("a", "b").join(tested, ["a", "b"], "left_anti")
+    near = listed.alias("x").join(listed.alias("y"), (F.col("x.gram") == F.col("y.gram")) & (F.col("x.node") > F.col("y.node")) & (F.col("x.label") != F.col("y.label")) & passes("x", "y"))
+    third = near.select(F.col("x.node").alias("a"), F.col("y.node").alias("b")).distinct().join(tested, ["a", "b"], "left_anti")
     links = common.materialise(tested.unionByName(verified(third)).filter("linked").select("a", "b"), "linked")
     return members, links, common.components(links)
 
