@@ -27,5 +27,11 @@ def op3_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.find_secrets(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_ngram_jaccard, op2_quality_rules, op3_secret_scan)}
+def op6_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from subtoken.llm import packing
+
+    return packing.pack(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op1_ngram_jaccard, op2_quality_rules, op3_secret_scan, op6_best_fit_packing)}
 ORACLES: dict[str, str] = {}
