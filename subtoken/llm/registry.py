@@ -33,5 +33,11 @@ def op6_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_ngram_jaccard, op2_quality_rules, op3_secret_scan, op6_best_fit_packing)}
+def op8_token_records(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from subtoken.llm import records
+
+    return records.round_trip(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op1_ngram_jaccard, op2_quality_rules, op3_secret_scan, op6_best_fit_packing, op8_token_records)}
 ORACLES: dict[str, str] = {}
