@@ -45,5 +45,11 @@ def op7_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")).drop("items")
 
 
-QUERIES = {f.__name__: f for f in (op1_ngram_jaccard, op2_quality_rules, op3_secret_scan, op6_best_fit_packing, op7_decontamination, op8_token_records)}
+def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from subtoken.llm import line_dedup
+
+    return line_dedup.report(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op1_ngram_jaccard, op2_quality_rules, op3_secret_scan, op6_best_fit_packing, op7_decontamination, op8_token_records, op10_line_dedup)}
 ORACLES: dict[str, str] = {}
