@@ -51,5 +51,22 @@ def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.report(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_ngram_jaccard, op2_quality_rules, op3_secret_scan, op6_best_fit_packing, op7_decontamination, op8_token_records, op10_line_dedup)}
-ORACLES: dict[str, str] = {}
+SHARD_BYTES = 1 << 20
+
+
+def op4_extendible_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from subtoken.llm import sharding
+
+    return sharding.assign(table(spark, sf_dir, "documents"), SHARD_BYTES)
+
+
+QUERIES = {f.__name__: f for f in (op1_ngram_jaccard, op2_quality_rules, op3_secret_scan, op4_extendible_shards, op6_best_fit_packing, op7_decontamination, op8_token_records, op10_line_dedup)}
+
+
+def _oracles() -> dict[str, str]:
+    from subtoken.llm import sharding
+
+    return {"op4_extendible_shards": sharding.sql(SHARD_BYTES)}
+
+
+ORACLES = _oracles()
