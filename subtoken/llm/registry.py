@@ -60,13 +60,19 @@ def op4_extendible_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.assign(table(spark, sf_dir, "documents"), SHARD_BYTES)
 
 
-QUERIES = {f.__name__: f for f in (op1_ngram_jaccard, op2_quality_rules, op3_secret_scan, op4_extendible_shards, op6_best_fit_packing, op7_decontamination, op8_token_records, op10_line_dedup)}
+def op9_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from subtoken.llm import warc
+
+    return warc.round_trip(table(spark, sf_dir, "pages"))
+
+
+QUERIES = {f.__name__: f for f in (op1_ngram_jaccard, op2_quality_rules, op3_secret_scan, op4_extendible_shards, op6_best_fit_packing, op7_decontamination, op8_token_records, op9_warc, op10_line_dedup)}
 
 
 def _oracles() -> dict[str, str]:
-    from subtoken.llm import sharding
+    from subtoken.llm import sharding, warc
 
-    return {"op4_extendible_shards": sharding.sql(SHARD_BYTES)}
+    return {"op4_extendible_shards": sharding.sql(SHARD_BYTES), "op9_warc": warc.SQL}
 
 
 ORACLES = _oracles()
