@@ -66,7 +66,16 @@ def op9_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.round_trip(table(spark, sf_dir, "pages"))
 
 
-QUERIES = {f.__name__: f for f in (op1_ngram_jaccard, op2_quality_rules, op3_secret_scan, op4_extendible_shards, op6_best_fit_packing, op7_decontamination, op8_token_records, op9_warc, op10_line_dedup)}
+def op5_bloom_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from subtoken.llm import bloom_lm
+
+    return bloom_lm.score(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {
+    f.__name__: f
+    for f in (op1_ngram_jaccard, op2_quality_rules, op3_secret_scan, op4_extendible_shards, op5_bloom_lm, op6_best_fit_packing, op7_decontamination, op8_token_records, op9_warc, op10_line_dedup)
+}
 
 
 def _oracles() -> dict[str, str]:
