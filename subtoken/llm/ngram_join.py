@@ -311,9 +311,14 @@ def similarity_classes(docs: DataFrame, key: str = "doc_id", text: str = "text",
         two = alive.select(F.col("node").alias("b"), F.col("n").alias("nb"), F.col("body").alias("xb"))
         return common.materialise(pairs.select("a", "b").join(one, "a").join(two, "b").select("a", "b", "na", "nb", "xa", "xb").mapInArrow(_verify(t), "a binary, b binary, linked boolean"), "pairs")
 
-    def labelled(links: DataFrame) -> DataFrame:
-        """(node, label): the components that the links so far make."""
-        return common.components(links.filter("linked").select("a", "b")).select("node", F.col("root").alias("label"))
+    def labelled(links: DataFrame, all_of_it: bool) -> DataFrame:
+        """(node, label): the smallest node within two links, or of the whole component; nodes of one label are in one component."""
+        own = links.filter("linked")
+        if all_of_it:
+            return common.components(own.select("a", "b")).select("node", F.col("root").alias("label"))
+        both = own.select("a", "b").unionByName(own.select(F.col("b").alias("a"), F.col("a").alias("b")))
+        near = both.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("b"), F.least("a", "m").alias("m"))
+        return both.join(near, "b").groupBy(F.col("a").alias("node")).agg(F.min("m").alias("m")).select("node", F.least("node", "m").alias("label"))
 
     def passes(a: str, b: str) -> Column:
         """Length and positional filter of two postings of a gram: what follows it in both bounds the intersection, as far as no rarer gram is common."""
@@ -334,7 +339,7 @@ def similarity_classes(docs: DataFrame, key: str = "doc_id", text: str = "text",
         most = Window.partitionBy("x").orderBy(F.desc("common"), "a", "b")
         best = met.withColumn("k", F.row_number().over(most)).filter(F.col("k") <= (24 if turn else 1)).select("a", "b").distinct()
         tested = common.materialise(tested.unionByName(verified(best)), "tested")
-        listed = common.materialise(posted.join(labelled(tested), "node", "left").select("gram", "node", "n", "at", F.coalesce("label", "node").alias("label")), "labelled")
+        listed = common.materialise(posted.join(labelled(tested, turn == rounds - 1), "node", "left").select("gram", "node", "n", "at", F.coalesce("label", "node").alias("label")), "labelled")
 
     # The rest: all pairs of different labels that share a prefix gram and pass the filters.
     mixed = listed.groupBy("gram").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).filter("lo <> hi").select("gram")
