@@ -1,6 +1,9 @@
-"""All queries of the reference's methods by name, with their DuckDB SQL."""
+"""All queries of the reference's methods and of the operators around them, with their DuckDB SQL."""
 
 from __future__ import annotations
 
-QUERIES: dict = {}
-ORACLES: dict[str, str] = {}
+from subtoken.plans import methods, register
+
+MODULES = (methods,)
+QUERIES = register.QUERIES
+ORACLES = register.ORACLES
