@@ -266,29 +266,53 @@ def _score(model, parts: int, n: int, v: int, weight: float, flush_at: int):
     return work
 
 
-def _rare(batches):
-    """Sums over the tokens of a bucket: how many of each document are known, and their logarithms."""
+def _rare(parts: int):
+    """Sums over the tokens of a bucket, packed and dealt by document: how many are known, and their logarithms."""
+
+    def work(batches):
+        for _, held in common.runs(batches):
+            words = counts = None
+            for batch, i, j in held:
+                kinds = batch.column("kind").to_numpy()
+                for k in np.flatnonzero(kinds[i:j] == WORD) + i:
+                    words, counts = common.unpack(batch.column("body")[int(k)].as_py())
+            if words is None or not len(words):
+                continue
+            found = []
+            for batch, i, j in held:
+                kinds = batch.column("kind").to_numpy()
+                for k in np.flatnonzero(kinds[i:j] == TAIL) + i:
+                    first, width, low, who, tf = common.unpack(batch.column("body")[int(k)].as_py())
+                    h, tf = common.unsqueeze(first, width, low), tf.astype(np.int64)
+                    place = np.minimum(np.searchsorted(words, h), len(words) - 1)
+                    hit = words[place] == h
+                    if hit.any():
+                        found.append((who[hit], tf[hit], tf[hit] * np.log10(counts[place[hit]].astype(np.float64) + 0.1)))
+            if found:
+                yield _dealt(*_summed(found), parts)
+
+    return work
+
+
+def _summed(found: list) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    who, known, logs = (np.concatenate(x) for x in zip(*found, strict=True))
+    ids, of = np.unique(who, return_inverse=True)
+    return ids, np.bincount(of, weights=known, minlength=len(ids)).astype(np.int64), np.bincount(of, weights=logs, minlength=len(ids))
+
+
+def _dealt(ids: np.ndarray, known: np.ndarray, logs: np.ndarray, parts: int) -> pa.RecordBatch:
+    to = (mix(ids.astype(U64)) % U64(parts)).astype(np.int64)
+    order = np.argsort(to, kind="stable")
+    cut = splits(to[order])
+    bodies = [common.pack(ids[x], _narrow(known[x]), logs[x]) for x in np.split(order, cut[1:-1])] if len(ids) else []
+    return pa.RecordBatch.from_arrays([pa.array(to[order][cut[:-1]], pa.int32()), pa.array(bodies, pa.binary())], ["part", "body"])
+
+
+def _by_document(batches):
+    """The sums of each document over all buckets."""
     for _, held in common.runs(batches):
-        words = counts = None
-        for batch, i, j in held:
-            kinds = batch.column("kind").to_numpy()
-            for k in np.flatnonzero(kinds[i:j] == WORD) + i:
-                words, counts = common.unpack(batch.column("body")[int(k)].as_py())
-        for batch, i, j in held:
-            kinds = batch.column("kind").to_numpy()
-            for k in np.flatnonzero(kinds[i:j] == TAIL) + i:
-                first, width, low, who, tf = common.unpack(batch.column("body")[int(k)].as_py())
-                if words is None or not len(words):
-                    continue
-                h, tf = common.unsqueeze(first, width, low), tf.astype(np.int64)
-                place = np.minimum(np.searchsorted(words, h), len(words) - 1)
-                hit = words[place] == h
-                if not hit.any():
-                    continue
-                ids, of = np.unique(who[hit], return_inverse=True)
-                logs = np.bincount(of, weights=tf[hit] * np.log10(counts[place[hit]].astype(np.float64) + 0.1))
-                known = np.bincount(of, weights=tf[hit]).astype(np.int64)
-                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(known), pa.array(logs)], ["uid", "known", "logs"])
+        ids, known, logs = _summed([tuple(common.unpack(batch.column("body")[k].as_py())) for batch, i, j in held for k in range(i, j)])
+        yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(known), pa.array(logs)], ["uid", "known", "logs"])
 
 
 def score(docs: DataFrame, key: str = "doc_id", text: str = "text", weight: float = 0.4, bits_per_entry: int = 10, most_bytes: int = 1 << 26, head: int = 1 << 16, least_pairs: int = 2, flush_at: int = 2_000_000) -> DataFrame:
@@ -318,7 +342,8 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", weight: floa
     scored = own.mapInArrow(_score(model, parts, n, v, weight, flush_at), f"part int, kind int, uid long, key {kind}, held_out boolean, n_tokens long, n_known long, base double, score double, body binary")
     scored = common.materialise(scored, "scored")
     tables = merged.filter(F.col("kind") == WORD).select("part", "kind", "body").unionByName(scored.filter(F.col("kind") == TAIL).select("part", "kind", "body"))
-    rare = tables.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(_rare, "uid long, known long, logs double").groupBy("uid").agg(F.sum("known").alias("known"), F.sum("logs").alias("logs"))
+    rare = tables.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(_rare(parts), "part int, body binary")
+    rare = rare.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(_by_document, "uid long, known long, logs double")
     rows = scored.filter(F.col("kind") == DOC).join(rare, "uid", "left")
     known = F.col("n_known") + F.coalesce("known", F.lit(0))
     mass = F.log10(F.lit(float(n)) + 0.1 * (v + 1))
