@@ -3,7 +3,8 @@
 An n-gram is an array of symbols. The highest order has raw counts; lower ones count distinct left neighbours, but
 n-grams that begin with the start symbol keep raw counts. Discounts come from counts of counts by variety and order;
 where one that is needed is zero, the fixed values 0.5, 1, 1.5 are taken and flagged. Probabilities go up from
-unigrams (a uniform share for the end, the vocabulary and one unknown symbol) by a join for each order.
+unigrams (a uniform share for the end, the vocabulary and one unknown symbol) by a join for each order, whose result is
+a table in the scratch folder, as the next order and the model both read it.
 """
 
 from __future__ import annotations
@@ -12,6 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from subtoken.functions import text as tx
+from subtoken.plans import scratch
 
 START, END = "\u0002", "\u0003"
 
@@ -31,14 +33,15 @@ def ngrams(docs: DataFrame, order: int, kind: str, keys: tuple[str, ...]) -> Dat
 
 def adjusted_counts(docs: DataFrame, order: int, kind: str) -> dict[int, DataFrame]:
     """By order: (variety, g, a)."""
-    out = {order: ngrams(docs, order, kind, ("variety",)).select("variety", "g", F.col("c").alias("a"))}
+    out = {order: scratch.materialise(ngrams(docs, order, kind, ("variety",)).select("variety", "g", F.col("c").alias("a")), "grams")}
     raw = out[order]
     for m in range(order - 1, 0, -1):
         upper = out[m + 1]
         tail = F.slice("g", 2, m)
         kept = raw.groupBy("variety", F.slice("g", order - m + 1, m).alias("g")).agg(F.sum("a").alias("a")).filter(F.element_at("g", 1) == START)
         distinct = upper.groupBy("variety", tail.alias("g")).agg(F.count("*").alias("a")).filter(F.element_at("g", 1) != START)
-        out[m] = distinct.unionByName(kept.filter(F.lit(m > 1))).select("variety", "g", F.col("a").cast("long").alias("a"))
+        table = distinct.unionByName(kept) if m > 1 else distinct
+        out[m] = scratch.materialise(table.select("variety", "g", F.col("a").cast("long").alias("a")), "grams")
     return out
 
 
@@ -82,7 +85,7 @@ def fit_kn(docs: DataFrame, order: int, kind: str = "char", modified: bool = Fal
             shorter = lower.select("variety", F.col("h").alias("h1"), "w", F.col("p").alias("q"))
             rows = rows.withColumn("h1", F.slice("h", 2, max(1, m - 2)) if m > 2 else F.array().cast("array<string>")).join(shorter, ["variety", "h1", "w"], "left")
             rows = rows.join(F.broadcast(base.withColumnRenamed("p", "q0")), "variety").select("variety", "h", "w", (F.col("u") / F.col("total") + F.col("spare") / F.col("total") * F.coalesce("q", "q0")).alias("p"))
-        lower = rows
+        rows = lower = scratch.materialise(rows, "probabilities")
         parts.append(rows.withColumn("m", F.lit(m)))
         parts.append(context.select("variety", "h", F.lit(None).cast("string").alias("w"), (F.col("spare") / F.col("total")).alias("p")).withColumn("m", F.lit(m)))
     model = parts[0]

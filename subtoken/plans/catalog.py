@@ -2,8 +2,9 @@
 
 from __future__ import annotations
 
-from subtoken.plans import methods, register
+from subtoken.plans import methods, register, relational, workloads
+from subtoken.streaming import queries as streams
 
-MODULES = (methods,)
+MODULES = (methods, workloads, relational, streams)
 QUERIES = register.QUERIES
 ORACLES = register.ORACLES

@@ -436,15 +436,7 @@ def kn_discounts_word2(spark, sf):
     return d.select("variety", "m", *[F.round(F.col(f"d{k}") * 1e6).cast("long").alias(f"d{k}") for k in (1, 2, 3)], "fallback")
 
 
-@query("kn_word2_ppl", _with(INST, LISTS, _kn_ngrams(2), "a2 AS (SELECT variety, g[1] AS h, g[2] AS w, count(*) AS a FROM ng WHERE split = 'train' GROUP BY ALL)", "a1 AS (SELECT variety, w, count(*) AS a FROM a2 GROUP BY ALL)", "cc AS (SELECT variety, 2 AS m, a FROM a2 UNION ALL SELECT variety, 1, a FROM a1)",
-       "n AS (SELECT variety, m, CAST(count(*) FILTER (WHERE a = 1) AS DOUBLE) AS n1, CAST(count(*) FILTER (WHERE a = 2) AS DOUBLE) AS n2, CAST(count(*) FILTER (WHERE a = 3) AS DOUBLE) AS n3, CAST(count(*) FILTER (WHERE a = 4) AS DOUBLE) AS n4 FROM cc GROUP BY ALL)",
-       "d AS (SELECT variety, m, 1 - 2 * n1 / (n1 + 2 * n2) * n2 / n1 AS d1, 2 - 3 * n1 / (n1 + 2 * n2) * n3 / n2 AS d2, 3 - 4 * n1 / (n1 + 2 * n2) * n4 / n3 AS d3 FROM n)",
-       "u1 AS (SELECT a1.variety, w, a, CASE a WHEN 1 THEN d1 WHEN 2 THEN d2 ELSE d3 END AS d FROM a1 JOIN d ON d.variety = a1.variety AND m = 1)", "t1 AS (SELECT variety, sum(a) AS total, sum(d) / sum(a) AS b, count(*) AS kinds FROM u1 GROUP BY ALL)",
-       "p1 AS (SELECT u1.variety, w, (a - d) / total + b / (kinds + 1) AS p FROM u1 JOIN t1 USING (variety))", "u2 AS (SELECT a2.variety, h, w, a, CASE a WHEN 1 THEN d1 WHEN 2 THEN d2 ELSE d3 END AS d FROM a2 JOIN d ON d.variety = a2.variety AND m = 2)",
-       "t2 AS (SELECT variety, h, sum(a) AS total, sum(d) / sum(a) AS b FROM u2 GROUP BY ALL)", "p2 AS (SELECT u2.variety, h, w, (a - d) / total + b * p AS p FROM u2 JOIN t2 USING (variety, h) JOIN p1 USING (variety, w))",
-       "q AS (SELECT doc_id, g[1] AS h, g[2] AS w FROM ng WHERE split = 'test')",
-       "s AS (SELECT doc_id, t1.variety, ln(coalesce(p2.p, coalesce(t2.b, 1) * coalesce(p1.p, t1.b / (kinds + 1)))) AS lp FROM q CROSS JOIN t1 LEFT JOIN p2 ON p2.variety = t1.variety AND p2.h = q.h AND p2.w = q.w LEFT JOIN t2 ON t2.variety = t1.variety AND t2.h = q.h LEFT JOIN p1 ON p1.variety = t1.variety AND p1.w = q.w)",
-       final="SELECT doc_id, variety, count(*) AS n, CAST(round(exp(-avg(lp))) AS BIGINT) AS ppl FROM s GROUP BY ALL"))
+@query("kn_word2_ppl")
 def kn_word2_ppl(spark, sf):
     inst = t.instances(spark, sf)
     model, base = kneser_ney.fit_kn(inst.filter("split = 'train'"), 2, "word", True)
