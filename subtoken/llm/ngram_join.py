@@ -29,7 +29,7 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from subtoken.llm import common
+from subtoken.llm import common, tokens
 from subtoken.llm.words import U64, WordHasher, chunks, splits, whole, windows
 
 #: A gram that this many sets hold ranks with all commoner ones, by hash.
@@ -55,6 +55,7 @@ def _deal(n: int, parts: int, flush_at: int):
     """Stage 1: texts to packed grams by bucket, and a row per document."""
 
     def work(batches):
+        tokens.release()
         hasher, shift = WordHasher(), U64(64 - parts.bit_length() + 1)
         seen: dict[bytes, int] = {}
         nodes, sizes, held, count, row = [], [], [], 0, TaskContext.get().partitionId() if TaskContext.get() else 0
@@ -276,7 +277,7 @@ def _verify(threshold: Fraction):
     return work
 
 
-def similarity_classes(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 5, threshold: float | Fraction = Fraction(4, 5), flush_at: int = 3_000_000, rounds: int = 4) -> tuple[DataFrame, DataFrame, DataFrame]:
+def similarity_classes(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 5, threshold: float | Fraction = Fraction(4, 5), flush_at: int = 1_500_000, rounds: int = 4) -> tuple[DataFrame, DataFrame, DataFrame]:
     """The join. Returns (rows, links, roots).
 
     rows: a row for each document row: its key, n_grams (size of its set) and node (its set's id, null where empty).

@@ -7,7 +7,6 @@ room, and a mark that ends it apart. Texts that hold the start of a special toke
 
 from __future__ import annotations
 
-import zlib
 from collections.abc import Callable
 
 import numpy as np
@@ -55,8 +54,9 @@ def encoder(path: str) -> Callable[[bytes], bytes]:
     return ids
 
 
-def crc(ids: bytes) -> int:
-    return zlib.crc32(ids)
+def release() -> None:
+    """Drops this worker's tables, for operators that need the memory and no ids."""
+    _tables.clear()
 
 
 def vocabulary() -> str:
