@@ -7,10 +7,11 @@ rarely by more than one.
 
     p(w | v) = weight * min(1, c(v w) / c(v)) + (1 - weight) * (c(w) + 0.1) / (N + 0.1 (V + 1)),   all c from probes
 
-The filter is broadcast. It has `bits_per_entry` bits an entry, but no more than `most_bytes` in all, so its size is
-bounded on any corpus; beyond the bound its error rises, not its size. Pairs seen once aren't stored (`least_pairs`).
-Counting runs over all training documents: tasks count runs of tokens, buckets of hashes merge the counts, and each
-bucket sets the bits of its own slice of the filter.
+The filter has `bits_per_entry` bits an entry on any corpus, so its error stays the same as it grows. Up to `most_bytes`
+it is broadcast. A larger one is never gathered: blocks of documents ask for the distinct n-grams they have, each
+bucket of hashes answers from its own slice, and the answers meet the blocks again. Both ways give the same scores.
+Pairs seen fewer than `least_pairs` times aren't stored. Counting runs over all training documents: tasks count runs
+of tokens, buckets of hashes merge the counts, and each bucket sets the bits of its own slice of the filter.
 
 The base score needs exact counts of all tokens. The commonest (at most `head`) are broadcast as an array; the rest
 meet the documents' remaining tokens bucket by bucket, as packed arrays.
@@ -33,7 +34,7 @@ from subtoken.llm import common
 from subtoken.llm.words import STEP, U64, WordHasher, chunks, mix, splits, stream
 
 END, START = stream(17, 2)
-WORD, PAIR, TAIL, DOC = 1, 2, 3, 4
+WORD, PAIR, TAIL, DOC, ASK, BLOCK = 1, 2, 3, 4, 5, 6
 LEVELS = 62
 
 
@@ -206,26 +207,89 @@ def _top(cutoff: int):
     return work
 
 
+def _in_context(c: np.ndarray, pair: np.ndarray, end: float, begins: np.ndarray, weight: float, mass: float) -> np.ndarray:
+    """Score of each text from its tokens' and pairs' counts; there are as many starts as ends."""
+    before = np.empty(len(c))
+    before[1:] = c[:-1]
+    before[begins] = end
+    ratio = np.minimum(1.0, pair / np.maximum(np.maximum(before, pair), 1.0))
+    return np.add.reduceat(np.log10(weight * ratio + (1 - weight) * (c + 0.1) / mass), begins)
+
+
+def _asked(block: list, uid: int, parts: int) -> list[tuple[int, int, int, bytes]]:
+    """(part, kind, uid, body) of a block of documents, named by its first one: its distinct n-grams by bucket, and which of them stands where."""
+    tokens, pairs, lengths = (np.concatenate(x) for x in zip(*block, strict=True))
+    each, at = np.unique(np.concatenate([tokens, pairs]), return_inverse=True)
+    width = (len(each).bit_length() + 7) // 8
+    low = at.astype(np.uint64).view(np.uint8).reshape(-1, 8)[:, :width].ravel()
+    rows = [(b, ASK, uid, common.pack(*common.squeeze(each[i:j]))) for b, i, j in _bucketed(each, parts)]
+    return [*rows, (-1, BLOCK, uid, common.pack(_narrow(lengths), np.array([width], np.uint8), low))]
+
+
+def _answer(slice_bytes: int):
+    """Levels of the n-grams that blocks ask for; a bucket's tables come before its questions."""
+
+    def work(batches):
+        at, bodies, lm = None, [], None
+        for batch in batches:
+            out = []
+            for k, (part, kind, uid) in enumerate(zip(*(batch.column(c).to_pylist() for c in ("part", "kind", "uid")), strict=True)):
+                if part != at:
+                    at, bodies, lm = part, [], None
+                body = batch.column("body")[k].as_py()
+                if kind != ASK:
+                    bodies.append(body)
+                    continue
+                if lm is None:
+                    lm, bodies = Filter(np.frombuffer(Filter.slice_bits(bodies, 1, slice_bytes), np.uint8), 1), []
+                out.append((part, uid, lm.levels(common.unsqueeze(*common.unpack(body))).astype(np.uint8).tobytes()))
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), (pa.int32(), pa.int64(), pa.binary()), strict=True)], ["part", "uid", "body"])
+
+    return work
+
+
+def _answered(n: int, v: int, weight: float):
+    """Scores of the documents of each block; it comes before its answers, and they in order of their buckets."""
+
+    def work(batches):
+        for uid, held in common.runs(batches, "uid"):
+            bodies = [batch.column("body")[k].as_py() for batch, i, j in held for k in range(i, j)]
+            lengths, width, low = common.unpack(bodies[0])
+            w = int(width[0])
+            at = np.zeros((len(low) // w, 8), np.uint8)
+            at[:, :w] = low.reshape(-1, w)
+            c = middle(np.frombuffer(b"".join(bodies[1:]), np.uint8))[at.view(np.uint64).ravel().astype(np.int64)]
+            starts = np.concatenate([[0], np.cumsum(lengths.astype(np.int64))])
+            c, pair = c[: starts[-1]], c[starts[-1] :]
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(lengths)) + int(uid)), pa.array(_in_context(c, pair, c[-1], starts[:-1], weight, n + 0.1 * (v + 1)))], ["uid", "in_context"])
+
+    return work
+
+
 def _score(model, parts: int, n: int, v: int, weight: float, flush_at: int):
-    """A row per document, and packed rows of its tokens beyond the broadcast head."""
+    """A row per document, and packed rows of its tokens beyond the broadcast head; without a broadcast filter, also what blocks ask of its slices."""
     names = ["part", "kind", "uid", "key", "held_out", "n_tokens", "n_known", "base", "score", "body"]
 
     def work(batches):
         hasher = WordHasher()
         bits, head, head_n = model.value
-        lm = Filter(bits, parts)
+        lm = None if bits is None else Filter(bits, parts)
         uid = TaskContext.get().partitionId() << 33
         mass = n + 0.1 * (v + 1)
         held: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
         size, kind_of_key = 0, pa.int64()
+        block, block_size = [], 0
+
+        def packed(rows):
+            k = len(rows)
+            return pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int32()), pa.array([r[1] for r in rows], pa.int32()), pa.array([r[2] for r in rows], pa.int64()), pa.nulls(k, kind_of_key), pa.nulls(k, pa.bool_()), pa.nulls(k, pa.int64()), pa.nulls(k, pa.int64()), pa.nulls(k, pa.float64()), pa.nulls(k, pa.float64()), pa.array([r[3] for r in rows], pa.binary())], names)
 
         def flush():
             h, who, tf = (np.concatenate(x) for x in zip(*held, strict=True))
             order = np.argsort(h, kind="stable")
             h, who, tf = h[order], who[order], tf[order]
-            rows = [(b, common.pack(*common.squeeze(h[i:j]), who[i:j], _narrow(tf[i:j]))) for b, i, j in _bucketed(h, parts)]
-            k = len(rows)
-            return pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int32()), pa.array([TAIL] * k, pa.int32()), pa.nulls(k, pa.int64()), pa.nulls(k, kind_of_key), pa.nulls(k, pa.bool_()), pa.nulls(k, pa.int64()), pa.nulls(k, pa.int64()), pa.nulls(k, pa.float64()), pa.nulls(k, pa.float64()), pa.array([r[1] for r in rows], pa.binary())], names)
+            return packed([(b, TAIL, None, common.pack(*common.squeeze(h[i:j]), who[i:j], _narrow(tf[i:j]))) for b, i, j in _bucketed(h, parts)])
 
         for batch in batches:
             keys, kind_of_key = batch.column(0), batch.column(0).type
@@ -235,14 +299,14 @@ def _score(model, parts: int, n: int, v: int, weight: float, flush_at: int):
                 tokens, starts = tokens_of(words, first)
                 begins, lengths = starts[:-1], np.diff(starts)
                 u, of = np.unique(tokens, return_inverse=True)
-                c = middle(lm.levels(u))
-                single = (c + 0.1) / mass
-                pair = middle(lm.levels(pairs_of(tokens, starts)))
-                before = np.empty(len(tokens))
-                before[1:] = c[of[:-1]]
-                before[begins] = middle(lm.levels(np.array([END], U64)))[0]  # there are as many starts as ends
-                ratio = np.minimum(1.0, pair / np.maximum(np.maximum(before, pair), 1.0))
-                score = np.add.reduceat(np.log10(weight * ratio + (1 - weight) * single[of]), begins)
+                if lm is None:
+                    score = None
+                    block_uid = block_uid if block else uid
+                    block.append((tokens, pairs_of(tokens, starts), lengths))
+                    block_size += len(tokens)
+                else:
+                    c = middle(lm.levels(u))[of]
+                    score = _in_context(c, middle(lm.levels(pairs_of(tokens, starts))), c[-1], begins, weight, mass)
                 place = np.minimum(np.searchsorted(head, u), max(0, len(head) - 1))
                 common_word = head[place] == u if len(head) else np.zeros(len(u), bool)
                 logs = np.where(common_word, np.log10(head_n[place] + 0.1), 0.0) if len(head) else np.zeros(len(u))
@@ -255,13 +319,18 @@ def _score(model, parts: int, n: int, v: int, weight: float, flush_at: int):
                     held.append((u[each % len(u)], each // len(u) + uid, tf))
                     size += len(each)
                 k = j - i
-                yield pa.RecordBatch.from_arrays([pa.array(np.zeros(k), pa.int32()), pa.array([DOC] * k, pa.int32()), pa.array(np.arange(k) + uid), keys.slice(i, k), pa.array(out[i:j], pa.bool_()), pa.array(lengths, pa.int64()), pa.array(known), pa.array(base), pa.array(score), pa.nulls(k, pa.binary())], names)
+                yield pa.RecordBatch.from_arrays([pa.array(np.zeros(k), pa.int32()), pa.array([DOC] * k, pa.int32()), pa.array(np.arange(k) + uid), keys.slice(i, k), pa.array(out[i:j], pa.bool_()), pa.array(lengths, pa.int64()), pa.array(known), pa.array(base), pa.nulls(k, pa.float64()) if score is None else pa.array(score), pa.nulls(k, pa.binary())], names)
                 uid += k
                 if size >= flush_at:
                     yield flush()
                     held, size = [], 0
+                if block_size >= flush_at:
+                    yield packed(_asked(block, block_uid, parts))
+                    block, block_size = [], 0
         if held:
             yield flush()
+        if block:
+            yield packed(_asked(block, block_uid, parts))
 
     return work
 
@@ -327,10 +396,11 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", weight: floa
     sums = {r.kind: r for r in merged.groupBy("kind").agg(F.sum("n").alias("n"), F.sum("total").alias("total"), *[F.sum(F.col("levels")[i]).alias(f"l{i}") for i in range(LEVELS + 2)]).collect()}  # two rows
     n, v = (sums[WORD].total, sums[WORD].n) if WORD in sums else (0, 0)
     entries = sum(i * r[f"l{i}"] for r in sums.values() for i in range(LEVELS + 2))
-    slice_bytes = max(8, min(most_bytes, entries * bits_per_entry // 8 + 1) // parts)
-    bits = np.zeros(slice_bytes * parts, np.uint8)
-    for r in merged.select("part", "body").repartition(parts, "part").sortWithinPartitions("part").mapInArrow(_slices(parts, slice_bytes), "part int, bits binary").toLocalIterator():  # most_bytes in all
-        bits[r.part * slice_bytes : (r.part + 1) * slice_bytes] = np.frombuffer(r.bits, np.uint8)
+    slice_bytes = max(8, -(-entries * bits_per_entry // (8 * parts)))
+    bits = np.zeros(slice_bytes * parts, np.uint8) if slice_bytes * parts <= max(most_bytes, 8 * parts) else None
+    if bits is not None:
+        for r in merged.select("part", "body").repartition(parts, "part").sortWithinPartitions("part").mapInArrow(_slices(parts, slice_bytes), "part int, bits binary").toLocalIterator():  # most_bytes in all
+            bits[r.part * slice_bytes : (r.part + 1) * slice_bytes] = np.frombuffer(r.bits, np.uint8)
     common_words, cutoff = 0, LEVELS + 1
     while cutoff > 0 and WORD in sums and common_words + sums[WORD][f"l{cutoff}"] <= head:
         common_words += sums[WORD][f"l{cutoff}"]
@@ -345,6 +415,11 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", weight: floa
     rare = tables.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(_rare(parts), "part int, body binary")
     rare = rare.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(_by_document, "uid long, known long, logs double")
     rows = scored.filter(F.col("kind") == DOC).join(rare, "uid", "left")
+    if bits is None:
+        tables = merged.select("part", "kind", F.lit(None).cast("long").alias("uid"), "body").unionByName(scored.filter(F.col("kind") == ASK).select("part", "kind", "uid", "body"))
+        answers = tables.repartition(parts, "part").sortWithinPartitions("part", "kind").mapInArrow(_answer(slice_bytes), "part int, uid long, body binary")
+        blocks = scored.filter(F.col("kind") == BLOCK).select("part", "uid", "body").unionByName(answers)
+        rows = rows.join(blocks.repartition(parts, "uid").sortWithinPartitions("uid", "part").mapInArrow(_answered(n, v, weight), "uid long, in_context double"), "uid", "left").withColumn("score", F.col("in_context"))
     known = F.col("n_known") + F.coalesce("known", F.lit(0))
     mass = F.log10(F.lit(float(n)) + 0.1 * (v + 1))
     base = F.col("base") + F.coalesce("logs", F.lit(0.0)) + (F.col("n_tokens") - known) * F.log10(F.lit(0.1)) - F.col("n_tokens") * mass

@@ -222,6 +222,13 @@ def test_language_model(docs, texts):
     assert held_score > held_base  # pairs help on held-out text
 
 
+def test_language_model_beyond_a_broadcast(docs):
+    """A filter too large to broadcast answers by slices with the same error, not with fewer bits."""
+    whole = {r.doc_id: r.score for r in bloom_lm.score(docs).collect()}
+    for flush_at in (2_000_000, 3_000):
+        assert {r.doc_id: r.score for r in bloom_lm.score(docs, most_bytes=1 << 10, flush_at=flush_at).collect()} == pytest.approx(whole, rel=1e-9)
+
+
 def test_filter_has_no_false_negatives():
     values = np.sort(bloom_lm.mix(np.arange(1, 5001, dtype=np.uint64)))
     counts = np.arange(1, 5001)
