@@ -10,8 +10,9 @@ rarely by more than one.
 The filter has `bits_per_entry` bits an entry on any corpus, so its error stays the same as it grows. Up to `most_bytes`
 it is broadcast. A larger one is never gathered: blocks of documents ask for the distinct n-grams they have, each
 bucket of hashes answers from its own slice, and the answers meet the blocks again. Both ways give the same scores.
-Pairs seen fewer than `least_pairs` times aren't stored. Counting runs over all training documents: tasks count runs
-of tokens, buckets of hashes merge the counts, and each bucket sets the bits of its own slice of the filter.
+All n-grams are stored, those seen once too, unless `least_pairs` says otherwise. Counting runs over all training
+documents: tasks count runs of tokens, buckets of hashes merge the counts, and each bucket sets the bits of its own
+slice of the filter. The filter tells n-grams apart by 52 bits of their hashes, far more than its error needs.
 
 The base score needs exact counts of all tokens. The commonest (at most `head`) are broadcast as an array; the rest
 meet the documents' remaining tokens bucket by bucket, as packed arrays.
@@ -34,7 +35,8 @@ from subtoken.llm import common
 from subtoken.llm.words import STEP, U64, WordHasher, chunks, mix, splits, stream
 
 END, START = stream(17, 2)
-WORD, PAIR, TAIL, DOC, ASK, BLOCK = 1, 2, 3, 4, 5, 6
+WORD, PAIR, SLICE, TAIL, DOC, ASK, BLOCK = 1, 2, 3, 4, 5, 6, 7
+SPARE = U64(12)
 LEVELS = 62
 
 
@@ -53,7 +55,7 @@ def pairs_of(tokens: np.ndarray, starts: np.ndarray) -> np.ndarray:
     before[1:] = tokens[:-1]
     before[starts[:-1]] = START
     with np.errstate(over="ignore"):
-        return mix(before * STEP[20] + tokens * STEP[21])
+        return mix(before * STEP[20] + tokens * STEP[21]) >> SPARE << SPARE
 
 
 def _narrow(counts: np.ndarray) -> np.ndarray:
@@ -81,7 +83,7 @@ def _count(parts: int, flush_at: int):
             for kind, arrays in held.items():
                 values, counts = np.unique(np.concatenate(arrays), return_counts=True)
                 for b, i, j in _bucketed(values, parts):
-                    rows.append((b, kind, common.pack(*common.squeeze(values[i:j]), _narrow(counts[i:j]))))
+                    rows.append((b, kind, common.pack(*common.squeeze(values[i:j] >> SPARE if kind == PAIR else values[i:j]), _narrow(counts[i:j]))))
                 held[kind] = []
             return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int32(), pa.int32(), pa.binary()), strict=True)], ["part", "kind", "body"])
 
@@ -102,18 +104,22 @@ def _count(parts: int, flush_at: int):
     return work
 
 
-def _merge(least_pairs: int):
-    """Merged counts of each bucket: a row for tokens, a row for pairs, with sums."""
+def _merge(least_pairs: int, bits_per_entry: int):
+    """A row of each bucket's merged counts of tokens, with sums, and a row of its slice of the filter, with its bytes."""
+
+    def row(part, kind, n, total, levels, body):
+        return pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([kind], pa.int32()), pa.array([n], pa.int64()), pa.array([total], pa.int64()), pa.array([levels.tolist()], pa.list_(pa.int64())), pa.array([body], pa.binary())], ["part", "kind", "n", "total", "levels", "body"])
 
     def work(batches):
         for part, held in common.runs(batches):
+            grams, entries = [], 0
             for kind in (WORD, PAIR):
                 values, counts = [], []
                 for batch, i, j in held:
                     kinds = batch.column("kind").to_numpy()[i:j]
                     for k in np.flatnonzero(kinds == kind) + i:
                         first, width, low, n = common.unpack(batch.column("body")[int(k)].as_py())
-                        values.append(common.unsqueeze(first, width, low))
+                        values.append(common.unsqueeze(first, width, low) << (SPARE if kind == PAIR else U64(0)))
                         counts.append(n.astype(np.int64))
                 if not values:
                     continue
@@ -126,7 +132,12 @@ def _merge(least_pairs: int):
                 if kind == PAIR:
                     v, c = v[c >= least_pairs], c[c >= least_pairs]
                 levels = np.bincount(level_of(c), minlength=LEVELS + 2) if len(c) else np.zeros(LEVELS + 2, np.int64)
-                yield pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([kind], pa.int32()), pa.array([len(v)], pa.int64()), pa.array([total], pa.int64()), pa.array([levels.tolist()], pa.list_(pa.int64())), pa.array([common.pack(v, _narrow(c))], pa.binary())], ["part", "kind", "n", "total", "levels", "body"])
+                grams.append(common.pack(v, _narrow(c)))
+                entries += int(levels @ np.arange(LEVELS + 2))
+                if kind == WORD:
+                    yield row(part, WORD, len(v), total, levels, grams[-1])
+            slice_bytes = max(8, -(-entries * bits_per_entry // 8))
+            yield row(part, SLICE, slice_bytes, 0, np.zeros(LEVELS + 2, np.int64), Filter.slice_bits(grams, 1, slice_bytes))
 
     return work
 
@@ -145,16 +156,18 @@ def middle(levels: np.ndarray) -> np.ndarray:
 class Filter:
     """The bits, in slices by the first bits of an n-gram's hash; two probes for each level."""
 
-    def __init__(self, bits: np.ndarray, parts: int) -> None:
-        self.bits, self.parts, self.slice = bits, parts, U64(len(bits) * 8 // parts)
+    def __init__(self, bits: np.ndarray, parts: int, sizes: np.ndarray | None = None) -> None:
+        self.bits, self.parts = bits, parts
+        sizes = np.full(parts, len(bits) // parts, np.int64) if sizes is None else sizes
+        self.sizes, self.starts = sizes.astype(U64) * U64(8), (np.cumsum(sizes) - sizes).astype(U64) * U64(8)
         self.shift = U64(64 - parts.bit_length() + 1)
 
     def places(self, values: np.ndarray, level) -> tuple[np.ndarray, np.ndarray]:
         with np.errstate(over="ignore"):
-            x = mix(values + U64(0xD1342543DE82EF95) * np.asarray(level, U64))
+            x = mix((values >> SPARE) + U64(0xD1342543DE82EF95) * np.asarray(level, U64))
             y = mix(x + U64(0x2545F4914F6CDD1D))
-        base = (values >> self.shift) * self.slice if self.parts > 1 else U64(0)
-        return base + x % self.slice, base + y % self.slice
+        own = (values >> self.shift).astype(np.int64) if self.parts > 1 else 0
+        return self.starts[own] + x % self.sizes[own], self.starts[own] + y % self.sizes[own]
 
     def _has(self, at: np.ndarray) -> np.ndarray:
         return self.bits[at >> U64(3)] >> (at & U64(7)).astype(np.uint8) & 1 > 0
@@ -186,15 +199,6 @@ class Filter:
         return own.bits.tobytes()
 
 
-def _slices(parts: int, slice_bytes: int):
-    def work(batches):
-        for part, held in common.runs(batches):
-            bodies = [batch.column("body")[k].as_py() for batch, i, j in held for k in range(i, j)]
-            yield pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([Filter.slice_bits(bodies, parts, slice_bytes)], pa.binary())], ["part", "bits"])
-
-    return work
-
-
 def _top(cutoff: int):
     def work(batches):
         for b in batches:
@@ -216,65 +220,78 @@ def _in_context(c: np.ndarray, pair: np.ndarray, end: float, begins: np.ndarray,
     return np.add.reduceat(np.log10(weight * ratio + (1 - weight) * (c + 0.1) / mass), begins)
 
 
-def _asked(block: list, uid: int, parts: int) -> list[tuple[int, int, int, bytes]]:
-    """(part, kind, uid, body) of a block of documents, named by its first one: its distinct n-grams by bucket, and which of them stands where."""
-    tokens, pairs, lengths = (np.concatenate(x) for x in zip(*block, strict=True))
-    each, at = np.unique(np.concatenate([tokens, pairs]), return_inverse=True)
-    width = (len(each).bit_length() + 7) // 8
-    low = at.astype(np.uint64).view(np.uint8).reshape(-1, 8)[:, :width].ravel()
-    rows = [(b, ASK, uid, common.pack(*common.squeeze(each[i:j]))) for b, i, j in _bucketed(each, parts)]
-    return [*rows, (-1, BLOCK, uid, common.pack(_narrow(lengths), np.array([width], np.uint8), low))]
+def _gathered(tokens: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct n-grams of a block, ascending, and which of them each of its tokens is, then each of its pairs."""
+    return np.unique(np.concatenate([tokens, pairs_of(tokens, starts)]) >> SPARE << SPARE, return_inverse=True)
 
 
-def _answer(slice_bytes: int):
-    """Levels of the n-grams that blocks ask for; a bucket's tables come before its questions."""
+def _block(texts: list) -> bytes:
+    """Documents' tokens, packed as the distinct ones, commonest first, which of them stands where (byte by byte, so that it compresses), and lengths."""
+    tokens, lengths = (np.concatenate(x) for x in zip(*texts, strict=True))
+    each, at, n = np.unique(tokens, return_inverse=True, return_counts=True)
+    order = np.argsort(-n, kind="stable")
+    rank = np.empty(len(each), np.uint32)
+    rank[order] = np.arange(len(each))
+    return zlib.compress(common.pack(each[order], rank[at].view(np.uint8).reshape(-1, 4).T.ravel(), _narrow(lengths)), 1)
+
+
+def _tokens(body: bytes) -> tuple[np.ndarray, np.ndarray]:
+    each, at, lengths = common.unpack(zlib.decompress(body))
+    return each[at.reshape(4, -1).T.copy().view(np.uint32).ravel()], np.concatenate([[0], np.cumsum(lengths.astype(np.int64))])
+
+
+def _ask(parts: int):
+    """The distinct n-grams of each block, by the bucket that has their slice."""
 
     def work(batches):
-        at, bodies, lm = None, [], None
         for batch in batches:
-            out = []
-            for k, (part, kind, uid) in enumerate(zip(*(batch.column(c).to_pylist() for c in ("part", "kind", "uid")), strict=True)):
-                if part != at:
-                    at, bodies, lm = part, [], None
-                body = batch.column("body")[k].as_py()
-                if kind != ASK:
-                    bodies.append(body)
-                    continue
-                if lm is None:
-                    lm, bodies = Filter(np.frombuffer(Filter.slice_bits(bodies, 1, slice_bytes), np.uint8), 1), []
-                out.append((part, uid, lm.levels(common.unsqueeze(*common.unpack(body))).astype(np.uint8).tobytes()))
-            if out:
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), (pa.int32(), pa.int64(), pa.binary()), strict=True)], ["part", "uid", "body"])
+            for uid, body in zip(batch.column("uid").to_pylist(), batch.column("body"), strict=True):
+                each, _ = _gathered(*_tokens(body.as_py()))
+                rows = [(b, ASK, uid, common.pack(*common.squeeze(each[i:j] >> SPARE))) for b, i, j in _bucketed(each, parts)]
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int32(), pa.int32(), pa.int64(), pa.binary()), strict=True)], ["part", "kind", "uid", "body"])
 
     return work
 
 
+def _answer(batches):
+    """Levels of the n-grams that blocks ask for; a bucket's slice comes before its questions."""
+    at, lm = None, None
+    for batch in batches:
+        out = []
+        for k, (part, kind, uid) in enumerate(zip(*(batch.column(c).to_pylist() for c in ("part", "kind", "uid")), strict=True)):
+            body = batch.column("body")[k].as_py()
+            if part != at:
+                at, lm = part, Filter(np.zeros(8, np.uint8), 1)
+            if kind == SLICE:
+                lm = Filter(np.frombuffer(body, np.uint8), 1)
+            else:
+                out.append((part, uid, zlib.compress(lm.levels(common.unsqueeze(*common.unpack(body)) << SPARE).astype(np.uint8).tobytes(), 1)))
+        if out:
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), (pa.int32(), pa.int64(), pa.binary()), strict=True)], ["part", "uid", "body"])
+
+
 def _answered(n: int, v: int, weight: float):
     """Scores of the documents of each block; it comes before its answers, and they in order of their buckets."""
 
     def work(batches):
         for uid, held in common.runs(batches, "uid"):
             bodies = [batch.column("body")[k].as_py() for batch, i, j in held for k in range(i, j)]
-            lengths, width, low = common.unpack(bodies[0])
-            w = int(width[0])
-            at = np.zeros((len(low) // w, 8), np.uint8)
-            at[:, :w] = low.reshape(-1, w)
-            c = middle(np.frombuffer(b"".join(bodies[1:]), np.uint8))[at.view(np.uint64).ravel().astype(np.int64)]
-            starts = np.concatenate([[0], np.cumsum(lengths.astype(np.int64))])
-            c, pair = c[: starts[-1]], c[starts[-1] :]
-            yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(lengths)) + int(uid)), pa.array(_in_context(c, pair, c[-1], starts[:-1], weight, n + 0.1 * (v + 1)))], ["uid", "in_context"])
+            tokens, starts = _tokens(bodies[0])
+            c = middle(np.frombuffer(b"".join(map(zlib.decompress, bodies[1:])), np.uint8))[_gathered(tokens, starts)[1]]
+            c, pair = c[: len(tokens)], c[len(tokens) :]
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(starts) - 1) + int(uid)), pa.array(_in_context(c, pair, c[-1], starts[:-1], weight, n + 0.1 * (v + 1)))], ["uid", "in_context"])
 
     return work
 
 
 def _score(model, parts: int, n: int, v: int, weight: float, flush_at: int):
-    """A row per document, and packed rows of its tokens beyond the broadcast head; without a broadcast filter, also what blocks ask of its slices."""
+    """A row per document, and packed rows of its tokens beyond the broadcast head; without a broadcast filter, also blocks of all tokens."""
     names = ["part", "kind", "uid", "key", "held_out", "n_tokens", "n_known", "base", "score", "body"]
 
     def work(batches):
         hasher = WordHasher()
-        bits, head, head_n = model.value
-        lm = None if bits is None else Filter(bits, parts)
+        bits, sizes, head, head_n = model.value
+        lm = None if bits is None else Filter(bits, parts, sizes)
         uid = TaskContext.get().partitionId() << 33
         mass = n + 0.1 * (v + 1)
         held: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
@@ -302,7 +319,7 @@ def _score(model, parts: int, n: int, v: int, weight: float, flush_at: int):
                 if lm is None:
                     score = None
                     block_uid = block_uid if block else uid
-                    block.append((tokens, pairs_of(tokens, starts), lengths))
+                    block.append((tokens, lengths))
                     block_size += len(tokens)
                 else:
                     c = middle(lm.levels(u))[of]
@@ -324,13 +341,13 @@ def _score(model, parts: int, n: int, v: int, weight: float, flush_at: int):
                 if size >= flush_at:
                     yield flush()
                     held, size = [], 0
-                if block_size >= flush_at:
-                    yield packed(_asked(block, block_uid, parts))
+                if block_size >= flush_at // 4:
+                    yield packed([(-1, BLOCK, block_uid, _block(block))])
                     block, block_size = [], 0
         if held:
             yield flush()
         if block:
-            yield packed(_asked(block, block_uid, parts))
+            yield packed([(-1, BLOCK, block_uid, _block(block))])
 
     return work
 
@@ -384,29 +401,28 @@ def _by_document(batches):
         yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(known), pa.array(logs)], ["uid", "known", "logs"])
 
 
-def score(docs: DataFrame, key: str = "doc_id", text: str = "text", weight: float = 0.4, bits_per_entry: int = 10, most_bytes: int = 1 << 26, head: int = 1 << 16, least_pairs: int = 2, flush_at: int = 2_000_000) -> DataFrame:
+def score(docs: DataFrame, key: str = "doc_id", text: str = "text", weight: float = 0.4, bits_per_entry: int = 10, most_bytes: int = 1 << 26, head: int = 1 << 16, least_pairs: int = 1, flush_at: int = 2_000_000) -> DataFrame:
     """A row per document row: key, held_out, n_tokens, n_known, train_tokens, base_score, score. Trains on rows whose key's CRC-32 isn't divisible by ten."""
     spark = docs.sparkSession
     common.ship(spark)
     parts = common.power_of_two(common.partitions(spark))
     own = docs.select(F.col(f"`{key}`").alias("key"), F.col(f"`{text}`").cast("string").alias("text"))
     dealt = own.mapInArrow(_count(parts, flush_at), "part int, kind int, body binary").repartition(parts, "part").sortWithinPartitions("part")
-    merged = common.materialise(dealt.mapInArrow(_merge(least_pairs), "part int, kind int, n long, total long, levels array<long>, body binary"), "counts")
+    merged = common.materialise(dealt.mapInArrow(_merge(least_pairs, bits_per_entry), "part int, kind int, n long, total long, levels array<long>, body binary"), "counts")
 
     sums = {r.kind: r for r in merged.groupBy("kind").agg(F.sum("n").alias("n"), F.sum("total").alias("total"), *[F.sum(F.col("levels")[i]).alias(f"l{i}") for i in range(LEVELS + 2)]).collect()}  # two rows
     n, v = (sums[WORD].total, sums[WORD].n) if WORD in sums else (0, 0)
-    entries = sum(i * r[f"l{i}"] for r in sums.values() for i in range(LEVELS + 2))
-    slice_bytes = max(8, -(-entries * bits_per_entry // (8 * parts)))
-    bits = np.zeros(slice_bytes * parts, np.uint8) if slice_bytes * parts <= max(most_bytes, 8 * parts) else None
-    if bits is not None:
-        for r in merged.select("part", "body").repartition(parts, "part").sortWithinPartitions("part").mapInArrow(_slices(parts, slice_bytes), "part int, bits binary").toLocalIterator():  # most_bytes in all
-            bits[r.part * slice_bytes : (r.part + 1) * slice_bytes] = np.frombuffer(r.bits, np.uint8)
+    bits = sizes = None
+    if SLICE not in sums or sums[SLICE].n <= most_bytes:
+        slices = {r.part: r.body for r in merged.filter(F.col("kind") == SLICE).select("part", "body").toLocalIterator()}  # most_bytes in all
+        sizes = np.array([len(slices.get(k, bytes(8))) for k in range(parts)])
+        bits = np.frombuffer(b"".join(slices.get(k, bytes(8)) for k in range(parts)), np.uint8)
     common_words, cutoff = 0, LEVELS + 1
     while cutoff > 0 and WORD in sums and common_words + sums[WORD][f"l{cutoff}"] <= head:
         common_words += sums[WORD][f"l{cutoff}"]
         cutoff -= 1
     top = sorted((r.hash & 0xFFFFFFFFFFFFFFFF, r.n) for r in merged.filter(F.col("kind") == WORD).mapInArrow(_top(1 << cutoff), "hash long, n long").collect())  # at most `head`
-    model = spark.sparkContext.broadcast((bits, np.array([x[0] for x in top], U64), np.array([x[1] for x in top], np.float64)))
+    model = spark.sparkContext.broadcast((bits, sizes, np.array([x[0] for x in top], U64), np.array([x[1] for x in top], np.float64)))
 
     kind = own.schema["key"].dataType.simpleString()
     scored = own.mapInArrow(_score(model, parts, n, v, weight, flush_at), f"part int, kind int, uid long, key {kind}, held_out boolean, n_tokens long, n_known long, base double, score double, body binary")
@@ -416,10 +432,11 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", weight: floa
     rare = rare.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(_by_document, "uid long, known long, logs double")
     rows = scored.filter(F.col("kind") == DOC).join(rare, "uid", "left")
     if bits is None:
-        tables = merged.select("part", "kind", F.lit(None).cast("long").alias("uid"), "body").unionByName(scored.filter(F.col("kind") == ASK).select("part", "kind", "uid", "body"))
-        answers = tables.repartition(parts, "part").sortWithinPartitions("part", "kind").mapInArrow(_answer(slice_bytes), "part int, uid long, body binary")
-        blocks = scored.filter(F.col("kind") == BLOCK).select("part", "uid", "body").unionByName(answers)
-        rows = rows.join(blocks.repartition(parts, "uid").sortWithinPartitions("uid", "part").mapInArrow(_answered(n, v, weight), "uid long, in_context double"), "uid", "left").withColumn("score", F.col("in_context"))
+        blocks = scored.filter(F.col("kind") == BLOCK).select("part", "uid", "body")
+        asked = blocks.select("uid", "body").mapInArrow(_ask(parts), "part int, kind int, uid long, body binary")
+        tables = merged.filter(F.col("kind") == SLICE).select("part", "kind", F.lit(None).cast("long").alias("uid"), "body").unionByName(asked)
+        answers = tables.repartition(parts, "part").sortWithinPartitions("part", "kind").mapInArrow(_answer, "part int, uid long, body binary")
+        rows = rows.join(blocks.unionByName(answers).repartition(parts, "uid").sortWithinPartitions("uid", "part").mapInArrow(_answered(n, v, weight), "uid long, in_context double"), "uid", "left").withColumn("score", F.col("in_context"))
     known = F.col("n_known") + F.coalesce("known", F.lit(0))
     mass = F.log10(F.lit(float(n)) + 0.1 * (v + 1))
     base = F.col("base") + F.coalesce("logs", F.lit(0.0)) + (F.col("n_tokens") - known) * F.log10(F.lit(0.1)) - F.col("n_tokens") * mass

@@ -229,6 +229,16 @@ def test_language_model_beyond_a_broadcast(docs):
         assert {r.doc_id: r.score for r in bloom_lm.score(docs, most_bytes=1 << 10, flush_at=flush_at).collect()} == pytest.approx(whole, rel=1e-9)
 
 
+def test_pairs_seen_once_count(spark):
+    """A rare pair that training has scores above the same words in an order it lacks."""
+    seen = " ".join(f"w{i}" for i in range(200))
+    turned = " ".join(f"w{i}" for i in reversed(range(200)))
+    trained, held = [next(i for i in range(99) if bloom_lm.held_out(i) == x) for x in (False, True)]
+    for most_bytes in (1 << 26, 64):
+        got = {r.doc_id: r.score for r in bloom_lm.score(spark.createDataFrame([(trained, seen), (held, turned)], "doc_id long, text string"), most_bytes=most_bytes).collect()}
+        assert got[trained] > got[held] + 50
+
+
 def test_filter_has_no_false_negatives():
     values = np.sort(bloom_lm.mix(np.arange(1, 5001, dtype=np.uint64)))
     counts = np.arange(1, 5001)
