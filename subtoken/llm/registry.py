@@ -48,7 +48,7 @@ def op7_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from subtoken.llm import line_dedup
 
-    return line_dedup.report(table(spark, sf_dir, "documents"))
+    return line_dedup.report(table(spark, sf_dir, "documents"), passages=True)
 
 
 SHARD_BYTES = 1 << 20

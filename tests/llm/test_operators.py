@@ -410,6 +410,20 @@ def test_passage_in_different_places_is_removed(spark):
     assert rows[0].n_lines_removed == 0 and all(rows[i].n_lines_removed >= 12 for i in (1, 2, 3))
 
 
+def test_short_passages_are_found_wherever_they_stand(spark):
+    texts = []
+    for size in (2, 3, 4):
+        passage = "\n".join(f"line {i} of the passage of {size}" for i in range(size))
+        texts += [(f"own {len(texts)} {j}", passage, f"end {len(texts)} {j}") for j in range(30)]
+    texts.append(("x", "x", "x\nx\ny"))
+    df = spark.createDataFrame([(i, "\n".join(x)) for i, x in enumerate(texts)], "doc_id long, text string")
+    rows = {r.doc_id: (r.text, r._chunks_removed, r._lines_removed) for r in line_dedup.remove_repeats(df, passages=True).collect()}
+    for i, (own, passage, end) in enumerate(texts[:90]):
+        size = 2 + i // 30
+        assert rows[i] == ((f"{own}\n{passage}\n{end}", 0, 0) if i % 30 == 0 else (f"{own}\n{end}", 1, size))
+    assert rows[90] == ("x\nx\ny", 1, 2)  # the first two stay
+
+
 OPERATORS = {
     "join": lambda d, b, lab: ngram_join.jaccard_components(d), "quality": lambda d, b, lab: quality.judge(d, lab), "secrets": lambda d, b, lab: secrets.find_secrets(d), "shards": lambda d, b, lab: sharding.assign(d, 100), "lm": lambda d, b, lab: bloom_lm.score(d),
     "packing": lambda d, b, lab: packing.pack(d), "decontaminate": lambda d, b, lab: decontaminate.contamination(d, b), "records": lambda d, b, lab: records.round_trip(d), "lines": lambda d, b, lab: line_dedup.report(d),
