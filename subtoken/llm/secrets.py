@@ -1,8 +1,9 @@
 """Secret scans with a recursive decoding worklist.
 
 A text is a layer. Each layer is scanned for secrets and for encoded runs: percent escapes, Unicode and hexadecimal
-escapes, base64 (plain or for URLs), and base64 of gzip, zlib, bz2 or xz data. Every decoded run is a new layer on
-the worklist, with a map from its characters to the original ones, until nothing new decodes. A layer whose content
+escapes, and base64 (plain or for URLs, also wrapped over lines). Bytes that any of these give are opened as gzip,
+zlib, bz2 or xz data, all members, as often as that is what they hold. Every decoded run is a new layer on the
+worklist, with a map from its characters to the original ones, until nothing new decodes. A layer whose content
 was seen before in the document is not opened again, so layers that decode to themselves end. Findings of inner
 layers are reported at the original characters they came from, as kind@outermost-to-innermost encoding, unless the
 text itself shows the same kind at the same place.
@@ -40,6 +41,9 @@ WORDS = (b"password", b"passwd", b"secret", b"token", b"apikey", b"api_key")
 PERCENT = re.compile(r"%[0-9A-Fa-f]{2}")
 ESCAPE = re.compile(r"\\u\{[0-9A-Fa-f]{1,6}\}|\\u[0-9A-Fa-f]{4}|\\U[0-9A-Fa-f]{8}|\\x[0-9A-Fa-f]{2}|&#[xX][0-9A-Fa-f]{1,6};|&#[0-9]{1,7};")
 BASE64 = re.compile(r"[A-Za-z0-9+/_-]{16,}={0,2}")
+WRAPPED = re.compile(r"(?<![A-Za-z0-9+/_-])[A-Za-z0-9+/_-]++(?:\r?\n[ \t]*[A-Za-z0-9+/_-]++)++={0,2}")
+PIECE = re.compile(r"[A-Za-z0-9+/_-]+")
+MAGIC = re.compile(rb"\x1f\x8b\x08|BZh[1-9]|\xfd7zXZ\x00|x[\x01\x5e\x9c\xda]")
 
 
 def _table(members: bytes) -> bytes:
@@ -82,24 +86,72 @@ def _byte_map(text: str, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarr
     return starts[last - lengths], ends[last - 1]
 
 
-def _inflate(data: bytes, most: int) -> tuple[str, bytes] | None:
-    """The codec and at most `most` + 1 bytes of decompressed data."""
-    try:
-        if data[:2] == b"\x1f\x8b":
-            return "gzip", zlib.decompressobj(31).decompress(data, most + 1)
-        if data[:1] == b"\x78" and len(data) > 2 and (data[0] * 256 + data[1]) % 31 == 0:
-            return "zlib", zlib.decompressobj().decompress(data, most + 1)
-        if data[:3] == b"BZh":
-            return "bz2", bz2.BZ2Decompressor().decompress(data, most + 1)
-        if data[:6] == b"\xfd7zXZ\x00":
-            return "xz", lzma.LZMADecompressor(memlimit=1 << 27).decompress(data, most + 1)
-    except (zlib.error, OSError, EOFError, lzma.LZMAError, ValueError):
-        pass
+def _opener(data: bytes):
+    """The codec that data says it is of, and what makes its decompressors."""
+    if data[:2] == b"\x1f\x8b":
+        return "gzip", lambda: zlib.decompressobj(31)
+    if data[:1] == b"\x78" and len(data) > 2 and (data[0] * 256 + data[1]) % 31 == 0:
+        return "zlib", zlib.decompressobj
+    if data[:3] == b"BZh":
+        return "bz2", bz2.BZ2Decompressor
+    if data[:6] == b"\xfd7zXZ\x00":
+        return "xz", lambda: lzma.LZMADecompressor(memlimit=1 << 27)
     return None
 
 
-def _escaped(layer: Layer, pattern: re.Pattern, name: str):
-    """New layers from the lines that have escapes: the line with all of them decoded."""
+def _inflate(data: bytes, most: int) -> tuple[str, bytes, bytes] | None:
+    """The codec, at most `most` + 1 bytes of decompressed data of all members, and what follows them."""
+    name, out = None, bytearray()
+    while (found := _opener(data)) and name in (None, found[0]) and len(out) <= most:
+        try:
+            one = found[1]()
+            more = one.decompress(data, most + 1 - len(out))
+        except (zlib.error, OSError, EOFError, lzma.LZMAError, ValueError):
+            break
+        name = found[0]
+        out += more
+        data = one.unused_data.lstrip(b"\0") if one.eof else b""
+    return (name, bytes(out), data) if name else None
+
+
+class Opened:
+    """Opens compressed data, inner ones too, each content once, within what is left of the document's limit."""
+
+    def __init__(self, most: int) -> None:
+        self.left, self.cut, self.seen = most, False, set()
+
+    def __call__(self, data: bytes, lo: int, hi: int, path: tuple[str, ...]) -> list[Layer] | None:
+        """Layers of the text in compressed data; None where it isn't any."""
+        work, out, any_found = deque([(data, path)]), [], False
+        while work:
+            data, path = work.popleft()
+            digest = hashlib.sha256(data).digest()
+            if digest in self.seen:
+                any_found = True
+                continue
+            if (packed := _inflate(data, self.left)) is None:
+                if any_found and (text := data.decode("utf-8", "replace")):
+                    out.append(Layer(text, np.full(len(text), lo), np.full(len(text), hi), path))
+                continue
+            self.seen.add(digest)
+            any_found = True
+            name, raw, rest = packed
+            if len(raw) > self.left:
+                self.cut, raw = True, raw[: self.left]
+            self.left -= len(raw)
+            if raw:
+                work.append((raw, (*path, name)))
+            if rest and _opener(rest):
+                work.append((rest, path))
+        return out if any_found else None
+
+    def inside(self, data: bytes, first: np.ndarray, last: np.ndarray, path: tuple[str, ...]) -> list[Layer]:
+        """Layers of compressed data that starts anywhere in bytes with the original places of each."""
+        return [x for m in MAGIC.finditer(data) for x in self(data[m.start() :], int(first[m.start()]), int(last[-1]), path) or ()]
+
+
+def _escaped(layer: Layer, pattern: re.Pattern, name: str, opened: Opened):
+    """New layers from the lines that have escapes: the line with all of them decoded, and compressed data in its bytes."""
     text, done = layer.text, -1
     for hit in pattern.finditer(text):
         if hit.start() < done:
@@ -136,29 +188,49 @@ def _escaped(layer: Layer, pattern: re.Pattern, name: str):
         else:
             s, e = _byte_map(decoded, np.array(starts), np.array(ends))
         yield Layer(decoded, layer.start[s], layer.end[e], (*layer.path, name))
-
-
-def _based(layer: Layer, most: int):
-    for m in BASE64.finditer(layer.text):
-        run = m[0].rstrip("=")
-        if len(run) % 4 == 1:
+        if name == "url":
+            yield from opened.inside(raw, layer.start[np.array(starts)], layer.end[np.array(ends)], (*layer.path, name))
+        else:  # an escape is a byte; what can't be one ends the data
+            for m in re.finditer(r"[\x00-\xff]+", decoded):
+                yield from opened.inside(m[0].encode("latin-1"), layer.start[s[m.start() : m.end()]], layer.end[e[m.start() : m.end()]], (*layer.path, name))
+
+
+def _runs(text: str):
+    """Base64 runs as places of their characters: those of a line, and those wrapped over lines."""
+    for m in BASE64.finditer(text):
+        yield np.arange(m.start(), m.start() + len(m[0].rstrip("=")))
+    for m in WRAPPED.finditer(text):
+        pieces = [(x.start(), x.end()) for x in PIECE.finditer(text, m.start(), m.end())]
+        sizes = [b - a for a, b in pieces]
+        tried, i = {(0, len(pieces))}, 0
+        while i < len(pieces):  # lines of one length, with the shorter ones around them or without
+            j = i + 1
+            while j < len(pieces) and sizes[j] == sizes[i]:
+                j += 1
+            tried |= {(a, b) for a in (max(0, i - 1), i) for b in (j, min(j + 1, len(pieces)))}
+            i = j
+        for a, b in sorted(tried, key=lambda x: (x[0] - x[1], x)):
+            if b - a > 1 and sum(sizes[a:b]) >= 16:
+                yield np.concatenate([np.arange(x, y) for x, y in pieces[a:b]])
+
+
+def _based(layer: Layer, opened: Opened):
+    for place in _runs(layer.text):
+        if len(place) % 4 == 1:
             continue
-        mixed = run.replace("-", "+").replace("_", "/")
+        begin, n = int(place[0]), len(place)
+        run = layer.text[begin : begin + n] if place[-1] - begin == n - 1 else "".join([layer.text[k] for k in place.tolist()])
         try:
-            data = base64.b64decode(mixed + "=" * (-len(run) % 4), validate=True)
+            data = base64.b64decode(run.replace("-", "+").replace("_", "/") + "=" * (-n % 4), validate=True)
         except (binascii.Error, ValueError):
             continue
-        lo, hi = int(layer.start[m.start()]), int(layer.end[m.end() - 1])
-        if packed := _inflate(data, most):
-            name, raw = packed
-            cut, text = len(raw) > most, raw[:most].decode("utf-8", "replace")
-            if text:
-                yield Layer(text, np.full(len(text), lo), np.full(len(text), hi), (*layer.path, "base64", name)), cut
+        found = opened(data, int(layer.start[begin]), int(layer.end[place[-1]]), (*layer.path, "base64"))
+        if found is not None:
+            yield from found
         elif text := _readable(data):
             at = np.arange(len(data))
-            first, last = m.start() + at * 8 // 6, m.start() + (at * 8 + 7) // 6
-            s, e = _byte_map(text, first, last)
-            yield Layer(text, layer.start[s], layer.end[e], (*layer.path, "base64")), False
+            s, e = _byte_map(text, place[at * 8 // 6], place[(at * 8 + 7) // 6])
+            yield Layer(text, layer.start[s], layer.end[e], (*layer.path, "base64"))
 
 
 def scan(text: str, most_decoded: int = 1 << 26) -> tuple[list[tuple[int, int, int]], list[tuple[int, str, int]], int, bool]:
@@ -167,7 +239,8 @@ def scan(text: str, most_decoded: int = 1 << 26) -> tuple[list[tuple[int, int, i
     known = {(KINDS[k], s, e) for s, k, e in shown}
     at = np.arange(len(text))
     work, seen = deque([Layer(text, at, at, ())]), {hashlib.sha256(text.encode("utf-8", "surrogatepass")).digest()}
-    hidden, layers, left, cut = [], 0, most_decoded, False
+    hidden, layers, left, opened = [], 0, most_decoded, Opened(most_decoded)
+    cut = False
     while work:
         layer = work.popleft()
         if layer.path:
@@ -177,9 +250,8 @@ def scan(text: str, most_decoded: int = 1 << 26) -> tuple[list[tuple[int, int, i
                 if span not in known:
                     known.add(span)
                     hidden.append((span[1], f"{span[0]}@{'.'.join(layer.path)}", span[2]))
-        found = [(x, False) for p, n in ((PERCENT, "url"), (ESCAPE, "unicode")) for x in _escaped(layer, p, n)]
-        for new, short in [*found, *_based(layer, left)]:
-            cut |= short
+        found = [x for p, n in ((PERCENT, "url"), (ESCAPE, "unicode")) for x in _escaped(layer, p, n, opened)]
+        for new in [*found, *_based(layer, opened)]:
             digest = hashlib.sha256(new.text.encode("utf-8", "surrogatepass")).digest()
             if digest in seen or new.text == layer.text:
                 continue
@@ -189,7 +261,7 @@ def scan(text: str, most_decoded: int = 1 << 26) -> tuple[list[tuple[int, int, i
             left -= len(new.text)
             seen.add(digest)
             work.append(new)
-    return shown, sorted(hidden), layers, cut
+    return shown, sorted(hidden), layers, cut or opened.cut
 
 
 def _digest(items) -> str:
@@ -204,7 +276,7 @@ def _work(batches):
         for lo, hi in zip(bounds[:-1], bounds[1:], strict=True):
             data = raw[lo:hi].tobytes()
             low = data.lower()
-            if not (any(w in low for w in WORDS) or b"AKIA" in data or b"%" in data or b"\\" in data or b"&#" in data or b"x" * 24 in data.translate(_HEX_RUN) or b"x" * 16 in data.translate(_B64_RUN)):
+            if not (any(w in low for w in WORDS) or b"AKIA" in data or b"%" in data or b"\\" in data or b"&#" in data or b"x" * 24 in data.translate(_HEX_RUN) or b"x" * 16 in data.translate(_B64_RUN, b"\r\n")):
                 out.append((0, 0, 0, empty, "", 0, 0, False))
                 continue
             shown, hidden, layers, cut = scan(data.decode("utf-8", "surrogatepass"))

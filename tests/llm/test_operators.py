@@ -182,6 +182,26 @@ def test_hidden_secrets(wrap):
     assert secrets.scan("%2525252541 " + "QUFB" * 30)[3] is False  # ends
 
 
+def test_secrets_in_layers_of_compressed_bytes():
+    inner = b"password = hunter2345"
+    noise = np.random.default_rng(1).bytes(300).hex().upper().encode()
+    packed = gzip.compress(noise + b" " + inner)
+    body = base64.b64encode(packed).decode()
+    wrapped = "\n".join(body[i : i + 76] for i in range(0, len(body), 76))
+    plain = base64.b64encode(b"words before the secret of this test, more of them, " + inner).decode()
+    texts = {
+        "gzip in gzip": base64.b64encode(gzip.compress(gzip.compress(inner))).decode(), "zlib in gzip": base64.b64encode(gzip.compress(zlib.compress(inner))).decode(),
+        "second member": base64.b64encode(gzip.compress(b"nothing here") + gzip.compress(inner)).decode(), "percent": "".join(f"%{b:02x}" for b in packed), "hexadecimal": "data: " + "".join(f"\\x{b:02x}" for b in packed),
+        "unicode": "".join(f"\\u{b:04x}" for b in packed), "wrapped": wrapped, "over a line break": plain[:76] + "\n" + plain[76:], "CRLF": wrapped.replace("\n", "\r\n"),
+    }
+    for name, one in texts.items():
+        text = f"some text {one}\nmore words"
+        shown, hidden, _, cut = secrets.scan(text)
+        assert not shown and not cut, name
+        assert any(k.startswith("assign@") and 10 <= s < e <= 10 + len(one) for s, k, e in hidden), name
+    assert secrets.scan("a " + base64.b64encode(gzip.compress(b"0" * 5000)).decode(), 1000)[3] is True
+
+
 def test_shards(spark, docs, texts):
     limit = 20_000
     got = sharding.assign(docs, limit).collect()
