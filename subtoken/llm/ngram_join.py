@@ -34,6 +34,8 @@ from subtoken.llm.words import U64, WordHasher, chunks, splits, whole, windows
 
 #: A gram that this many sets hold ranks with all commoner ones, by hash.
 HOT = 64
+#: Blocks of a gram's pairs when all are tested.
+SALTS = 16
 MARK = np.uint32(0xFFFFFFFF)
 DOC, GRAMS, SHARED = 0, 1, 2
 ROWS = "part int, kind int, key {key}, n long, node binary, body binary"
@@ -283,6 +285,7 @@ def similarity_classes(docs: DataFrame, key: str = "doc_id", text: str = "text",
     rows: a row for each document row: its key, n_grams (size of its set) and node (its set's id, null where empty).
     links: verified links (a, b) between different sets; a spanning part of them for large groups: every linked pair
     of sets is connected by links, but once two sets are known to be in one component their own pair isn't tested.
+    Without rounds (0) no two sets are known to be in one before, and links has every linked pair of sets.
     roots: (node, root) for every set that has a link; sets without one are their own component.
 
     Null and empty texts have an empty set and are linked with nothing. Rows of equal key are separate rows. Extra
@@ -345,7 +348,12 @@ def similarity_classes(docs: DataFrame, key: str = "doc_id", text: str = "text",
     # The rest: all pairs of different labels that share a prefix gram and pass the filters.
     mixed = listed.groupBy("gram").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).filter("lo <> hi").select("gram")
     listed = listed.join(mixed, "gram", "left_semi")
-    near = listed.alias("x").join(listed.alias("y"), (F.col("x.gram") == F.col("y.gram")) & (F.col("x.node") > F.col("y.node")) & (F.col("x.label") != F.col("y.label")) & passes("x", "y"))
+    one, two, met = listed, listed, F.col("x.gram") == F.col("y.gram")
+    if not rounds:  # a gram's pairs in blocks
+        one = listed.withColumn("salt", F.pmod(F.xxhash64("node"), F.lit(SALTS)).cast("int"))
+        two = listed.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+        met = met & (F.col("x.salt") == F.col("y.salt"))
+    near = one.alias("x").join(two.alias("y"), met & (F.col("x.node") > F.col("y.node")) & (F.col("x.label") != F.col("y.label")) & passes("x", "y"))
     third = near.select(F.col("x.node").alias("a"), F.col("y.node").alias("b")).distinct().join(tested, ["a", "b"], "left_anti")
     links = common.materialise(tested.unionByName(verified(third)).filter("linked").select("a", "b"), "linked")
     return members, links, common.components(links)
@@ -361,6 +369,16 @@ def jaccard_components(docs: DataFrame, key: str = "doc_id", text: str = "text",
     return rows.join(named, "node", "left").select(F.col("key").alias(key), F.col("n_grams").alias("n_shingles"), F.coalesce("component_id", "key").alias("component_id"))
 
 
+def link_counts(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 5, threshold: float | Fraction = Fraction(4, 5)) -> DataFrame:
+    """(key, n_shingles, n_links) for each document row: how many other rows it is linked with. Every pair that the filters let through is verified, so a large group of near copies costs all its pairs."""
+    rows, links, _ = similarity_classes(docs, key, text, n, threshold, rounds=0)
+    sizes = rows.filter("node is not null").groupBy("node").agg(F.count("*").alias("m"))
+    both = links.unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b")))
+    near = both.join(sizes, F.col("b") == F.col("node")).groupBy("a").agg(F.sum("m").alias("others"))
+    counted = sizes.join(near, F.col("node") == F.col("a"), "left").select("node", (F.col("m") - 1 + F.coalesce("others", F.lit(0))).alias("n_links"))
+    return rows.join(counted, "node", "left").select(F.col("key").alias(key), F.col("n_grams").alias("n_shingles"), F.coalesce("n_links", F.lit(0)).alias("n_links"))
+
+
 def keep_one(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 5, threshold: float | Fraction = Fraction(4, 5)) -> DataFrame:
     """The documents without all but one of each component: the one of the smallest key stays, with its row unchanged. Repeated rows of one key leave one."""
     found = jaccard_components(docs, key, text, n, threshold)

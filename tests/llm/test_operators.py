@@ -90,6 +90,14 @@ def test_jaccard_join_small_flushes_and_a_chain(spark):
     assert members.count() == len(texts) and roots.count() >= 60
 
 
+def test_links_inside_a_large_group_are_counted(spark, docs, texts):
+    copies = [(i, " ".join("changed" if j == 9 * i else f"w{j}" for j in range(400))) for i in range(40)]
+    for df, rows in ((spark.createDataFrame(copies, "doc_id long, text string"), copies), (docs, texts)):
+        sets = {d: shingles(x) for d, x in rows}
+        want = {d: sum(e != d and bool(s & o) and 100 * len(s & o) >= 80 * len(s | o) for e, o in sets.items()) for d, s in sets.items()}
+        assert {r.doc_id: r.n_links for r in ngram_join.link_counts(df).collect()} == want
+
+
 def test_filters_never_lose_a_pair():
     rng = np.random.default_rng(5)
     from fractions import Fraction
