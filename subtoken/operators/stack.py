@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.ml import Pipeline
 from pyspark.ml.classification import GBTClassifier, OneVsRest, RandomForestClassifier
 from pyspark.ml.feature import StringIndexer, VectorAssembler
 from pyspark.ml.regression import LinearRegression
+from pyspark.ml.stat import Correlation
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -31,20 +33,36 @@ def varying(table: DataFrame, columns: list[str]) -> list[str]:
     return [c for c in columns if (spread[c] or 0) > 1e-12]
 
 
+def independent(table: DataFrame, columns: list[str]) -> tuple[list[str], dict[str, str]]:
+    """Columns of a design of full rank with an intercept, and for each of the others one of them that it can stand in for."""
+    corr = Correlation.corr(assembled(table, columns).select("features"), "features").head()[0].toArray()
+    keep, stands = [], {}
+    for j, c in enumerate(columns):
+        if keep:
+            weights = np.linalg.solve(corr[np.ix_(keep, keep)], corr[keep, j])
+            if 1 - corr[keep, j] @ weights < 1e-8:
+                stands[c] = columns[keep[int(np.argmax(np.abs(weights)))]]
+                continue
+        keep.append(j)
+    return [columns[k] for k in keep], stands
+
+
 def relevance_linear(table: DataFrame, columns: list[str], kinds: list[str]) -> list[tuple[str, str, float]]:
-    """(variety, feature, p) by a gaussian linear model, one variety against the rest. Where columns are collinear and the design is singular, a ridge is fitted and p is 1."""
+    """(variety, feature, p) by a gaussian linear model, one variety against the rest. The design has full rank: of columns that determine each other one is the reference, and gets its own p from a fit where another one is."""
     out = []
+    varied = varying(table, columns)
+    keep, stands = independent(table, varied)
     for v in kinds:
         own = table.withColumn("label", (F.col("gold") == v).cast("double"))
-        keep = varying(own, columns)
-        data = assembled(own, keep)
-        try:
-            p = LinearRegression(solver="normal").fit(data).summary.pValues
-        except Exception as singular:
-            if "ingular" not in str(singular) and "pValues" not in str(singular) and "UNSUPPORTED" not in str(singular).upper() and "No p-value" not in str(singular):
-                raise
-            p = [1.0] * len(keep)
-        out += [(v, c, float(x)) for c, x in zip(keep, p, strict=False)]
+
+        def fitted(names: list[str], own: DataFrame = own) -> dict[str, float]:
+            p = LinearRegression(solver="normal").fit(assembled(own, names)).summary.pValues
+            return dict(zip(names, p[: len(names)], strict=True))
+
+        found = fitted(keep)
+        for c, other in stands.items():
+            found[c] = fitted([c if x == other else x for x in keep])[c]
+        out += [(v, c, float(found[c])) for c in varied]
     return out
 
 
