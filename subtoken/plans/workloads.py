@@ -13,7 +13,7 @@ from subtoken.plans.register import query
 from subtoken.sources import tables as t
 
 V = t.VARIETIES
-FEATURES = ["morph", "char4", "word2", "char5", "online"]
+FEATURES = ["morph", "char4", "subword", "word2", "word3", "word4", "char5", "online"]
 _memo: dict[tuple[str, str], tuple[DataFrame, list[str]]] = {}
 
 
@@ -39,10 +39,11 @@ def long_scores(spark, sf) -> DataFrame:
     z = morph.standardise(shares).select("doc_id", F.lit("morph").alias("feature"), "variety", F.col("z").alias("value"))
     undecided = morph.decide_strict(shares).filter("pred is null").select("doc_id")
     z = z.join(undecided, "doc_id", "left_anti")
-    score, _, _ = m.nb_model(inst, train, "char4")
-    nb = bayes.nb_posterior(score(rest)).select("doc_id", F.lit("char4").alias("feature"), "variety", F.col("p").alias("value"))
-    out = z.unionByName(nb)
-    for name, order, kind, modified in (("word2", 2, "word", True), ("char5", 5, "char", False)):
+    out = z
+    for name in ("char4", "subword"):
+        score, _, _ = m.nb_model(inst, train, name)
+        out = out.unionByName(bayes.nb_posterior(score(rest)).select("doc_id", F.lit(name).alias("feature"), "variety", F.col("p").alias("value")))
+    for name, order, kind, modified in (("word2", 2, "word", True), ("word3", 3, "word", True), ("word4", 4, "word", True), ("char5", 5, "char", False)):
         model, base = kneser_ney.fit_kn(train, order, kind, modified)
         ppl = kneser_ney.perplexity(model, base, rest, order, kind, V)
         out = out.unionByName(ppl.select("doc_id", F.lit(name).alias("feature"), "variety", F.log("ppl").alias("value")))
@@ -149,7 +150,7 @@ def cv_accuracy(spark, sf, folds: int = 3):
 def components(spark, sf):
     """Each score family alone on test: the best variety by its own arg-max or arg-min."""
     scores, _ = features(spark, sf)
-    rows = F.explode(F.array(*[F.struct(F.lit(f).alias("feature"), F.lit(v).alias("variety"), (-F.col(f"{f}_{v}") if f in ("word2", "char5") else F.col(f"{f}_{v}")).alias("s")) for f in FEATURES for v in V])).alias("x")
+    rows = F.explode(F.array(*[F.struct(F.lit(f).alias("feature"), F.lit(v).alias("variety"), (-F.col(f"{f}_{v}") if f in ("word2", "word3", "word4", "char5") else F.col(f"{f}_{v}")).alias("s")) for f in FEATURES for v in V])).alias("x")
     long = scores.filter("split = 'test'").select("doc_id", "gold", rows).select("doc_id", "gold", "x.*")
     best = long.groupBy("feature", "doc_id", "gold").agg(F.max(F.struct("s", "variety")).alias("b")).select("feature", "gold", F.col("b.variety").alias("pred"))
     return measures.accuracy(best, "feature")
