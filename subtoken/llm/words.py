@@ -1,7 +1,10 @@
 """Vectorised word hashing: 64-bit hashes of every word of many texts, without a Python object per word.
 
-A word's hash is a polynomial over a random value per byte, taken from prefix sums modulo 2**64 and mixed at the
-end. Letters A-Z hash as a-z. Two different words share a hash with probability of about 2**-64.
+A word of up to `SHORT` bytes is read as lanes of eight bytes; its hash starts from the first lane and the length, and
+each further lane is added to it and mixed by a bijection. Longer words are hashed one by one with XXH3. Which of the
+two is used depends on the word alone, so equal words agree. Letters A-Z hash as a-z if `fold`. No structure of the
+words is known that makes two share a hash more often than random 64-bit values do; neither hash withstands someone
+who builds words to collide.
 """
 
 from __future__ import annotations
@@ -10,6 +13,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 
 U64 = np.uint64
 #: Byte classes of the word patterns of the contracts.
@@ -35,35 +39,45 @@ def stream(seed: int, n: int) -> np.ndarray:
         return mix(U64(seed) + np.arange(1, n + 1, dtype=U64) * U64(0x9E3779B97F4A7C15))
 
 
-def powers(base: int, n: int) -> np.ndarray:
-    out = np.empty(n, U64)
-    out[0] = 1
-    out[1:] = U64(base)
-    with np.errstate(over="ignore"):
-        return np.multiply.accumulate(out)
-
-
-_BASE = int(stream(11, 1)[0]) | 1
-_INVERSE = pow(_BASE, -1, 1 << 64)
 #: Multipliers of the words of a window, by position.
 STEP = stream(13, 64) | U64(1)
 
 
+#: Bytes of a word that lanes hash; longer ones go to XXH3.
+SHORT = 64
+_LANE = stream(19, SHORT // 8)
+_LENGTH = stream(23, SHORT + 1)
+_TAIL = np.array([(1 << 8 * k) - 1 for k in range(8)] + [(1 << 64) - 1], U64)
+
+
 class WordHasher:
     """Hashes the words of texts; words are runs of bytes outside `separators`."""
 
     def __init__(self, separators: bytes = BLANK, fold: bool = True) -> None:
         self.separator = np.zeros(256, bool)
         self.separator[list(separators)] = True
-        self.value = stream(7, 256)
+        self.fold = np.arange(256, dtype=np.uint8)
         if fold:
-            self.value[65:91] = self.value[97:123]
-        self.up = powers(_BASE, SEGMENT + 1)
-        self.down = powers(_INVERSE, SEGMENT + 1)
-
-    def _longer(self, n: int) -> None:
-        if n >= len(self.up):
-            self.up, self.down = powers(_BASE, n + 1), powers(_INVERSE, n + 1)
+            self.fold[65:91] += 32
+
+    def _hash(self, data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+        folded = np.zeros(len(data) + 8, np.uint8)
+        np.take(self.fold, data, out=folded[: len(data)])
+        eights = np.ndarray(len(data) + 1, "<u8", folded, 0, (1,))
+        sizes = ends - starts
+        with np.errstate(over="ignore"):
+            out = mix((_LENGTH[np.minimum(sizes, SHORT)] + _LANE[0]) ^ (eights[starts] & _TAIL[np.minimum(sizes, 8)]))
+            live = np.flatnonzero((sizes > 8) & (sizes <= SHORT))
+            for k in range(8, SHORT, 8):
+                if not len(live):
+                    break
+                value = eights[starts[live] + k] & _TAIL[np.minimum(sizes[live] - k, 8)]
+                out[live] = mix((out[live] + _LANE[k // 8]) ^ value)
+                live = live[sizes[live] > k + 8]
+        raw = memoryview(folded)
+        for k in np.flatnonzero(sizes > SHORT).tolist():
+            out[k] = xxhash.xxh3_64_intdigest(raw[starts[k] : ends[k]])
+        return out
 
     def __call__(self, data: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
         """data: bytes of texts end to end; bounds: their offsets, from 0 to len(data). Returns each word's hash, start and end byte, and the first word of each text (one more than texts)."""
@@ -79,21 +93,7 @@ class WordHasher:
         last = bounds[1:][np.diff(bounds) > 0] - 1
         end[last] |= ~blank[last]
         starts, ends = np.flatnonzero(start), np.flatnonzero(end) + 1
-        out = np.empty(len(starts), U64)
-        done = 0
-        while done < len(starts):  # a segment of words, short enough for the tables of powers
-            origin = starts[done]
-            upto = max(done + 1, int(np.searchsorted(ends, origin + SEGMENT, "right")))
-            stop = ends[upto - 1]
-            self._longer(int(stop - origin))
-            total = np.empty(stop - origin + 1, U64)
-            total[0] = 0
-            with np.errstate(over="ignore"):
-                np.cumsum(self.value[data[origin:stop]] * self.up[: stop - origin], out=total[1:])
-                s = starts[done:upto] - origin
-                out[done:upto] = (total[ends[done:upto] - origin] - total[s]) * self.down[s]
-            done = upto
-        return mix(out), starts, ends, np.searchsorted(starts, bounds)
+        return self._hash(data, starts, ends), starts, ends, np.searchsorted(starts, bounds)
 
 
 def windows(words: np.ndarray, n: int) -> np.ndarray:
