@@ -11,7 +11,13 @@ How it runs:
 2. by gram: the number of sets that hold each gram, those of two or more sent on, dealt by set;
 3. by set: sets whose prefix has a shared gram are kept as sorted ranks ("alive" sets: a few per cent);
 4. a few rounds test each alive set against a few others of its posting lists, those it shares most with, so that large
-   groups of near copies become one component without all their pairs; then all remaining pairs of different components are verified.
+   groups of near copies become one component without all their pairs; then all remaining pairs of different components
+   that pass the filters are verified.
+
+In large groups of near copies many pairs share most of their grams and still aren't linked, so the prefix can't tell
+them apart. The suffix filter of the last step therefore comes before pairs are made: every set has a parity sketch, a
+bit per hash value that says whether an odd number of its shared grams have it. Bits in which two sketches differ,
+and grams that no other set has, are a lower bound of the symmetric difference, so no linked pair fails it.
 
 A gram that one map task sees `HOT` times is sent straight to its sets, with a mark to its bucket, so no bucket
 gathers the sets of a very common gram. Sets are told apart by 128-bit hashes, grams by 56 bits within a pair.
@@ -28,12 +34,15 @@ import xxhash
 from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from subtoken.llm import common, tokens
-from subtoken.llm.words import U64, WordHasher, chunks, splits, whole, windows
+from subtoken.llm.words import U64, WordHasher, chunks, mix, splits, whole, windows
 
 #: A gram that this many sets hold ranks with all commoner ones, by hash.
 HOT = 64
+#: Least and most 64-bit words of a set's parity sketch; between them, two bits for each of its shared grams.
+SKETCH = (4, 64)
 #: Blocks of a gram's pairs when all are tested.
 SALTS = 16
 MARK = np.uint32(0xFFFFFFFF)
@@ -53,7 +62,7 @@ def gram_sets(column: pa.Array, n: int, hasher: WordHasher) -> Iterator[np.ndarr
                 yield whole(words[lo:hi]) if hi > lo else np.zeros(0, U64)
 
 
-def _deal(n: int, parts: int, flush_at: int):
+def _deal(n: int, parts: int, flush_at: int, key_type: pa.DataType):
     """Stage 1: texts to packed grams by bucket, and a row per document."""
 
     def work(batches):
@@ -98,9 +107,7 @@ def _deal(n: int, parts: int, flush_at: int):
             nodes, sizes, held, count = [], [], [], 0
             return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int32(), pa.int32(), key_type, pa.int64(), pa.binary(), pa.binary()), strict=True)], names)
 
-        key_type = pa.int64()
         for batch in batches:
-            key_type = batch.schema.field(0).type
             docs = []
             for grams in gram_sets(batch.column(1), n, hasher):
                 if not len(grams):
@@ -120,7 +127,7 @@ def _deal(n: int, parts: int, flush_at: int):
                         yield flush()
             k = batch.num_rows
             row += k
-            yield pa.RecordBatch.from_arrays([pa.array((np.arange(k) + row) % parts, pa.int32()), pa.array(np.full(k, DOC), pa.int32()), batch.column(0), pa.array([d[0] for d in docs], pa.int64()), pa.array([d[1] for d in docs], pa.binary()), pa.nulls(k, pa.binary())], names)
+            yield pa.RecordBatch.from_arrays([pa.array((np.arange(k) + row) % parts, pa.int32()), pa.array(np.full(k, DOC), pa.int32()), batch.column(0).cast(key_type), pa.array([d[0] for d in docs], pa.int64()), pa.array([d[1] for d in docs], pa.binary()), pa.nulls(k, pa.binary())], names)
         if (last := flush()) is not None:
             yield last
 
@@ -240,6 +247,33 @@ def _postings(threshold: Fraction):
     return work
 
 
+def sketch(ranks: np.ndarray) -> np.ndarray:
+    """The parity sketch of a set's shared grams. A sketch of half the bits is the halves of the longer one, xor-ed."""
+    bits = 64 * min(max(common.power_of_two(-(-2 * len(ranks) // 64)), SKETCH[0]), SKETCH[1])
+    odd = np.bincount((mix(ranks) & U64(bits - 1)).astype(np.int64), minlength=bits) & 1
+    return np.packbits(odd.astype(np.uint8), bitorder="little").view(np.int64)
+
+
+def _sketches(batches):
+    """Node, sketch and number of grams that no other set has, of each set."""
+    for b in batches:
+        ranks = [np.frombuffer(x.as_py(), U64) for x in b.column("body")]
+        alone = b.column("n").to_numpy() - np.array([len(x) for x in ranks], np.int64)
+        yield pa.RecordBatch.from_arrays([b.column("node"), pa.array(alone, pa.int64()), pa.array([sketch(x) for x in ranks], pa.list_(pa.int64()))], ["node", "alone", "sketch"])
+
+
+def differing(x: Column, y: Column) -> Column:
+    """In how many bits two sketches differ; the longer one is halved. Sizes of linked sets differ by less than twice."""
+
+    def halved(a: Column, b: Column) -> Column:
+        half = F.size(b)
+        short = F.zip_with(F.slice(a, 1, half), F.slice(a, half + 1, half), lambda i, j: i.bitwiseXOR(j))
+        return F.when(F.size(a) > half, short).otherwise(a)
+
+    bits = F.zip_with(halved(x, y), halved(y, x), lambda i, j: F.bit_count(i.bitwiseXOR(j)))
+    return F.aggregate(bits, F.lit(0), lambda total, n: total + n)
+
+
 def needed(a: int, b: int, t: Fraction) -> int:
     """The least intersection of linked sets of a and b grams."""
     p, q = t.numerator, t.denominator
@@ -296,12 +330,11 @@ def similarity_classes(docs: DataFrame, key: str = "doc_id", text: str = "text",
     common.ship(spark)
     parts = common.power_of_two(common.partitions(spark))
     own = docs.select(F.col(f"`{key}`").alias("key"), F.col(f"`{text}`").cast("string").alias("text"))
-    kind = own.schema["key"].dataType.simpleString()
-    rows = ROWS.format(key=kind)
     from pyspark.sql.pandas.types import to_arrow_type
 
-    arrow = to_arrow_type(own.schema["key"].dataType)
-    dealt = own.mapInArrow(_deal(n, parts, flush_at), rows)
+    kind = T._parse_datatype_string(own.schema["key"].dataType.simpleString())  # with all its fields nullable
+    rows, arrow = ROWS.format(key=kind.simpleString()), to_arrow_type(kind)
+    dealt = own.mapInArrow(_deal(n, parts, flush_at, arrow), rows)
     counted = dealt.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(_count(parts, arrow), rows)
     sets = common.materialise(counted.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(_assemble(t, arrow), rows), "sets")
     members = sets.filter(F.col("kind") == DOC).select("key", F.col("n").alias("n_grams"), "node")
@@ -347,26 +380,34 @@ def similarity_classes(docs: DataFrame, key: str = "doc_id", text: str = "text",
 
     # The rest: all pairs of different labels that share a prefix gram and pass the filters.
     mixed = listed.groupBy("gram").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).filter("lo <> hi").select("gram")
-    listed = listed.join(mixed, "gram", "left_semi")
+    listed = listed.join(mixed, "gram", "left_semi").join(alive.select("node", "n", "body").mapInArrow(_sketches, "node binary, alone long, sketch array<long>"), "node")
     one, two, met = listed, listed, F.col("x.gram") == F.col("y.gram")
     if not rounds:  # a gram's pairs in blocks
         one = listed.withColumn("salt", F.pmod(F.xxhash64("node"), F.lit(SALTS)).cast("int"))
         two = listed.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
         met = met & (F.col("x.salt") == F.col("y.salt"))
-    near = one.alias("x").join(two.alias("y"), met & (F.col("x.node") > F.col("y.node")) & (F.col("x.label") != F.col("y.label")) & passes("x", "y"))
+    n, m = F.col("x.n"), F.col("y.n")
+    differ = F.col("x.alone") + F.col("y.alone") + differing(F.col("x.sketch"), F.col("y.sketch"))
+    close = F.when(passes("x", "y"), (n + m - differ) * (small + large) >= 2 * (n + m) * small).otherwise(False)
+    near = one.alias("x").join(two.alias("y"), met & (F.col("x.node") > F.col("y.node")) & (F.col("x.label") != F.col("y.label")) & close)
     third = near.select(F.col("x.node").alias("a"), F.col("y.node").alias("b")).distinct().join(tested, ["a", "b"], "left_anti")
     links = common.materialise(tested.unionByName(verified(third)).filter("linked").select("a", "b"), "linked")
     return members, links, common.components(links)
 
 
-def jaccard_components(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 5, threshold: float | Fraction = Fraction(4, 5)) -> DataFrame:
-    """(key, n_shingles, component_id) for each document row: the size of its set and the smallest key it is connected to by links."""
-    rows, _, roots = similarity_classes(docs, key, text, n, threshold)
+def _named(rows: DataFrame, roots: DataFrame) -> DataFrame:
+    """(key, n_grams, component) of each row: the smallest key of its component, its own if it has no grams."""
     nodes = rows.filter("node is not null").groupBy("node").agg(F.min("key").alias("least"))
     nodes = nodes.join(roots, "node", "left").select("node", "least", F.coalesce("root", "node").alias("root"))
-    lowest = nodes.groupBy("root").agg(F.min("least").alias("component_id"))
-    named = nodes.join(lowest, "root").select("node", "component_id")
-    return rows.join(named, "node", "left").select(F.col("key").alias(key), F.col("n_grams").alias("n_shingles"), F.coalesce("component_id", "key").alias("component_id"))
+    lowest = nodes.groupBy("root").agg(F.min("least").alias("component"))
+    named = nodes.join(lowest, "root").select("node", "component")
+    return rows.join(named, "node", "left").select("key", "n_grams", F.when(F.col("node").isNull(), F.col("key")).otherwise(F.col("component")).alias("component"))
+
+
+def jaccard_components(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 5, threshold: float | Fraction = Fraction(4, 5)) -> DataFrame:
+    """(key, n_shingles, component_id) for each document row: the size of its set and the smallest key it is connected to by links (null keys aside)."""
+    rows, _, roots = similarity_classes(docs, key, text, n, threshold)
+    return _named(rows, roots).select(F.col("key").alias(key), F.col("n_grams").alias("n_shingles"), F.col("component").alias("component_id"))
 
 
 def link_counts(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 5, threshold: float | Fraction = Fraction(4, 5)) -> DataFrame:
@@ -380,7 +421,20 @@ def link_counts(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int
 
 
 def keep_one(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 5, threshold: float | Fraction = Fraction(4, 5)) -> DataFrame:
-    """The documents without all but one of each component: the one of the smallest key stays, with its row unchanged. Repeated rows of one key leave one."""
-    found = jaccard_components(docs, key, text, n, threshold)
-    kept = found.groupBy(key).agg(F.min("component_id").alias("_component")).filter(F.col("_component").eqNullSafe(F.col(key)))
-    return docs.join(kept.select(key), key, "left_semi").dropDuplicates([key])
+    """The documents without all but one of each component, with their rows unchanged.
+
+    The one of the smallest key stays; a null key comes first, and of several texts of that key the one of the smallest
+    digest. Texts that aren't linked stay, also if they share a key or have none, and so do all rows without words. Of
+    rows that agree in key and text one stays, the least by a hash of its other columns.
+    """
+    value = F.col(f"`{text}`").cast("string")
+    digest = F.xxhash64(value)
+    named = docs.select(F.struct(F.col(f"`{key}`").alias("k"), digest.alias("d")).alias("_id"), value.alias("_text"))
+    rows, _, roots = similarity_classes(named, "_id", "_text", n, threshold)
+    found = _named(rows, roots).filter((F.col("n_grams") == 0) | F.col("key").eqNullSafe(F.col("component")))
+    kept = found.groupBy(F.col("key.k").alias("_k"), F.col("key.d").alias("_d")).agg(F.count("*").alias("_rows"), F.max("n_grams").alias("_grams"))
+    both = docs.withColumn("_digest", digest).join(kept, F.col(f"`{key}`").eqNullSafe(F.col("_k")) & (F.col("_digest") == F.col("_d")))
+    others = [F.col(f"`{f.name}`") for f in docs.schema.fields if f.name not in (key, text) and not isinstance(f.dataType, (T.MapType, T.VariantType))]
+    turn = F.row_number().over(Window.partitionBy("_k", "_d").orderBy(F.xxhash64(*others) if others else F.lit(0)))
+    first = both.withColumn("_turn", turn).filter((F.col("_grams") == 0) | (F.col("_turn") == 1))
+    return first.select([F.col(f"`{c}`") for c in docs.columns])

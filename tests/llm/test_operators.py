@@ -495,3 +495,68 @@ def test_pipeline_stages(spark, sf):
         if name == "quality rules":
             assert set(new) <= {d for d, x in old.items() if not brute_quality(x)[5]}
     assert {r.doc_id for r in corpus_pipeline.STAGES[-1][1](spark, now, sf).collect()} == set(new)
+
+
+def patterned(size):
+    """Two different words of one letter pair: a Thue-Morse word and its complement."""
+    word = "a"
+    while len(word) < size:
+        word += word.translate(str.maketrans("ab", "ba"))
+    return word, word.translate(str.maketrans("ab", "ba"))
+
+
+@pytest.mark.parametrize("size", [64, 1024])
+def test_patterned_words_stay_apart(spark, size):
+    """Words that a polynomial hash modulo a power of two can't tell apart."""
+    x, y = patterned(size)
+    rows = [(2, x), (3, y), (5, f"{x} {x}"), (4, " ".join([x, y, *"cdefgh"] * 2))]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    assert {r.doc_id: r.component_id for r in ngram_join.jaccard_components(df).collect()} == {2: 2, 3: 3, 5: 5, 4: 4}
+    trained = {r.doc_id: r.n_known for r in bloom_lm.score(df.filter("doc_id in (2, 5)").unionByName(spark.createDataFrame([(next(i for i in range(99) if bloom_lm.held_out(i)), y)], df.schema))).collect()}
+    assert min(trained.values()) == 1 and sorted(trained.values())[1:] == [2, 3]  # of the held-out word only its end is known
+    got = decontaminate.contamination(df, spark.createDataFrame([(1, x)], "item_id long, text string"))
+    assert {r.doc_id: r.n_hit for r in got.collect()} == {2: 1, 3: 0, 5: 2, 4: 2}
+    swapped = spark.createDataFrame([(1, " ".join([x, *"cdef", y, *"cdef"]))], df.schema).withColumn("lang", F.lit("en"))
+    assert quality.measures(swapped).head().n_repeat_words == 0
+
+
+def test_near_copies_without_their_base(spark, monkeypatch):
+    """Many pairs of a group share two thirds of their grams and none is linked: the sketch keeps them from being verified."""
+    rng = np.random.default_rng(8)
+    base = [f"w{i}" for i in range(200)]
+    texts = []
+    for i in range(400):
+        w = list(base)
+        for k in rng.choice(200, 4, replace=False):
+            w[k] = f"n{i}_{k}" if i % 2 else f"m{rng.integers(3)}"
+        texts.append((i, " ".join(w)))
+    df = spark.createDataFrame(texts, "doc_id long, text string").repartition(4)
+    pairs, keep = [], common.materialise
+    monkeypatch.setattr(common, "materialise", lambda d, name: pairs.append((name, out := keep(d, name))) or out)
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in ngram_join.jaccard_components(df).collect()}
+    assert got == brute_components(texts)
+    assert [d.count() for name, d in pairs if name == "pairs"][-1] < 800  # of 79,800
+
+
+def test_sketches_bound_the_difference(spark):
+    rng = np.random.default_rng(4)
+    rows = []
+    for n in (3, 40, 120, 129, 150, 260, 700, 1100, 3000):
+        x = np.unique(rng.integers(0, 1 << 62, n)).astype(np.uint64)
+        for other in (0.9, 0.99):
+            y = np.unique(np.concatenate([x[rng.random(len(x)) < other], rng.integers(0, 1 << 62, n // 10).astype(np.uint64)]))
+            rows.append((ngram_join.sketch(x).tolist(), ngram_join.sketch(y).tolist(), len(np.setxor1d(x, y))))
+    df = spark.createDataFrame(rows, "x array<long>, y array<long>, true int")
+    got = df.select(ngram_join.differing(F.col("x"), F.col("y")).alias("a"), ngram_join.differing(F.col("y"), F.col("x")).alias("b"), "true").collect()
+    assert all(r.a == r.b <= r.true for r in got) and sum(r.a for r in got) > 0.5 * sum(r.true for r in got if r.true < 400)
+
+
+def test_keep_one_loses_no_text(spark):
+    long = " ".join(f"w{i}" for i in range(50))
+    other = " ".join(f"v{i}" for i in range(50))
+    rows = [(None, long, 1), (None, other, 2), (1, long + " tail", 3), (1, "a third text that nothing else resembles at all", 4), (1, "", 5), (1, "", 6), (2, None, 7), (3, "same words in this row", 9), (3, "same words in this row", 9), (4, other, 10)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, node int")
+    kept = sorted((r.doc_id or 0, r.text or "", r.node) for r in ngram_join.keep_one(df).collect())
+    want = [(None, long, 1), (None, other, 2), (1, "a third text that nothing else resembles at all", 4), (1, "", 5), (1, "", 6), (2, None, 7), (3, "same words in this row", 9)]
+    assert kept == sorted((d or 0, x or "", n) for d, x, n in want)
+    assert ngram_join.keep_one(df).columns == df.columns
