@@ -7,15 +7,17 @@ rarely by more than one.
 
     p(w | v) = weight * min(1, c(v w) / c(v)) + (1 - weight) * (c(w) + 0.1) / (N + 0.1 (V + 1)),   all c from probes
 
-The filter has `bits_per_entry` bits an entry on any corpus, so its error stays the same as it grows. Up to `most_bytes`
-it is broadcast. A larger one is never gathered: blocks of documents ask for the distinct n-grams they have, each
-bucket of hashes answers from its own slice, and the answers meet the blocks again. Both ways give the same scores.
-All n-grams are stored, those seen once too, unless `least_pairs` says otherwise. Counting runs over all training
-documents: tasks count runs of tokens, buckets of hashes merge the counts, and each bucket sets the bits of its own
-slice of the filter. The filter tells n-grams apart by 52 bits of their hashes, far more than its error needs.
-
-The base score needs exact counts of all tokens. The commonest (at most `head`) are broadcast as an array; the rest
-meet the documents' remaining tokens bucket by bucket, as packed arrays.
+The filter has `bits_per_entry` bits an entry on any corpus, so its error stays the same as it grows; the column
+`filter_error` is the share of unseen n-grams that it would find, from its filled bits. All n-grams are stored, those
+seen once too, unless `least_pairs` says otherwise. Counting runs over all training documents: tasks count runs of
+tokens, buckets of hashes merge the counts, and each bucket sets the bits of its own slice of the filter. Pairs are
+told apart by so many bits of their hashes that at most one in four thousand meets another of the corpus.
+
+The base score needs exact counts of all tokens. Where the filter has at most `most_bytes` it is broadcast, with the
+commonest tokens' counts (at most `head`); the rest of the counts meet the documents' remaining tokens bucket by
+bucket, as packed arrays. A larger filter is never gathered: blocks of documents ask for the distinct n-grams they
+have, each bucket of hashes answers from its own slice and counts, and the answers meet the blocks again. Both ways
+give the same scores.
 
 Null text is empty and has one token, its end. Rows of one key are scored separately. With nothing to learn from, all
 probabilities of the base are 1.
@@ -30,13 +32,15 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from subtoken.llm import common
 from subtoken.llm.words import STEP, U64, WordHasher, chunks, mix, splits, stream
 
 END, START = stream(17, 2)
-WORD, PAIR, SLICE, TAIL, DOC, ASK, BLOCK = 1, 2, 3, 4, 5, 6, 7
-SPARE = U64(12)
+WORD, PAIR, SLICE, TAIL, DOC, ASK = 1, 2, 3, 4, 5, 6
+#: Low bits of a pair's hash that are left out, if nothing is known of the corpus.
+SPARE = 12
 LEVELS = 62
 
 
@@ -49,13 +53,18 @@ def tokens_of(words: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndar
     return np.insert(words, first[1:], END), first + np.arange(len(first))
 
 
-def pairs_of(tokens: np.ndarray, starts: np.ndarray) -> np.ndarray:
+def spare_bits(most_tokens: int, parts: int) -> int:
+    """How many low bits of the pairs' hashes to leave out, given a bound of the tokens."""
+    return 64 - min(64 - SPARE, max(parts.bit_length() + 12, most_tokens.bit_length() + 12))
+
+
+def pairs_of(tokens: np.ndarray, starts: np.ndarray, spare: int = SPARE) -> np.ndarray:
     """Hash of each token with the one before it; the first of a text follows its start."""
     before = np.empty_like(tokens)
     before[1:] = tokens[:-1]
     before[starts[:-1]] = START
     with np.errstate(over="ignore"):
-        return mix(before * STEP[20] + tokens * STEP[21]) >> SPARE << SPARE
+        return mix(before * STEP[20] + tokens * STEP[21]) >> U64(spare) << U64(spare)
 
 
 def _narrow(counts: np.ndarray) -> np.ndarray:
@@ -70,7 +79,7 @@ def _bucketed(values: np.ndarray, parts: int) -> list[tuple[int, int, int]]:
     return [(int(b[i]), int(i), int(j)) for i, j in zip(cut[:-1], cut[1:], strict=True)]
 
 
-def _count(parts: int, flush_at: int):
+def _count(parts: int, flush_at: int, spare: int):
     """Counts of runs of training tokens and pairs, by bucket of hash."""
 
     def work(batches):
@@ -83,7 +92,7 @@ def _count(parts: int, flush_at: int):
             for kind, arrays in held.items():
                 values, counts = np.unique(np.concatenate(arrays), return_counts=True)
                 for b, i, j in _bucketed(values, parts):
-                    rows.append((b, kind, common.pack(*common.squeeze(values[i:j] >> SPARE if kind == PAIR else values[i:j]), _narrow(counts[i:j]))))
+                    rows.append((b, kind, common.pack(*common.squeeze(values[i:j] >> U64(spare) if kind == PAIR else values[i:j]), _narrow(counts[i:j]))))
                 held[kind] = []
             return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int32(), pa.int32(), pa.binary()), strict=True)], ["part", "kind", "body"])
 
@@ -93,7 +102,7 @@ def _count(parts: int, flush_at: int):
                 words, _, _, first = hasher(data, bounds)
                 tokens, starts = tokens_of(words, first)
                 held[WORD].append(tokens)
-                held[PAIR].append(pairs_of(tokens, starts))
+                held[PAIR].append(pairs_of(tokens, starts, spare))
                 size += len(tokens)
                 if size >= flush_at:
                     yield flush()
@@ -104,8 +113,8 @@ def _count(parts: int, flush_at: int):
     return work
 
 
-def _merge(least_pairs: int, bits_per_entry: int):
-    """A row of each bucket's merged counts of tokens, with sums, and a row of its slice of the filter, with its bytes."""
+def _merge(least_pairs: int, bits_per_entry: int, spare: int):
+    """A row of each bucket's merged counts of tokens, with sums, and a row of its slice of the filter, with its bytes and set bits."""
 
     def row(part, kind, n, total, levels, body):
         return pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([kind], pa.int32()), pa.array([n], pa.int64()), pa.array([total], pa.int64()), pa.array([levels.tolist()], pa.list_(pa.int64())), pa.array([body], pa.binary())], ["part", "kind", "n", "total", "levels", "body"])
@@ -119,7 +128,7 @@ def _merge(least_pairs: int, bits_per_entry: int):
                     kinds = batch.column("kind").to_numpy()[i:j]
                     for k in np.flatnonzero(kinds == kind) + i:
                         first, width, low, n = common.unpack(batch.column("body")[int(k)].as_py())
-                        values.append(common.unsqueeze(first, width, low) << (SPARE if kind == PAIR else U64(0)))
+                        values.append(common.unsqueeze(first, width, low) << U64(spare if kind == PAIR else 0))
                         counts.append(n.astype(np.int64))
                 if not values:
                     continue
@@ -137,7 +146,8 @@ def _merge(least_pairs: int, bits_per_entry: int):
                 if kind == WORD:
                     yield row(part, WORD, len(v), total, levels, grams[-1])
             slice_bytes = max(8, -(-entries * bits_per_entry // 8))
-            yield row(part, SLICE, slice_bytes, 0, np.zeros(LEVELS + 2, np.int64), Filter.slice_bits(grams, 1, slice_bytes))
+            bits = Filter.slice_bits(grams, 1, slice_bytes, spare)
+            yield row(part, SLICE, slice_bytes, int(np.bitwise_count(np.frombuffer(bits, np.uint8)).sum(dtype=np.int64)), np.zeros(LEVELS + 2, np.int64), bits)
 
     return work
 
@@ -156,15 +166,15 @@ def middle(levels: np.ndarray) -> np.ndarray:
 class Filter:
     """The bits, in slices by the first bits of an n-gram's hash; two probes for each level."""
 
-    def __init__(self, bits: np.ndarray, parts: int, sizes: np.ndarray | None = None) -> None:
-        self.bits, self.parts = bits, parts
+    def __init__(self, bits: np.ndarray, parts: int, sizes: np.ndarray | None = None, spare: int = SPARE) -> None:
+        self.bits, self.parts, self.spare = bits, parts, U64(spare)
         sizes = np.full(parts, len(bits) // parts, np.int64) if sizes is None else sizes
         self.sizes, self.starts = sizes.astype(U64) * U64(8), (np.cumsum(sizes) - sizes).astype(U64) * U64(8)
         self.shift = U64(64 - parts.bit_length() + 1)
 
     def places(self, values: np.ndarray, level) -> tuple[np.ndarray, np.ndarray]:
         with np.errstate(over="ignore"):
-            x = mix((values >> SPARE) + U64(0xD1342543DE82EF95) * np.asarray(level, U64))
+            x = mix((values >> self.spare) + U64(0xD1342543DE82EF95) * np.asarray(level, U64))
             y = mix(x + U64(0x2545F4914F6CDD1D))
         own = (values >> self.shift).astype(np.int64) if self.parts > 1 else 0
         return self.starts[own] + x % self.sizes[own], self.starts[own] + y % self.sizes[own]
@@ -187,9 +197,9 @@ class Filter:
         return out
 
     @staticmethod
-    def slice_bits(bodies: list[bytes], parts: int, slice_bytes: int) -> bytes:
+    def slice_bits(bodies: list[bytes], parts: int, slice_bytes: int, spare: int = SPARE) -> bytes:
         """The slice of one bucket, with all levels of its n-grams set."""
-        own = Filter(np.zeros(slice_bytes, np.uint8), 1)
+        own = Filter(np.zeros(slice_bytes, np.uint8), 1, spare=spare)
         for body in bodies:
             values, counts = common.unpack(body)
             levels = level_of(counts)
@@ -220,9 +230,9 @@ def _in_context(c: np.ndarray, pair: np.ndarray, end: float, begins: np.ndarray,
     return np.add.reduceat(np.log10(weight * ratio + (1 - weight) * (c + 0.1) / mass), begins)
 
 
-def _gathered(tokens: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Distinct n-grams of a block, ascending, and which of them each of its tokens is, then each of its pairs."""
-    return np.unique(np.concatenate([tokens, pairs_of(tokens, starts)]) >> SPARE << SPARE, return_inverse=True)
+def _gathered(tokens: np.ndarray, starts: np.ndarray, spare: int) -> tuple[np.ndarray, ...]:
+    """A block's distinct tokens, ascending, which of them stands where, and the same of its pairs."""
+    return *np.unique(tokens, return_inverse=True), *np.unique(pairs_of(tokens, starts, spare), return_inverse=True)
 
 
 def _block(texts: list) -> bytes:
@@ -240,63 +250,110 @@ def _tokens(body: bytes) -> tuple[np.ndarray, np.ndarray]:
     return each[at.reshape(4, -1).T.copy().view(np.uint32).ravel()], np.concatenate([[0], np.cumsum(lengths.astype(np.int64))])
 
 
-def _ask(parts: int):
-    """The distinct n-grams of each block, by the bucket that has their slice."""
+def _blocks(size: int, key_type: pa.DataType):
+    """Runs of documents of about `size` tokens: a number, the documents' keys, and their tokens, packed."""
+
+    def work(batches):
+        hasher, uid = WordHasher(), TaskContext.get().partitionId() << 33
+        keys, texts, held = [], [], 0
+
+        def row():
+            all_keys = pa.concat_arrays([k.cast(key_type) for k in keys])
+            return pa.RecordBatch.from_arrays([pa.array([uid], pa.int64()), pa.ListArray.from_arrays(pa.array([0, len(all_keys)], pa.int32()), all_keys), pa.array([_block(texts)], pa.binary())], ["uid", "keys", "body"])
+
+        for batch in batches:
+            for i, j, data, bounds in chunks(batch.column(1)):
+                words, _, _, first = hasher(data, bounds)
+                tokens, starts = tokens_of(words, first)
+                keys.append(batch.column(0).slice(i, j - i))
+                texts.append((tokens, np.diff(starts)))
+                held += len(tokens)
+                if held >= size:
+                    yield row()
+                    uid, keys, texts, held = uid + 1, [], [], 0
+        if texts:
+            yield row()
+
+    return work
+
+
+def _ask(parts: int, spare: int):
+    """The distinct n-grams of each block, by the bucket that has their slice and counts."""
 
     def work(batches):
         for batch in batches:
             for uid, body in zip(batch.column("uid").to_pylist(), batch.column("body"), strict=True):
-                each, _ = _gathered(*_tokens(body.as_py()))
-                rows = [(b, ASK, uid, common.pack(*common.squeeze(each[i:j] >> SPARE))) for b, i, j in _bucketed(each, parts)]
+                words, _, pairs, _ = _gathered(*_tokens(body.as_py()), spare)
+                places = {b: [i, j, 0, 0] for b, i, j in _bucketed(words, parts)}
+                for b, i, j in _bucketed(pairs, parts):
+                    places.setdefault(b, [0, 0, 0, 0])[2:] = i, j
+                rows = [(b, ASK, uid, common.pack(*common.squeeze(words[i:j]), *common.squeeze(pairs[k:m] >> U64(spare)))) for b, (i, j, k, m) in places.items()]
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int32(), pa.int32(), pa.int64(), pa.binary()), strict=True)], ["part", "kind", "uid", "body"])
 
     return work
 
 
-def _answer(batches):
-    """Levels of the n-grams that blocks ask for; a bucket's slice comes before its questions."""
-    at, lm = None, None
-    for batch in batches:
-        out = []
-        for k, (part, kind, uid) in enumerate(zip(*(batch.column(c).to_pylist() for c in ("part", "kind", "uid")), strict=True)):
-            body = batch.column("body")[k].as_py()
-            if part != at:
-                at, lm = part, Filter(np.zeros(8, np.uint8), 1)
-            if kind == SLICE:
-                lm = Filter(np.frombuffer(body, np.uint8), 1)
-            else:
-                out.append((part, uid, zlib.compress(lm.levels(common.unsqueeze(*common.unpack(body)) << SPARE).astype(np.uint8).tobytes(), 1)))
-        if out:
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), (pa.int32(), pa.int64(), pa.binary()), strict=True)], ["part", "uid", "body"])
+def _answer(spare: int):
+    """Counts and levels of the n-grams that blocks ask for; a bucket's counts and its slice come before its questions."""
 
+    def work(batches):
+        at = None
+        for batch in batches:
+            out = []
+            for k, (part, kind, uid) in enumerate(zip(*(batch.column(c).to_pylist() for c in ("part", "kind", "uid")), strict=True)):
+                body = batch.column("body")[k].as_py()
+                if part != at:
+                    at, lm, known = part, Filter(np.zeros(8, np.uint8), 1, spare=spare), (np.zeros(0, U64), np.zeros(0, np.uint8))
+                if kind == SLICE:
+                    lm = Filter(np.frombuffer(body, np.uint8), 1, spare=spare)
+                elif kind == WORD:
+                    known = common.unpack(body)
+                else:
+                    packed = common.unpack(body)
+                    words, pairs = (common.unsqueeze(*x) if len(x[0]) else x[0] for x in (packed[:3], packed[3:]))
+                    place = np.minimum(np.searchsorted(known[0], words), max(0, len(known[0]) - 1))
+                    counts = np.where(known[0][place] == words, known[1][place], 0).astype(np.int64) if len(known[0]) else np.zeros(len(words), np.int64)
+                    levels = [lm.levels(x).astype(np.uint8) for x in (words, pairs << U64(spare))]
+                    out.append((part, uid, zlib.compress(common.pack(_narrow(counts), *levels), 1)))
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), (pa.int32(), pa.int64(), pa.binary()), strict=True)], ["part", "uid", "body"])
 
-def _answered(n: int, v: int, weight: float):
-    """Scores of the documents of each block; it comes before its answers, and they in order of their buckets."""
+    return work
+
+
+def _answered(n: int, v: int, weight: float, spare: int):
+    """A row for each document of a block; it comes before its answers, and they in order of their buckets."""
 
     def work(batches):
-        for uid, held in common.runs(batches, "uid"):
+        mass = n + 0.1 * (v + 1)
+        for _, held in common.runs(batches, "uid"):
             bodies = [batch.column("body")[k].as_py() for batch, i, j in held for k in range(i, j)]
+            keys = held[0][0].column("keys")[held[0][1]].values
             tokens, starts = _tokens(bodies[0])
-            c = middle(np.frombuffer(b"".join(map(zlib.decompress, bodies[1:])), np.uint8))[_gathered(tokens, starts)[1]]
-            c, pair = c[: len(tokens)], c[len(tokens) :]
-            yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(starts) - 1) + int(uid)), pa.array(_in_context(c, pair, c[-1], starts[:-1], weight, n + 0.1 * (v + 1)))], ["uid", "in_context"])
+            _, word_at, _, pair_at = _gathered(tokens, starts, spare)
+            counts, word_levels, pair_levels = (np.concatenate(x) for x in zip(*(common.unpack(zlib.decompress(b)) for b in bodies[1:]), strict=True))
+            c, begins = middle(word_levels)[word_at], starts[:-1]
+            found = counts[word_at].astype(np.float64)
+            base = np.add.reduceat(np.log10((found + 0.1) / mass), begins)
+            known = np.add.reduceat((found > 0).astype(np.int64), begins)
+            columns = [keys, pa.array([held_out(k) for k in keys.to_pylist()], pa.bool_()), pa.array(np.diff(starts)), pa.array(known), pa.array(base), pa.array(_in_context(c, middle(pair_levels)[pair_at], c[-1], begins, weight, mass))]
+            yield pa.RecordBatch.from_arrays(columns, ["key", "held_out", "n_tokens", "n_known", "base_score", "score"])
 
     return work
 
 
-def _score(model, parts: int, n: int, v: int, weight: float, flush_at: int):
-    """A row per document, and packed rows of its tokens beyond the broadcast head; without a broadcast filter, also blocks of all tokens."""
+def _score(model, parts: int, n: int, v: int, weight: float, flush_at: int, spare: int):
+    """A row per document, and packed rows of its tokens beyond the broadcast head."""
     names = ["part", "kind", "uid", "key", "held_out", "n_tokens", "n_known", "base", "score", "body"]
 
     def work(batches):
         hasher = WordHasher()
         bits, sizes, head, head_n = model.value
-        lm = None if bits is None else Filter(bits, parts, sizes)
+        lm = Filter(bits, parts, sizes, spare)
         uid = TaskContext.get().partitionId() << 33
         mass = n + 0.1 * (v + 1)
         held: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
         size, kind_of_key = 0, pa.int64()
-        block, block_size = [], 0
 
         def packed(rows):
             k = len(rows)
@@ -316,14 +373,8 @@ def _score(model, parts: int, n: int, v: int, weight: float, flush_at: int):
                 tokens, starts = tokens_of(words, first)
                 begins, lengths = starts[:-1], np.diff(starts)
                 u, of = np.unique(tokens, return_inverse=True)
-                if lm is None:
-                    score = None
-                    block_uid = block_uid if block else uid
-                    block.append((tokens, lengths))
-                    block_size += len(tokens)
-                else:
-                    c = middle(lm.levels(u))[of]
-                    score = _in_context(c, middle(lm.levels(pairs_of(tokens, starts))), c[-1], begins, weight, mass)
+                c = middle(lm.levels(u))[of]
+                score = _in_context(c, middle(lm.levels(pairs_of(tokens, starts, spare))), c[-1], begins, weight, mass)
                 place = np.minimum(np.searchsorted(head, u), max(0, len(head) - 1))
                 common_word = head[place] == u if len(head) else np.zeros(len(u), bool)
                 logs = np.where(common_word, np.log10(head_n[place] + 0.1), 0.0) if len(head) else np.zeros(len(u))
@@ -336,18 +387,13 @@ def _score(model, parts: int, n: int, v: int, weight: float, flush_at: int):
                     held.append((u[each % len(u)], each // len(u) + uid, tf))
                     size += len(each)
                 k = j - i
-                yield pa.RecordBatch.from_arrays([pa.array(np.zeros(k), pa.int32()), pa.array([DOC] * k, pa.int32()), pa.array(np.arange(k) + uid), keys.slice(i, k), pa.array(out[i:j], pa.bool_()), pa.array(lengths, pa.int64()), pa.array(known), pa.array(base), pa.nulls(k, pa.float64()) if score is None else pa.array(score), pa.nulls(k, pa.binary())], names)
+                yield pa.RecordBatch.from_arrays([pa.array(np.zeros(k), pa.int32()), pa.array([DOC] * k, pa.int32()), pa.array(np.arange(k) + uid), keys.slice(i, k), pa.array(out[i:j], pa.bool_()), pa.array(lengths, pa.int64()), pa.array(known), pa.array(base), pa.array(score), pa.nulls(k, pa.binary())], names)
                 uid += k
                 if size >= flush_at:
                     yield flush()
                     held, size = [], 0
-                if block_size >= flush_at // 4:
-                    yield packed([(-1, BLOCK, block_uid, _block(block))])
-                    block, block_size = [], 0
         if held:
             yield flush()
-        if block:
-            yield packed([(-1, BLOCK, block_uid, _block(block))])
 
     return work
 
@@ -402,42 +448,63 @@ def _by_document(batches):
 
 
 def score(docs: DataFrame, key: str = "doc_id", text: str = "text", weight: float = 0.4, bits_per_entry: int = 10, most_bytes: int = 1 << 26, head: int = 1 << 16, least_pairs: int = 1, flush_at: int = 2_000_000) -> DataFrame:
-    """A row per document row: key, held_out, n_tokens, n_known, train_tokens, base_score, score. Trains on rows whose key's CRC-32 isn't divisible by ten."""
+    """A row per document row: key, held_out, n_tokens, n_known, train_tokens, base_score, score, filter_error. Trains on rows whose key's CRC-32 isn't divisible by ten."""
     spark = docs.sparkSession
     common.ship(spark)
     parts = common.power_of_two(common.partitions(spark))
     own = docs.select(F.col(f"`{key}`").alias("key"), F.col(f"`{text}`").cast("string").alias("text"))
-    dealt = own.mapInArrow(_count(parts, flush_at), "part int, kind int, body binary").repartition(parts, "part").sortWithinPartitions("part")
-    merged = common.materialise(dealt.mapInArrow(_merge(least_pairs, bits_per_entry), "part int, kind int, n long, total long, levels array<long>, body binary"), "counts")
+    most_tokens = own.agg(F.coalesce(F.sum(F.floor(F.octet_length("text") / 2) + 2), F.lit(0)) + F.count("*")).head()[0]
+    spare = spare_bits(int(most_tokens), parts)
+    dealt = own.mapInArrow(_count(parts, flush_at, spare), "part int, kind int, body binary").repartition(parts, "part").sortWithinPartitions("part")
+    merged = common.materialise(dealt.mapInArrow(_merge(least_pairs, bits_per_entry, spare), "part int, kind int, n long, total long, levels array<long>, body binary"), "counts")
 
-    sums = {r.kind: r for r in merged.groupBy("kind").agg(F.sum("n").alias("n"), F.sum("total").alias("total"), *[F.sum(F.col("levels")[i]).alias(f"l{i}") for i in range(LEVELS + 2)]).collect()}  # two rows
+    filled = F.sum(F.pow(F.col("total") / (8 * F.col("n")), 2) * F.col("n")).alias("filled")
+    sums = {r.kind: r for r in merged.groupBy("kind").agg(F.sum("n").alias("n"), F.sum("total").alias("total"), filled, *[F.sum(F.col("levels")[i]).alias(f"l{i}") for i in range(LEVELS + 2)]).collect()}  # two rows
     n, v = (sums[WORD].total, sums[WORD].n) if WORD in sums else (0, 0)
-    bits = sizes = None
-    if SLICE not in sums or sums[SLICE].n <= most_bytes:
-        slices = {r.part: r.body for r in merged.filter(F.col("kind") == SLICE).select("part", "body").toLocalIterator()}  # most_bytes in all
-        sizes = np.array([len(slices.get(k, bytes(8))) for k in range(parts)])
-        bits = np.frombuffer(b"".join(slices.get(k, bytes(8)) for k in range(parts)), np.uint8)
+    size = sums[SLICE].n if SLICE in sums else 0
+    names = ["n_tokens", "n_known", F.lit(n).cast("long").alias("train_tokens"), "base_score", "score", F.lit(sums[SLICE].filled / size if size else 0.0).alias("filter_error")]
+    if size > most_bytes:
+        found = _by_slices(own, merged, parts, n, v, weight, flush_at // 2, spare)
+    else:
+        found = _by_broadcast(own, merged, sums, parts, n, v, weight, head, flush_at, spare)
+    return found.select(F.col("key").alias(key), "held_out", *names)
+
+
+def _by_slices(own: DataFrame, merged: DataFrame, parts: int, n: int, v: int, weight: float, block: int, spare: int) -> DataFrame:
+    """Documents scored by what their blocks asked of each bucket's slice and counts."""
+    from pyspark.sql.pandas.types import to_arrow_type
+
+    kind = T._parse_datatype_string(own.schema["key"].dataType.simpleString())
+    keys = f"array<{kind.simpleString()}>"
+    blocks = common.materialise(own.mapInArrow(_blocks(block, to_arrow_type(kind)), f"uid long, keys {keys}, body binary"), "blocks")
+    asked = blocks.select("uid", "body").mapInArrow(_ask(parts, spare), "part int, kind int, uid long, body binary")
+    tables = merged.select("part", "kind", F.lit(None).cast("long").alias("uid"), "body").unionByName(asked)
+    answers = tables.repartition(parts, "part").sortWithinPartitions("part", "kind").mapInArrow(_answer(spare), "part int, uid long, body binary")
+    met = blocks.select(F.lit(-1).alias("part"), "uid", "keys", "body").unionByName(answers.select("part", "uid", F.lit(None).cast(keys).alias("keys"), "body"))
+    dealt = met.repartition(parts, "uid").sortWithinPartitions("uid", "part")
+    return dealt.mapInArrow(_answered(n, v, weight, spare), f"key {kind.simpleString()}, held_out boolean, n_tokens long, n_known long, base_score double, score double")
+
+
+def _by_broadcast(own: DataFrame, merged: DataFrame, sums: dict, parts: int, n: int, v: int, weight: float, head: int, flush_at: int, spare: int) -> DataFrame:
+    """Documents scored where they are, with a broadcast filter; exact counts of rare tokens meet them by bucket."""
+    slices = {r.part: r.body for r in merged.filter(F.col("kind") == SLICE).select("part", "body").toLocalIterator()}  # most_bytes in all
+    sizes = np.array([len(slices.get(k, bytes(8))) for k in range(parts)])
+    bits = np.frombuffer(b"".join(slices.get(k, bytes(8)) for k in range(parts)), np.uint8)
     common_words, cutoff = 0, LEVELS + 1
     while cutoff > 0 and WORD in sums and common_words + sums[WORD][f"l{cutoff}"] <= head:
         common_words += sums[WORD][f"l{cutoff}"]
         cutoff -= 1
     top = sorted((r.hash & 0xFFFFFFFFFFFFFFFF, r.n) for r in merged.filter(F.col("kind") == WORD).mapInArrow(_top(1 << cutoff), "hash long, n long").collect())  # at most `head`
-    model = spark.sparkContext.broadcast((bits, sizes, np.array([x[0] for x in top], U64), np.array([x[1] for x in top], np.float64)))
+    model = own.sparkSession.sparkContext.broadcast((bits, sizes, np.array([x[0] for x in top], U64), np.array([x[1] for x in top], np.float64)))
 
     kind = own.schema["key"].dataType.simpleString()
-    scored = own.mapInArrow(_score(model, parts, n, v, weight, flush_at), f"part int, kind int, uid long, key {kind}, held_out boolean, n_tokens long, n_known long, base double, score double, body binary")
+    scored = own.mapInArrow(_score(model, parts, n, v, weight, flush_at, spare), f"part int, kind int, uid long, key {kind}, held_out boolean, n_tokens long, n_known long, base double, score double, body binary")
     scored = common.materialise(scored, "scored")
     tables = merged.filter(F.col("kind") == WORD).select("part", "kind", "body").unionByName(scored.filter(F.col("kind") == TAIL).select("part", "kind", "body"))
     rare = tables.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(_rare(parts), "part int, body binary")
     rare = rare.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(_by_document, "uid long, known long, logs double")
     rows = scored.filter(F.col("kind") == DOC).join(rare, "uid", "left")
-    if bits is None:
-        blocks = scored.filter(F.col("kind") == BLOCK).select("part", "uid", "body")
-        asked = blocks.select("uid", "body").mapInArrow(_ask(parts), "part int, kind int, uid long, body binary")
-        tables = merged.filter(F.col("kind") == SLICE).select("part", "kind", F.lit(None).cast("long").alias("uid"), "body").unionByName(asked)
-        answers = tables.repartition(parts, "part").sortWithinPartitions("part", "kind").mapInArrow(_answer, "part int, uid long, body binary")
-        rows = rows.join(blocks.unionByName(answers).repartition(parts, "uid").sortWithinPartitions("uid", "part").mapInArrow(_answered(n, v, weight), "uid long, in_context double"), "uid", "left").withColumn("score", F.col("in_context"))
     known = F.col("n_known") + F.coalesce("known", F.lit(0))
     mass = F.log10(F.lit(float(n)) + 0.1 * (v + 1))
     base = F.col("base") + F.coalesce("logs", F.lit(0.0)) + (F.col("n_tokens") - known) * F.log10(F.lit(0.1)) - F.col("n_tokens") * mass
-    return rows.select(F.col("key").alias(key), "held_out", "n_tokens", known.alias("n_known"), F.lit(n).cast("long").alias("train_tokens"), base.alias("base_score"), "score")
+    return rows.select("key", "held_out", "n_tokens", known.alias("n_known"), base.alias("base_score"), "score")

@@ -252,9 +252,34 @@ def test_language_model(docs, texts):
 
 def test_language_model_beyond_a_broadcast(docs):
     """A filter too large to broadcast answers by slices with the same error, not with fewer bits."""
-    whole = {r.doc_id: r.score for r in bloom_lm.score(docs).collect()}
+    whole = {r.doc_id: r for r in bloom_lm.score(docs).collect()}
+    assert 0.02 < whole[0].filter_error < 0.05
     for flush_at in (2_000_000, 3_000):
-        assert {r.doc_id: r.score for r in bloom_lm.score(docs, most_bytes=1 << 10, flush_at=flush_at).collect()} == pytest.approx(whole, rel=1e-9)
+        got = {r.doc_id: r for r in bloom_lm.score(docs, most_bytes=1 << 10, flush_at=flush_at).collect()}
+        for name in ("score", "base_score", "filter_error"):
+            assert {d: r[name] for d, r in got.items()} == pytest.approx({d: r[name] for d, r in whole.items()}, rel=1e-9)
+        assert [got[d][:5] for d in sorted(got)] == [whole[d][:5] for d in sorted(whole)]
+
+
+@pytest.mark.parametrize("most_bytes", [1 << 30, 64])
+def test_scores_against_exact_counts(docs, texts, most_bytes):
+    """With many bits an entry the filter hardly errs, and scores are those of exact counts, rounded to levels."""
+    toks = {d: [*BLANK.findall((x or "").translate(LOW)), "\0"] for d, x in texts}
+    train = [w for d, w in toks.items() if zlib.crc32(str(d).encode()) % 10]
+    c = collections.Counter(t for w in train for t in w)
+    pairs = collections.Counter(p for w in train for p in zip([None, *w[:-1]], w, strict=True))
+    n, v = sum(c.values()), len(c)
+    level = lambda x: (2 ** (x.bit_length() - 1) + 2 ** x.bit_length() - 1) / 2 if x else 0.0
+    want = {}
+    for d, w in toks.items():
+        total = 0.0
+        for a, b in zip([None, *w[:-1]], w, strict=True):
+            before, pair = level(c["\0" if a is None else a]), level(pairs[a, b])
+            total += math.log10(0.4 * min(1, pair / max(before, pair, 1)) + 0.6 * (level(c[b]) + 0.1) / (n + 0.1 * (v + 1)))
+        want[d] = total
+    got = {r.doc_id: r.score for r in bloom_lm.score(docs, bits_per_entry=500, most_bytes=most_bytes).collect()}
+    assert got == pytest.approx(want, rel=0.02)
+    assert sum(got[d] == pytest.approx(want[d], rel=1e-9) for d in want) > 0.95 * len(want)
 
 
 def test_pairs_seen_once_count(spark):
