@@ -13,7 +13,8 @@ seen once too, unless `least_pairs` says otherwise. Counting runs over all train
 tokens, buckets of hashes merge the counts, and each bucket sets the bits of its own slice of the filter. Pairs are
 told apart by so many bits of their hashes that at most one in four thousand meets another of the corpus.
 
-The base score needs exact counts of all tokens. Where the filter has at most `most_bytes` it is broadcast, with the
+The base score needs exact counts of all tokens. Where the filter has at most `most_bytes`
+(by default what Spark broadcasts of a table) it is broadcast, with the
 commonest tokens' counts (at most `head`); the rest of the counts meet the documents' remaining tokens bucket by
 bucket, as packed arrays. A larger filter is never gathered: blocks of documents ask for the distinct n-grams they
 have, each bucket of hashes answers from its own slice and counts, and the answers meet the blocks again. Both ways
@@ -447,7 +448,7 @@ def _by_document(batches):
         yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(known), pa.array(logs)], ["uid", "known", "logs"])
 
 
-def score(docs: DataFrame, key: str = "doc_id", text: str = "text", weight: float = 0.4, bits_per_entry: int = 10, most_bytes: int = 1 << 26, head: int = 1 << 16, least_pairs: int = 1, flush_at: int = 2_000_000) -> DataFrame:
+def score(docs: DataFrame, key: str = "doc_id", text: str = "text", weight: float = 0.4, bits_per_entry: int = 10, most_bytes: int = 10 << 20, head: int = 1 << 16, least_pairs: int = 1, flush_at: int = 2_000_000) -> DataFrame:
     """A row per document row: key, held_out, n_tokens, n_known, train_tokens, base_score, score, filter_error. Trains on rows whose key's CRC-32 isn't divisible by ten."""
     spark = docs.sparkSession
     common.ship(spark)
