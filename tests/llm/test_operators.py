@@ -450,6 +450,47 @@ def brute_dedup(texts):
     return out
 
 
+def brute_passages(texts):
+    """Texts without repeated windows of two lines and without repeated lines of 50 words, by splitting at line feeds."""
+    first, places = {}, {}
+    for d, x in sorted(texts, key=lambda r: r[0]):
+        pieces = (x or "").split("\n")
+        full = [k for k, line in enumerate(pieces) if line]
+        places[d] = [(a, b, "\n".join(pieces[a : b + 1])) for a, b in [*((k, k) for k in full if len(BLANK.findall(pieces[k])) >= 50), *zip(full[:-1], full[1:], strict=True)]]
+        number = {k: i for i, k in enumerate(full)}
+        for a, b, body in places[d]:
+            first.setdefault(body, (d, number[a]))
+    out = {}
+    for d, x in texts:
+        pieces = (x or "").split("\n")
+        full = [k for k, line in enumerate(pieces) if line]
+        number = {k: i for i, k in enumerate(full)}
+        gone = set()
+        for a, b, body in places[d]:
+            f, at = first[body]
+            if f != d or number[a] - at > number[b] - number[a]:
+                gone |= {a, b}
+        removed, stay, begin = 0, [], None
+        for i, k in enumerate(full):  # a line goes with the line feeds behind it
+            if k in gone:
+                removed += 1
+                for e in range(k, full[i + 1] if i + 1 < len(full) else len(pieces)):
+                    pieces[e] = None
+        text = "".join(("" if p is None else p) + ("\n" if p is not None and e + 1 < len(pieces) else "") for e, p in enumerate(pieces))
+        out[d] = (removed, hashlib.sha256(text.encode()).hexdigest())
+    return out
+
+
+def test_passages_against_brute_force(spark, docs, texts):
+    got = {r.doc_id: (r.n_lines_removed, r.text_sha256) for r in line_dedup.report(docs, passages=True).collect()}
+    assert got == brute_passages(texts)
+    words = " ".join(f"w{i}" for i in range(50))
+    rows = [(1, f"head\n\n{words}\nfoot"), (2, f"{words}"), (3, f"x\n{words[:-4]}\ny"), (4, f"a\n{words}\n{words}\n\n"), (5, f"x\n{words[:-4]}\nz")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r.doc_id: r.text for r in line_dedup.remove_repeats(df, passages=True).collect()}
+    assert got == {1: rows[0][1], 2: "", 3: rows[2][1], 4: "a\n", 5: "z"}
+
+
 def test_line_dedup(docs, texts):
     got = {r.doc_id: (r.n_chunks_removed, r.text_sha256) for r in line_dedup.report(docs).collect()}
     assert got == brute_dedup(texts)
@@ -508,7 +549,7 @@ def test_pipeline_stages(spark, sf):
         assert now.columns == docs.columns
         old, new = {r.doc_id: r.text for r in before.collect()}, {r.doc_id: r.text for r in now.collect()}
         if name == "line dedup":
-            assert {d: hashlib.sha256(x.encode()).hexdigest() for d, x in new.items()} == {d: v[1] for d, v in brute_dedup(list(old.items())).items()}
+            assert {d: hashlib.sha256(x.encode()).hexdigest() for d, x in new.items()} == {d: v[1] for d, v in brute_passages(list(old.items())).items()}
             assert now.filter(F.length("text") != F.col("n_chars")).count() == 0
         else:
             assert new.items() <= old.items()
