@@ -60,7 +60,8 @@ def profile(docs: DataFrame, keys: tuple[str, ...], k: int = 300, lo: int = 1, h
 
 def out_of_place(instances: DataFrame, classes: DataFrame, k: int = 300) -> DataFrame:
     """(doc_id, variety, distance) of instance profiles (doc_id, g, rank) to class profiles (variety, g, rank): rank differences, k for a missing n-gram."""
-    own = instances.groupBy("doc_id").agg(F.count("*").alias("n"))
+    own = instances.groupBy("doc_id").agg(F.count("*").alias("n")).crossJoin(F.broadcast(classes.select("variety").distinct()))  # a row for each class
     met = instances.select("doc_id", "g", F.col("rank").alias("r")).join(classes.select("variety", "g", "rank"), "g")
     sums = met.groupBy("doc_id", "variety").agg(F.sum(F.abs(F.col("r") - F.col("rank"))).alias("d"), F.count("*").alias("m"))
-    return sums.join(own, "doc_id").select("doc_id", "variety", (F.col("d") + (F.col("n") - F.col("m")) * k).cast("long").alias("distance"))
+    none = F.lit(0).cast("long")
+    return own.join(sums, ["doc_id", "variety"], "left").select("doc_id", "variety", (F.coalesce("d", none) + (F.col("n") - F.coalesce("m", none)) * k).cast("long").alias("distance"))

@@ -12,6 +12,11 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from subtoken.plans import scratch
+
+#: Vocabularies of up to so many n-grams are broadcast, some 20 MB.
+BROADCAST_GRAMS = 150_000
+
 
 def idf(grams: DataFrame, instances: DataFrame) -> DataFrame:
     """(g, idf): ln((1 + N) / (1 + df)) + 1. instances: all N of them, also those without n-grams."""
@@ -33,12 +38,13 @@ def counts(grams: DataFrame, keys: tuple[str, ...] = ("doc_id",)) -> DataFrame:
 def fit_nb(x: DataFrame, gold: DataFrame) -> tuple[DataFrame, DataFrame]:
     """(model, classes) of weighted n-grams (doc_id, g, x) and their instances' classes (doc_id, variety).
 
-    model: (variety, g, f), additive over training sets. classes: (variety, docs, mass).
+    model: (variety, g, f), additive over training sets. classes: (variety, docs, mass). Both are written to the scratch
+    folder, as every use of them reads them several times.
     """
-    model = x.join(gold, "doc_id").groupBy("variety", "g").agg(F.sum("x").alias("f"))
+    model = scratch.materialise(x.join(gold, "doc_id").groupBy("variety", "g").agg(F.sum("x").alias("f")), "model")
     mass = model.groupBy("variety").agg(F.sum("f").alias("mass"))
     docs = gold.groupBy("variety").agg(F.count("*").alias("docs"))
-    return model, docs.join(mass, "variety", "left").select("variety", "docs", F.coalesce("mass", F.lit(0.0)).alias("mass"))
+    return model, scratch.materialise(docs.join(mass, "variety", "left").select("variety", "docs", F.coalesce("mass", F.lit(0.0)).alias("mass")), "classes")
 
 
 def add_models(a: tuple[DataFrame, DataFrame], b: tuple[DataFrame, DataFrame]) -> tuple[DataFrame, DataFrame]:
@@ -49,11 +55,11 @@ def add_models(a: tuple[DataFrame, DataFrame], b: tuple[DataFrame, DataFrame]) -
 
 
 def nb_scores(model: DataFrame, classes: DataFrame, x: DataFrame, alpha: float, instances: DataFrame) -> DataFrame:
-    """(doc_id, variety, s) of every instance and class. Classes are few (one row each); they are the only table that is multiplied out."""
+    """(doc_id, variety, s) of every instance and class. Classes are few (one row each); they are the only table that is multiplied out. A vocabulary counted as small is broadcast."""
     vocabulary = model.groupBy("g").agg(F.collect_list(F.struct("variety", "f")).alias("in"))
     size = vocabulary.agg(F.count("*")).head()[0]
     total = classes.agg(F.sum("docs")).head()[0]
-    hit = x.join(vocabulary, "g")
+    hit = x.join(F.broadcast(vocabulary) if size <= BROADCAST_GRAMS else vocabulary, "g")
     kinds = [r.variety for r in classes.select("variety").orderBy("variety").collect()]  # one row per class
     gain = lambda v: F.aggregate(F.filter("in", lambda e: e["variety"] == v), F.lit(0.0), lambda a, e: a + F.log((e["f"] + alpha) / alpha))
     sums = hit.groupBy("doc_id").agg(F.sum("x").alias("X"), *[F.sum(F.col("x") * gain(v)).alias(f"s{i}") for i, v in enumerate(kinds)])

@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from subtoken.plans import methods, register, relational, workloads
+from subtoken.plans import comparisons, methods, register, relational, workloads
 from subtoken.streaming import queries as streams
 
-MODULES = (methods, workloads, relational, streams)
+MODULES = (methods, comparisons, workloads, relational, streams)
 QUERIES = register.QUERIES
 ORACLES = register.ORACLES

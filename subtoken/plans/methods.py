@@ -75,10 +75,11 @@ MORPH = (*BASE, lex_sql(), cand_sql(), kept_sql())
 MICRO = "CAST(floor({0} * 1000000.0 / {1} + 0.5) AS BIGINT)"
 
 
-def shares_sql(doc_types: str, keys: str = "doc_id") -> str:
-    """scores(keys, variety, hits, cands) and preds(keys, pred, top, ties) of doc_types(keys, tok, c)."""
+def shares_sql(doc_types: str, keys: str = "doc_id", docs: str | None = None) -> str:
+    """scores(keys, variety, hits, cands) and preds(keys, pred, top, ties) of doc_types(keys, tok, c); docs: all instances, also those without candidates."""
+    none = f"UNION ALL SELECT DISTINCT {keys}, 0 FROM ({docs}) WHERE ({keys}) NOT IN (SELECT ({keys}) FROM dt)" if docs else ""
     return f"""dt AS ({doc_types}),
-  total AS (SELECT {keys}, CAST(sum(c) AS BIGINT) AS cands FROM dt GROUP BY ALL),
+  total AS (SELECT {keys}, CAST(sum(c) AS BIGINT) AS cands FROM dt GROUP BY ALL {none}),
   vs AS (SELECT DISTINCT variety FROM lex),
   hit AS (SELECT {keys}, variety, CAST(sum(c) AS BIGINT) AS hits FROM dt JOIN known USING (tok) GROUP BY ALL),
   scores AS (SELECT {', '.join('total.' + k.strip() for k in keys.split(','))}, vs.variety, coalesce(hit.hits, 0) AS hits, cands FROM total CROSS JOIN vs LEFT JOIN hit ON hit.variety = vs.variety AND {' AND '.join(f'hit.{k.strip()} = total.{k.strip()}' for k in keys.split(','))}),
@@ -235,20 +236,22 @@ def coverage_spread(spark, sf):
 
 
 DOC_DEV = "SELECT doc_id, tok, count(*) AS c FROM tok WHERE split = 'dev' AND length(tok) >= 5 GROUP BY ALL"
+ALL_DEV = "SELECT doc_id FROM inst WHERE split = 'dev'"
+RATIO = f"CASE WHEN cands > 0 THEN {MICRO.format('hits', 'cands')} END"
 
 
-@query("known_share_scores", _with(*MORPH, seg_sql(DEV_TYPES), shares_sql(DOC_DEV), final=f"SELECT doc_id, variety, hits, cands, {MICRO.format('hits', 'cands')} AS ratio FROM scores"))
+@query("known_share_scores", _with(*MORPH, seg_sql(DEV_TYPES), shares_sql(DOC_DEV, docs=ALL_DEV), final=f"SELECT doc_id, variety, hits, cands, {RATIO} AS ratio FROM scores"))
 def known_share_scores(spark, sf):
     _, _, dev, _, _ = parts_of(spark, sf)
-    return morph.known_share(tx.candidates(dev), known_on_dev(spark, sf), V)
+    return morph.known_share(tx.candidates(dev), known_on_dev(spark, sf), V, docs=dev)
 
 
-@query("decide_strict", _with(*MORPH, seg_sql(DEV_TYPES), shares_sql(DOC_DEV), final="SELECT doc_id, pred, top, ties FROM preds"))
+@query("decide_strict", _with(*MORPH, seg_sql(DEV_TYPES), shares_sql(DOC_DEV, docs=ALL_DEV), final="SELECT doc_id, pred, top, ties FROM preds"))
 def decide_strict(spark, sf):
     return morph.decide_strict(known_share_scores(spark, sf))
 
 
-@query("morph_standardised", _with(*MORPH, seg_sql(DEV_TYPES), shares_sql(DOC_DEV), f"r AS (SELECT doc_id, variety, {MICRO.format('hits', 'cands')} AS ratio FROM scores)", "m AS (SELECT variety, avg(ratio) AS a, stddev_pop(ratio) AS s FROM r GROUP BY ALL)", final="SELECT doc_id, variety, CAST(round(CASE WHEN s > 0 THEN (ratio - a) / s ELSE 0 END * 1000) AS BIGINT) AS z_milli FROM r JOIN m USING (variety)"))
+@query("morph_standardised", _with(*MORPH, seg_sql(DEV_TYPES), shares_sql(DOC_DEV, docs=ALL_DEV), f"r AS (SELECT doc_id, variety, {RATIO} AS ratio FROM scores)", "m AS (SELECT variety, avg(ratio) AS a, stddev_pop(ratio) AS s FROM r GROUP BY ALL)", final="SELECT doc_id, variety, CAST(round(CASE WHEN s > 0 THEN (ratio - a) / s ELSE 0 END * 1000) AS BIGINT) AS z_milli FROM r JOIN m USING (variety)"))
 def morph_standardised(spark, sf):
     return morph.standardise(known_share_scores(spark, sf)).select("doc_id", "variety", F.round(F.col("z") * 1000).cast("long").alias("z_milli"))
 
@@ -397,6 +400,8 @@ def _summary(name: str, kind: str, train: str = "split = 'train'") -> None:
 
 _summary("ablation_dev_without", "char4")
 _summary("ablation_dev_with", "char4", "split <> 'test'")
+_summary("ablation_subword_without", "subword")
+_summary("ablation_subword_with", "subword", "split <> 'test'")
 
 
 @query("confusion", _with(*nb_sql(GRAMS["char4"][0], "count", 1.0), final="SELECT gold, " + ", ".join(f"count(*) FILTER (WHERE pred = '{v}') AS as_{v}" for v in V) + ", count(*) FILTER (WHERE pred IS NULL) AS undecided FROM nb GROUP BY gold"))
@@ -404,6 +409,11 @@ def confusion(spark, sf):
     return measures.confusion(nb_preds(spark, sf, "char4"), V)
 
 
+@query("confusion_subword", _with(*nb_sql(GRAMS["subword"][0], "tfidf", 0.005), final="SELECT gold, " + ", ".join(f"count(*) FILTER (WHERE pred = '{v}') AS as_{v}" for v in V) + ", count(*) FILTER (WHERE pred IS NULL) AS undecided FROM nb GROUP BY gold"))
+def confusion_subword(spark, sf):
+    return measures.confusion(nb_preds(spark, sf, "subword"), V)
+
+
 @query("metrics_classes", _with(*nb_sql(GRAMS["word"][0], "count", 1.0), "e AS (SELECT gold AS label, 1 AS g, 0 AS p, 0 AS k FROM nb UNION ALL SELECT pred, 0, 1, CASE WHEN pred = gold THEN 1 ELSE 0 END FROM nb)", "m AS (SELECT label, CAST(sum(k) AS BIGINT) AS tp, CAST(sum(p) AS BIGINT) AS predicted, CAST(sum(g) AS BIGINT) AS support FROM e WHERE label IS NOT NULL GROUP BY ALL)",
        final=f"SELECT label, tp, predicted, support, coalesce({MICRO.format('tp', 'nullif(predicted, 0)')}, 0) AS \"precision\", coalesce({MICRO.format('tp', 'nullif(support, 0)')}, 0) AS recall, coalesce({MICRO.format('2 * tp', 'nullif(predicted + support, 0)')}, 0) AS f1 FROM m"))
 def metrics_classes(spark, sf):
@@ -479,13 +489,16 @@ def transition_prob(spark, sf):
     return background.transition_prob(morph.build_lexicon(t.instances(spark, sf).filter("split = 'train'")))
 
 
-@query("segment_by_letter_variety")
+@query("segment_by_letter_variety", _with(*BASE, lex_sql(), EDGES, "sv AS (SELECT variety, prefix, count(*) AS letters FROM edges GROUP BY ALL)", f"cuts AS (SELECT tok, unnest(range(1, length(tok))) AS cut FROM ({DEV_TYPES}))", "hit AS (SELECT tok, variety, CAST(cut AS INTEGER) AS cut, letters FROM cuts JOIN sv ON prefix = left(tok, cut))",
+       "near AS (SELECT *, coalesce(lag(letters) OVER w, 0) AS a, coalesce(lead(letters) OVER w, 0) AS b FROM hit WINDOW w AS (PARTITION BY tok, variety ORDER BY cut))", final="SELECT tok, variety, cut FROM near WHERE letters > a AND letters > b AND letters > 1"))
 def segment_by_letter_variety(spark, sf):
     _, _, dev, lexicon, _ = parts_of(spark, sf)
     return background.segment_by_variety(tx.candidates(dev).select("tok").distinct(), background.successor_variety(lexicon))
 
 
-@query("transition_affixes")
+@query("transition_affixes", _with(*BASE, lex_sql(), EDGES, f"tp AS (SELECT variety, prefix, next_char, {MICRO.format('n', 'sum(n) OVER (PARTITION BY variety, prefix)')} AS p FROM edges)", "cuts AS (SELECT variety, left(word, length(word) - k) AS stem, right(word, k) AS affix FROM lex, range(1, 3) r(k) WHERE length(word) > 5 AND length(word) - k >= 5)",
+       "j AS (SELECT c.variety, affix, (w.word IS NOT NULL AND i.p >= 900000 AND o.p < 1000000) AS good FROM cuts c LEFT JOIN lex w ON w.variety = c.variety AND w.word = stem JOIN tp i ON i.variety = c.variety AND i.prefix = left(stem, length(stem) - 1) AND i.next_char = right(stem, 1) JOIN tp o ON o.variety = c.variety AND o.prefix = stem AND o.next_char = left(affix, 1))",
+       final="SELECT variety, affix, count(*) FILTER (WHERE good) AS reward, count(*) FILTER (WHERE NOT good) AS penalty, 19 * count(*) FILTER (WHERE good) - count(*) FILTER (WHERE NOT good) AS score FROM j GROUP BY ALL"))
 def transition_affixes(spark, sf):
     return background.transition_affixes(morph.build_lexicon(t.instances(spark, sf).filter("split = 'train'")))
 
@@ -498,7 +511,8 @@ def rank_profile(spark, sf):
     return background.profile(t.instances(spark, sf).filter("split = 'train'"), ("variety",)).select("variety", "g", "n", F.col("rank").cast("long").alias("rank"))
 
 
-@query("rank_profile_pred")
+@query("rank_profile_pred", _with(*BASE, PADDED, "cp AS (SELECT variety, g, row_number() OVER (PARTITION BY variety ORDER BY count(*) DESC, g) AS rank FROM pg WHERE split = 'train' GROUP BY variety, g QUALIFY rank <= 300)", "dp AS (SELECT doc_id, g, row_number() OVER (PARTITION BY doc_id ORDER BY count(*) DESC, g) AS rank FROM pg WHERE split = 'test' GROUP BY doc_id, g QUALIFY rank <= 300)",
+       "ds AS (SELECT doc_id, v.variety, CAST(sum(CASE WHEN cp.g IS NULL THEN 300 ELSE abs(dp.rank - cp.rank) END) AS BIGINT) AS distance FROM dp CROSS JOIN (SELECT DISTINCT variety FROM cp) v LEFT JOIN cp ON cp.variety = v.variety AND cp.g = dp.g GROUP BY ALL)", final="SELECT doc_id, pred, distance FROM (SELECT doc_id, variety AS pred, distance, row_number() OVER (PARTITION BY doc_id ORDER BY distance, variety) AS k FROM ds) WHERE k = 1"))
 def rank_profile_pred(spark, sf):
     inst = t.instances(spark, sf)
     distance = background.out_of_place(background.profile(inst.filter("split = 'test'"), ("doc_id",)), background.profile(inst.filter("split = 'train'"), ("variety",)))

@@ -30,10 +30,13 @@ def ship(spark: SparkSession) -> None:
 
 
 def folder(spark: SparkSession) -> str:
-    """A folder of this application below spark.checkpoint.dir, or a local one where that is unset (tests)."""
+    """A folder of this application below spark.checkpoint.dir, or a local one where that is unset and all executors share this machine."""
     app = spark.sparkContext.applicationId
     if app not in _scratch:
-        base = spark.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.mkdtemp()
+        base = spark.conf.get("spark.checkpoint.dir", None)
+        if not base and not spark.sparkContext.master.startswith("local["):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+        base = base or "file://" + tempfile.mkdtemp()
         _scratch[app] = f"{base.rstrip('/')}/subtoken-{app}"
     return _scratch[app]
 
@@ -46,3 +49,9 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     path = fresh(df.sparkSession, name)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def clean(spark: SparkSession) -> None:
+    """Deletes what this application has left in the scratch folder; frames that read it can't be used afterwards."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(folder(spark))
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)

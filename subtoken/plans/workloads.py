@@ -136,7 +136,7 @@ def relevance(spark, sf):
 
 
 @query("cv_accuracy")
-def cv_accuracy(spark, sf, folds: int = 3):
+def cv_accuracy(spark, sf, folds: int = 10):
     """Cross-validated accuracy of the forest on dev, by hash folds, beside its accuracy on test."""
     dev, test, columns = _dev_test(spark, sf)
     fold = F.pmod(F.xxhash64("doc_id"), F.lit(folds))
@@ -156,6 +156,24 @@ def components(spark, sf):
     return measures.accuracy(best, "feature")
 
 
+@query("leave_one_out")
+def leave_one_out(spark, sf):
+    """The forest on all features, and without each score family, on test."""
+    dev, test, columns = _dev_test(spark, sf)
+    out = None
+    for f in ["", *FEATURES]:
+        own = [c for c in columns if not f or not c.startswith(f"{f}_")]
+        one = measures.accuracy(stack.run_forest(dev, test, own)).withColumn("without", F.lit(f or "none"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("confusion_composite")
+def confusion_composite(spark, sf):
+    """Who is taken for whom by run 3."""
+    return measures.confusion(boosting_run3(spark, sf), V)
+
+
 @query("web_augmentation")
 def web_augmentation(spark, sf):
     """Accuracy on test of the count model of documents, and of documents with stripped pages."""
@@ -176,7 +194,7 @@ def web_augmentation(spark, sf):
 @query("tune_grid")
 def tune_grid(spark, sf):
     inst = t.instances(spark, sf)
-    grid = [{}, {"min_len": 4}, {"min_len": 6}, {"max_affix": 1}, {"max_affix": 3}, {"max_affix": 4}, {"min_count": 2}, {"low": 0.1, "high": 0.999}]
+    grid = [{}, {"min_len": 3}, {"min_len": 4}, {"min_len": 6}, {"max_affix": 1}, {"max_affix": 3}, {"max_affix": 4}, {"min_count": 2}, {"low": 0.1, "high": 0.999}]
     return morph.tune(inst.filter("split = 'train'"), inst.filter("split = 'dev'"), grid, V, t.FAMILIES)
 
 
@@ -189,7 +207,17 @@ def direction_ablation(spark, sf):
     return out
 
 
-@query("learning_curve")
+def _curve_sql() -> str:
+    parts = []
+    for name, digits in (("1/16", "0"), ("1/4", "0123"), ("1", "0123456789")):
+        rule = f"split = 'train' AND doc_id IN (SELECT doc_id FROM inst WHERE substr(md5(text), 1, 1) IN ({', '.join(repr(d) for d in digits)}))"
+        each = m._with(m.lex_sql(where=rule), m.cand_sql(), m.kept_sql(), m.seg_sql(m.DEV_TYPES), m.shares_sql("SELECT doc_id, pos // 3 AS part, tok, count(*) AS c FROM tok WHERE split = 'dev' AND length(tok) >= 5 GROUP BY ALL", "doc_id, part"),
+                       "gold AS (SELECT DISTINCT doc_id, pos // 3 AS part, variety AS gold FROM tok WHERE split = 'dev')", final=f"SELECT '{name}' AS train, count(*) AS instances, count(*) FILTER (WHERE pred = gold) AS \"right\", {m.MICRO.format('count(*) FILTER (WHERE pred = gold)', 'count(*)')} AS accuracy FROM gold LEFT JOIN preds USING (doc_id, part)")
+        parts.append(f"SELECT * FROM ({each})")
+    return m._with(*m.BASE, final=" UNION ALL ".join(parts))
+
+
+@query("learning_curve", _curve_sql())
 def learning_curve(spark, sf):
     """Decision rate and accuracy on excerpts of three tokens, by the share of the training split (sixteenths of its digests)."""
     out = None
@@ -218,19 +246,49 @@ def _two_way(spark, sf, docs: DataFrame) -> DataFrame:
     return out.unionByName(nb.groupBy("gold").agg(F.count("*").alias("instances"), F.count("pred").alias("decided"), F.count_if(F.col("pred") == F.col("gold")).alias("right")).withColumn("method", F.lit("char4 NB")))
 
 
-@query("near_varieties")
+def _two_way_sql(docs: str) -> str:
+    """docs: ins2(doc_id, text, variety, split), two varieties."""
+    lists = r"lists AS (SELECT doc_id, variety, split, regexp_extract_all(lower(text), '\p{L}+') AS l FROM ins2)"
+    types = "SELECT DISTINCT tok FROM tok WHERE split <> 'train' AND length(tok) >= 5"
+    rest = "SELECT doc_id FROM ins2 WHERE split <> 'train'"
+    each = "SELECT doc_id, tok, count(*) AS c FROM tok WHERE split <> 'train' AND length(tok) >= 5 GROUP BY ALL"
+    final = "count(*) AS instances, count(pred) AS decided, count(*) FILTER (WHERE pred = gold) AS \"right\""
+    parts = []
+    for name, repeats in (("unigram", None), ("morph", 2)):
+        parts.append(f"SELECT * FROM (WITH {m.seg_sql(types, repeats)}, {m.shares_sql(each, docs=rest)} SELECT i.variety AS gold, '{name}' AS method, {final.replace('pred = gold', 'pred = i.variety')} FROM ins2 i JOIN preds USING (doc_id) GROUP BY i.variety)")
+    grams = m.cgram_sql(4, 4).replace("FROM inst)", "FROM ins2)")
+    nb = [x.replace("FROM inst ", "FROM ins2 ") for x in m.nb_sql((), "count", 1.0, on="split <> 'train'")]
+    parts.append(f"SELECT * FROM (WITH {grams}, {', '.join(nb)} SELECT gold, 'char4 NB' AS method, {final} FROM nb GROUP BY gold)")
+    return m._with(m.INST, docs, lists, m.TOK, m.lex_sql(), m.cand_sql(), m.kept_sql(), final=" UNION ALL ".join(parts))
+
+
+NEAR = r"ins2 AS (SELECT doc_id, CASE WHEN doc_id % 2 = 0 THEN 'x' ELSE 'y' END AS variety, split, array_to_string(list_transform(regexp_extract_all(lower(text), '\p{L}+'), lambda w: CASE WHEN doc_id % 2 = 1 AND w LIKE '%tion' AND substr(md5(w), 1, 1) <= '7' THEN regexp_replace(w, 'tion$', 'cion') ELSE w END), ' ') AS text FROM inst WHERE variety = 'en')"
+PARITY = r"ins2 AS (SELECT i.doc_id, i.text, 's' || CAST(CAST(regexp_extract(source, '(\d+)', 1) AS INTEGER) % 2 AS VARCHAR) AS variety, split FROM inst i JOIN documents d USING (doc_id) WHERE variety = 'en')"
+
+
+@query("near_varieties", _two_way_sql(NEAR))
 def near_varieties(spark, sf):
     """Two artificial varieties that differ in one ending: who tells them apart."""
     return _two_way(spark, sf, t.near_varieties(t.instances(spark, sf)))
 
 
-@query("null_control")
+@query("null_control", _two_way_sql(PARITY))
 def null_control(spark, sf):
     """Labels without relation to the text: nobody should win."""
     return _two_way(spark, sf, t.null_labels(t.instances(spark, sf), t.table(spark, sf, "documents")))
 
 
-@query("labels_transfer")
+def _labels_sql() -> str:
+    parts = []
+    for name in ("quality", "toxic"):
+        of = f"insl AS (SELECT i.doc_id, CAST(CAST({name} AS BIGINT) AS VARCHAR) AS variety, i.split FROM inst i JOIN labels USING (doc_id) WHERE {name} IS NOT NULL)"
+        grams = "grams AS (SELECT l.doc_id, l.variety, l.split, tok AS g, count(*) AS c FROM tok JOIN insl l USING (doc_id) GROUP BY ALL)"
+        nb = [x.replace("FROM inst ", "FROM insl ") for x in m.nb_sql((), "count", 1.0, on="split <> 'train'")]
+        parts.append("SELECT * FROM (" + m._with(of, grams, *nb, final=f"SELECT '{name}' AS label, count(*) AS instances, count(*) FILTER (WHERE pred = gold) AS \"right\", {m.MICRO.format('count(*) FILTER (WHERE pred = gold)', 'count(*)')} AS accuracy FROM nb") + ")")
+    return m._with(*m.BASE, final=" UNION ALL ".join(parts))
+
+
+@query("labels_transfer", _labels_sql())
 def labels_transfer(spark, sf):
     """The count model on other labels of the documents: quality and toxicity."""
     inst = t.instances(spark, sf)
@@ -246,11 +304,12 @@ def labels_transfer(spark, sf):
     return out
 
 
-@query("turns")
+@query("turns", m._with(*m.BASE, m.lex_sql(), "tt AS (SELECT conv_id, turn, tok, count(*) AS c FROM (SELECT conv_id, turn, unnest(regexp_extract_all(lower(text), '\\p{L}+')) AS tok FROM conversations) WHERE length(tok) >= 5 GROUP BY ALL)", m.seg_sql("SELECT DISTINCT tok FROM tt", None), m.shares_sql("SELECT * FROM tt", "conv_id, turn", "SELECT conv_id, turn FROM conversations"),
+       "votes AS (SELECT conv_id, pred, count(*) AS n FROM preds WHERE pred IS NOT NULL GROUP BY ALL)", "top AS (SELECT conv_id, arg_max(pred, (n, pred)) AS conversation FROM votes GROUP BY conv_id)", final="SELECT conv_id, turn, pred, conversation FROM preds LEFT JOIN top USING (conv_id)"))
 def turns(spark, sf):
     """The language of each turn of a conversation by dictionary, and the majority over the turns that are decided."""
     lexicon = m.parts_of(spark, sf)[3]
-    talk = t.table(spark, sf, "conversations").filter("text is not null").select(F.col("conv_id").alias("doc_id"), "turn", "text")
+    talk = t.table(spark, sf, "conversations").select(F.col("conv_id").alias("doc_id"), "turn", "text")
     types = tx.candidates(talk, keys=("doc_id", "turn"))
     known = morph.segment(types.select("tok").distinct(), lexicon, None, V, repeats=None)
     p = morph.decide_strict(morph.known_share(types, known, V, ("doc_id", "turn"), talk), ("doc_id", "turn"))

@@ -8,6 +8,7 @@ from pyspark.sql import types as T
 
 from subtoken.functions import text as tx
 from subtoken.operators import morph
+from subtoken.plans import methods as m
 from subtoken.plans import scratch
 from subtoken.plans.register import query
 from subtoken.sources import tables as t
@@ -26,7 +27,7 @@ def events(spark, sf) -> DataFrame:
 
 
 def finish(df: DataFrame, mode: str) -> DataFrame:
-    """Runs a stream over what is there and returns its sink: parquet in append mode; in update and complete mode the last state of each key, by foreachBatch."""
+    """Runs a stream over what is there and returns its sink: parquet in append mode; in complete mode the last whole result, by foreachBatch."""
     spark = df.sparkSession
     out, at = scratch.fresh(spark, "sink"), scratch.fresh(spark, "progress")
     if mode == "append":
@@ -61,15 +62,34 @@ def stream_dedup(spark, sf):
     return finish(events(spark, sf).withWatermark("ts", "1 hour").dropDuplicatesWithinWatermark(["event_id"]).select("event_id", "event_type"), "append")
 
 
-@query("stream_watermark_late")
+#: Hours of event time in a file of the late stream, and by how many every fiftieth event is late.
+HOURS, DELAY = 120, 72
+LATE_SQL = f"""
+    WITH e AS (SELECT CASE WHEN event_id % 50 = 0 THEN epoch(ts) - {DELAY * 3600} ELSE epoch(ts) END AS sec, event_type, CAST(floor(epoch(ts) / {HOURS * 3600}) AS BIGINT) AS batch FROM events),
+    b AS (SELECT batch, max(sec) AS top FROM e GROUP BY batch),
+    w AS (SELECT batch, max(top) OVER (ORDER BY batch ROWS BETWEEN UNBOUNDED PRECEDING AND 2 PRECEDING) - 3600 AS mark FROM b),
+    x AS (SELECT CAST(floor(sec / 3600) AS BIGINT) * 3600 AS start, event_type, coalesce(CAST(floor(sec / 3600) AS BIGINT) * 3600 + 3600 <= mark, false) AS late FROM e JOIN w USING (batch))
+    SELECT start, start + 3600 AS "end", event_type, count(*) FILTER (WHERE NOT late) AS n FROM x GROUP BY ALL
+    HAVING count(*) FILTER (WHERE NOT late) > 0 AND start + 3600 <= (SELECT max(top) - 3600 FROM b)"""
+
+
+@query("stream_watermark_late", LATE_SQL)
 def stream_watermark_late(spark, sf):
-    """Hourly counts in append mode, where every fiftieth event comes three hours late; only windows that the watermark has closed are there."""
-    e = events(spark, sf)
-    late = e.withColumn("ts", F.when(F.pmod("event_id", F.lit(50)) == 0, F.col("ts") - F.expr("INTERVAL 3 HOURS")).otherwise(F.col("ts")))
-    return _flat(finish(late.withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 hour"), "event_type").agg(F.count("*").alias("n")), "append"))
+    """Hourly counts in append mode, where every fiftieth event comes three days late.
+
+    Events arrive in files of five days, a file a batch. A row is dropped if its window had closed by the watermark that
+    the batch before it began with; only windows that the last watermark has closed are there.
+    """
+    source = scratch.fresh(spark, "arrivals")
+    e = t.table(spark, sf, "events").withColumn("ts", F.col("ts").cast("timestamp")).withColumn("batch", F.floor(F.unix_timestamp("ts") / (HOURS * 3600)))
+    late = e.withColumn("ts", F.when(F.pmod("event_id", F.lit(50)) == 0, F.col("ts") - F.expr(f"INTERVAL {DELAY} HOURS")).otherwise(F.col("ts"))).select("batch", "event_id", "ts", "event_type")
+    for r in late.select("batch").distinct().orderBy("batch").collect():  # a file for each five days, in their order of arrival
+        late.filter(F.col("batch") == r.batch).drop("batch").coalesce(1).write.mode("append").parquet(source)
+    arriving = spark.readStream.schema("event_id long, ts timestamp, event_type string").option("maxFilesPerTrigger", 1).parquet(source)
+    return _flat(finish(arriving.withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 hour"), "event_type").agg(F.count("*").alias("n")), "append"))
 
 
-@query("stream_join")
+@query("stream_join", "SELECT p.event_id AS purchase, c.event_id AS click FROM events p JOIN events c ON c.user_id = p.user_id AND c.ts <= p.ts AND c.ts >= p.ts - INTERVAL 1 HOUR WHERE p.event_type = 'purchase' AND c.event_type = 'click'")
 def stream_join(spark, sf):
     """Clicks of a user within an hour before a purchase, joined while both arrive."""
     e = events(spark, sf)
@@ -88,7 +108,7 @@ def stream_lexicon(spark, sf):
     return finish(morph.build_lexicon(docs), "complete")
 
 
-@query("stream_static")
+@query("stream_static", m._with(*m.BASE, m.lex_sql(), m.seg_sql("SELECT DISTINCT tok FROM tok WHERE length(tok) >= 5", None), m.shares_sql("SELECT doc_id, tok, count(*) AS c FROM tok WHERE length(tok) >= 5 GROUP BY ALL", docs="SELECT doc_id FROM documents"), final="SELECT doc_id, pred FROM preds"))
 def stream_static(spark, sf):
     """Arriving documents labelled against a static dictionary, batch by batch."""
     lexicon = morph.build_lexicon(t.instances(spark, sf).filter("split = 'train'"))
