@@ -46,7 +46,7 @@ _REVENUE = "o_orderpriority, count(*) AS n, CAST(floor(sum(l_quantity) + 0.5) AS
 sql("rel_join_merge", f"SELECT {_REVENUE}", f"SELECT /*+ MERGE(orders) */ {_REVENUE}")
 sql("rel_join_shuffle_hash", f"SELECT {_REVENUE}", f"SELECT /*+ SHUFFLE_HASH(orders) */ {_REVENUE}")
 sql("rel_join_semi", "SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)")
-sql("rel_join_anti", "SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)")
+sql("rel_join_anti", "SELECT doc_id, source FROM documents WHERE NOT EXISTS (SELECT 1 FROM labels WHERE labels.doc_id = documents.doc_id)")
 sql("rel_join_left", "SELECT documents.doc_id, quality, toxic FROM documents LEFT JOIN labels ON documents.doc_id = labels.doc_id")
 sql("rel_join_full", "SELECT coalesce(a.source, b.source) AS source, a.n AS en, b.n AS fr FROM (SELECT source, count(*) AS n FROM documents WHERE lang = 'en' GROUP BY source) a FULL OUTER JOIN (SELECT source, count(*) AS n FROM documents WHERE lang = 'fr' GROUP BY source) b ON a.source = b.source")
 sql("rel_join_cross", "SELECT n_name, r_name FROM nation CROSS JOIN region")
@@ -70,7 +70,7 @@ sql("rel_topk_group", "SELECT lang, doc_id, k FROM (SELECT lang, doc_id, CAST(ro
 sql("rel_sort_nulls", "SELECT doc_id, toxic FROM (SELECT documents.doc_id, toxic FROM documents LEFT JOIN labels ON documents.doc_id = labels.doc_id) x ORDER BY toxic DESC NULLS LAST, doc_id LIMIT 500")
 sql("rel_limit_offset", "SELECT doc_id FROM documents ORDER BY doc_id LIMIT 50 OFFSET 50")
 for _name, _op in (("rel_union", "UNION"), ("rel_union_all", "UNION ALL"), ("rel_intersect", "INTERSECT"), ("rel_intersect_all", "INTERSECT ALL"), ("rel_except", "EXCEPT"), ("rel_except_all", "EXCEPT ALL")):
-    sql(_name, f"SELECT source FROM documents WHERE lang = 'en' {_op} SELECT source FROM documents WHERE lang = 'fr'")
+    sql(_name, f"SELECT source FROM documents WHERE lang = 'en' {_op} SELECT source FROM documents WHERE lang = 'fr' AND n_chars > 4000")
 sql("rel_dedup", "SELECT min(doc_id) AS doc_id, count(*) AS n FROM documents GROUP BY md5(text)")
 sql("rel_sample_hash", "SELECT doc_id FROM documents WHERE substr(md5(text), 1, 1) = '0'")
 sql("rel_lateral", r"SELECT doc_id, tok FROM (SELECT doc_id, tok, row_number() OVER (PARTITION BY doc_id ORDER BY length(tok) DESC, tok) AS k FROM (SELECT DISTINCT doc_id, unnest(regexp_extract_all(lower(text), '\p{L}+')) AS tok FROM documents)) WHERE k <= 3", r"SELECT doc_id, tok FROM (SELECT doc_id, tok, row_number() OVER (PARTITION BY doc_id ORDER BY length(tok) DESC, tok) AS k FROM (SELECT DISTINCT doc_id, x.tok FROM documents, LATERAL explode(regexp_extract_all(lower(text), '\\p{L}+', 0)) AS x(tok))) WHERE k <= 3")

@@ -123,6 +123,35 @@ def stream_static(spark, sf):
     return spark.read.parquet(out)
 
 
+LINES_SQL = "SELECT lang AS variety, count(*) AS n, CAST(sum(length(text)) AS BIGINT) AS chars FROM documents WHERE text IS NOT NULL GROUP BY lang"
+
+
+def _line_corpus(spark, sf) -> str:
+    """The documents as a folder of lines, for the data source to read."""
+    from subtoken.sources.line_corpus import LineCorpus
+
+    scratch.ship(spark)
+    spark.dataSource.register(LineCorpus)
+    out = scratch.fresh(spark, "lines")
+    docs = t.table(spark, sf, "documents").filter("text is not null")
+    docs.select(F.concat_ws("\t", "lang", F.regexp_replace("text", r"[\t\r\n]", " ")).alias("value")).repartition(4).write.text(out)
+    return out
+
+
+@query("source_lines", LINES_SQL)
+def source_lines(spark, sf):
+    """A line corpus read by the Python data source."""
+    read = spark.read.format("line_corpus").load(_line_corpus(spark, sf))
+    return read.groupBy("variety").agg(F.count("*").alias("n"), F.sum(F.length("text")).alias("chars"))
+
+
+@query("stream_lines", LINES_SQL)
+def stream_lines(spark, sf):
+    """The same as a stream of arriving files."""
+    read = spark.readStream.format("line_corpus").load(_line_corpus(spark, sf))
+    return finish(read.groupBy("variety").agg(F.count("*").alias("n"), F.sum(F.length("text")).alias("chars")), "complete")
+
+
 @query("stream_stateful", "SELECT user_id, count(*) AS n FROM events GROUP BY user_id")
 def stream_stateful(spark, sf):
     """A running count for each user, kept by a custom state; the last row of each user is its total."""
