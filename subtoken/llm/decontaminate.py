@@ -7,9 +7,10 @@ rarest over all segments is taken first; the lists of its other terms, from rare
 term's place in the phrase, are intersected with it until nothing or the whole phrase is left. `near` finds terms
 within a distance instead.
 
-Only terms of the benchmark are indexed for it. The benchmark is a query set: it goes to the workers in blocks of
-items of at most `block_words` words, so what is broadcast is bounded whatever its size; hits of several blocks are
-united by document.
+Only terms of the benchmark are indexed for it, once for all of it (all terms, if the benchmark has more than
+`MOST_TERMS`). The benchmark is a query set: it goes to the workers in blocks of items of at most `block_words` words, as
+packed arrays, so what is broadcast is bounded whatever its size; hits of several blocks are united by document. Words
+are told apart by 64-bit hashes, phrases so by 13 of them.
 
 Null and empty texts have no words, no hits and aren't contaminated. Items without words match nothing; items that
 share an id count as one. Rows of one key are separate rows; extra columns are ignored.
@@ -28,6 +29,8 @@ from subtoken.llm import common
 from subtoken.llm.words import NOT_ALNUM, U64, WordHasher, chunks, splits, text_buffers
 
 SEGMENT_BYTES = 1 << 22
+#: Terms of a benchmark that are collected (8 bytes each), so that only they are indexed.
+MOST_TERMS = 2_000_000
 
 
 def _index(terms: np.ndarray | None):
@@ -140,23 +143,51 @@ def words_of(texts: list[str | None], hasher: WordHasher) -> list[np.ndarray]:
     return [words[a:b] for a, b in zip(first[:-1], first[1:], strict=True)]
 
 
-def _match(phrases: list, with_hits: bool):
-    """phrases: (terms, order, items' ids). A row per document: what of it is hit."""
+class Phrases:
+    """A block's phrases, as places in its words, grouped by their rarest term. Phrases with a term that no document has are left out."""
+
+    def __init__(self, block: list[tuple[str, np.ndarray]], window: int, terms: np.ndarray, counts: np.ndarray) -> None:
+        self.words = np.concatenate([np.zeros(0, U64), *(w for _, w in block)])
+        self.names = [name for name, _ in block]
+        sizes = np.array([len(w) for _, w in block], np.int64)
+        each = np.maximum(1, sizes - window + 1)
+        self.item = np.repeat(np.arange(len(block)), each)
+        within = np.arange(int(each.sum())) - np.repeat(np.cumsum(each) - each, each)
+        self.start, self.size = np.repeat(np.cumsum(sizes) - sizes, each) + within, np.minimum(sizes, window)[self.item]
+        place = np.minimum(np.searchsorted(terms, self.words), max(0, len(terms) - 1))
+        self.often = np.where(terms[place] == self.words, counts[place], 0) if len(terms) else np.zeros(len(self.words), np.int64)
+        reach = self.start[:, None] + np.minimum(np.arange(window), self.size[:, None] - 1)
+        self.rare = self.start + (np.argmin(self.often[reach], axis=1) if len(reach) else 0)
+        keep = np.flatnonzero(self.often[self.rare] > 0)
+        keep = keep[np.argsort(self.words[self.rare[keep]], kind="stable")]
+        self.item, self.start, self.size = self.item[keep], self.start[keep], self.size[keep]
+        self.terms, self.first = np.unique(self.words[self.rare[keep]], return_index=True)
+        self.first = np.append(self.first, len(keep))
+
+    def of(self, terms: np.ndarray):
+        """(item, words, places of the words from rare to common) of the phrases whose rarest term is among these."""
+        for t in np.flatnonzero(np.isin(self.terms, terms)).tolist():
+            for k in range(self.first[t], self.first[t + 1]):
+                lo, hi = self.start[k], self.start[k] + self.size[k]
+                yield self.names[self.item[k]], self.words[lo:hi].tolist(), np.argsort(self.often[lo:hi], kind="stable").tolist()
+
+
+def _match(shared, with_hits: bool):
+    """A row per document: what of it the phrases of a block hit."""
 
     def work(batches):
+        phrases: Phrases = shared.value
         for b in batches:
             for row in range(b.num_rows):
                 lists = Lists(*(b.column(x)[row].as_py() for x in ("first", "terms", "counts", "positions")))
                 words = np.diff(lists.first)
                 items: list[set] = [set() for _ in words]
                 step = np.zeros(int(lists.first[-1]) + 1, np.int32)
-                for terms, order, ids in phrases:
-                    if terms[order[0]] not in lists.of:
-                        continue
+                for item, terms, order in phrases.of(np.frombuffer(b.column("terms")[row].as_py(), U64)):
                     for s in lists.phrase(terms, order).tolist():
                         step[s] += 1
                         step[s + len(terms)] -= 1
-                        items[int(np.searchsorted(lists.first, s, "right")) - 1].update(ids)
+                        items[int(np.searchsorted(lists.first, s, "right")) - 1].add(item)
                 hit = np.cumsum(step[:-1]) > 0
                 total = np.concatenate([[0], np.cumsum(hit)])
                 n_hit = np.diff(total[lists.first])
@@ -171,6 +202,14 @@ def _match(phrases: list, with_hits: bool):
     return work
 
 
+def _terms(batches):
+    """Each task's distinct terms of the benchmark."""
+    hasher = WordHasher(NOT_ALNUM)
+    for b in batches:
+        for _, _, data, bounds in chunks(b.column(0), SEGMENT_BYTES):
+            yield pa.RecordBatch.from_arrays([pa.array(common.long_bits(np.unique(hasher(data, bounds)[0])))], ["term"])
+
+
 def _blocks(benchmark: DataFrame, item: str, text: str, block_words: int):
     """The benchmark's items, in blocks; one block is in memory at a time."""
     hasher = WordHasher(NOT_ALNUM)
@@ -187,29 +226,31 @@ def _blocks(benchmark: DataFrame, item: str, text: str, block_words: int):
     yield block
 
 
-def _phrases(block: list, window: int, often: dict[int, int]) -> list:
-    found: dict[tuple, set] = {}
-    for item, words in block:
-        w = words.tolist()
-        for k in range(max(1, len(w) - window + 1)):
-            found.setdefault(tuple(w[k : k + window]), set()).add(item)
-    return [(list(p), sorted(range(len(p)), key=lambda k: often.get(p[k], 0)), sorted(ids)) for p, ids in found.items() if all(t in often for t in p)]
-
-
-def contamination(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", text: str = "text", item: str = "item_id", item_text: str = "text", window: int = 13, block_words: int = 1_000_000) -> DataFrame:
+def contamination(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", text: str = "text", item: str = "item_id", item_text: str = "text", window: int = 13, block_words: int = 500_000) -> DataFrame:
     """A row per document row: key, n_words, n_hit, n_items, items (ids, sorted), items_sha256, contaminated (at least a twentieth of its words is hit)."""
     spark: SparkSession = docs.sparkSession
+    common.ship(spark)
     kind = docs.select(F.col(f"`{key}`")).schema[0].dataType.simpleString()
+    asked = common.materialise(benchmark.select(F.col(f"`{item_text}`").cast("string").alias("text")).mapInArrow(_terms, "term long").distinct(), "terms")
+    few = asked.limit(MOST_TERMS + 1).count() <= MOST_TERMS
+    terms = np.sort(np.array([r.term for r in asked.toLocalIterator()], np.int64).view(U64)) if few else None
+    index = build_index(docs, key, text, terms)
+    counted = common.materialise(term_counts(index), "frequencies")
+
+    def often(block: list) -> tuple[np.ndarray, np.ndarray]:
+        own = np.unique(np.concatenate([np.zeros(0, U64), *(w for _, w in block)]))
+        asked_now = spark.createDataFrame(pa.table({"term": common.long_bits(own)}))  # at most the block's words
+        found = sorted((r.term & 0xFFFFFFFFFFFFFFFF, r.n) for r in counted.join(asked_now, "term").toLocalIterator())
+        return np.array([t for t, _ in found], U64), np.array([n for _, n in found], np.int64)
+
     results = []
     blocks = _blocks(benchmark, item, item_text, block_words)
     block = next(blocks)
     while block is not None:
         after = next(blocks, None)
         several = after is not None or bool(results)
-        terms = np.unique(np.concatenate([np.zeros(0, U64), *(w for _, w in block)]))
-        index = build_index(docs, key, text, terms)
-        often = {r.term & 0xFFFFFFFFFFFFFFFF: r.n for r in term_counts(index).toLocalIterator()}  # at most the block's terms
-        results.append(index.mapInArrow(_match(_phrases(block, window, often), several), f"segment long, row long, key {kind}, n_words long, n_hit long, items array<string>" + ", hits array<long>" * several))
+        shared = spark.sparkContext.broadcast(Phrases(block, window, *often(block)))
+        results.append(index.mapInArrow(_match(shared, several), f"segment long, row long, key {kind}, n_words long, n_hit long, items array<string>" + ", hits array<long>" * several))
         block = after
     found = results[0]
     if len(results) > 1:
