@@ -1,12 +1,15 @@
 """Best-fit packing of documents into token sequences: hierarchical residual packing.
 
 Documents are cut into pieces only where they are longer than a sequence. Each partition packs its pieces best-fit,
-longest first, and emits the bins that are full or that no piece of a document could still fill ("nearly full"); its
-other bins are items of the next round, where the partitions of a group are packed together in the same way. Rounds
-go on, `fan_in` partitions to one, until one partition is left, whose bins are all emitted.
-
-A bin is a row with its pieces, at most as many as it has tokens, so no row and no task holds more than its share;
-items that reach a round fit no other item of their partition, so what meets in the last rounds is what is left over.
+longest first, and emits the bins that are full or that nothing could still fill ("nearly full"); its other bins are
+items of the next round, where the partitions of a group are packed together in the same way. Rounds go on, `fan_in`
+partitions to one, until one partition is left, whose bins are all emitted.
+
+Best-fit leaves at most one bin of a partition half full or less, and two bins that are fuller never fit together. So
+each merge of a later round takes such a bin of some partition, of which a group has `fan_in` at most, and any bin with
+more room serves it as well as one with less. Of the fuller bins only the `fan_in` roomiest for each round to come go
+on, therefore; the others are emitted. No number of sequences is lost by that, and what meets in a task is bounded,
+whatever the sizes of documents. A bin is a row with its pieces, at most as many as it has tokens.
 Null text is empty; a document always has at least its end id. Repeated rows are packed as often as they occur.
 """
 
@@ -24,6 +27,8 @@ from pyspark.sql import functions as F
 from subtoken.llm import common, tokens
 from subtoken.llm.words import text_buffers
 
+#: Rounds to come at most, at any size: eight to the power of it is the number of partitions.
+ROUNDS = 12
 PIECE = "struct<key:{key},piece:int,start:bigint,length:bigint,ids_crc32:bigint>"
 
 
@@ -77,7 +82,7 @@ def best_fit(sizes: np.ndarray, most: int) -> np.ndarray:
     return out
 
 
-def _round(most: int, level: int, last: bool, shortest: int):
+def _round(most: int, level: int, last: bool, roomiest: int):
     """One best-fit round over a partition's items. Emitted bins get a number; the others go on."""
 
     def work(batches):
@@ -93,9 +98,10 @@ def _round(most: int, level: int, last: bool, shortest: int):
         counts = np.diff(pieces.offsets.to_numpy())
         per_bin = np.bincount(to[order], weights=counts, minlength=len(full)).astype(np.int64)
         merged = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(per_bin)]), pa.int32()), pieces.flatten())
-        # nearly full: what is free takes no item there is here, or no document at all
-        least = shortest if last else max(shortest, int(sizes.min()))
-        done = np.ones(len(full), bool) if last else most - full < least
+        done = np.ones(len(full), bool)
+        if not last:  # what may still be merged: the bin of half the room, and the roomiest of the others
+            done[np.argsort(full, kind="stable")[: roomiest + 1]] = False
+            done[full == most] = True
         ids = (level << 56) + (TaskContext.get().partitionId() << 32) + np.arange(len(full))
         yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64(), mask=~done), pa.array(full, pa.int64()), merged], ["sequence_id", "size", "pieces"])
 
@@ -112,7 +118,7 @@ def pack(docs: DataFrame, key: str = "doc_id", text: str = "text", path: str | N
     parts, level, done = None, 0, []
     while parts is None or parts > 0:
         last = parts == 1
-        packed = common.materialise(items.mapInArrow(_round(most, level, last, 1), schema), f"bins{level}")
+        packed = common.materialise(items.mapInArrow(_round(most, level, last, ROUNDS * fan_in), schema), f"bins{level}")
         done.append(packed.filter("sequence_id is not null") if not last else packed)
         if last:
             break
