@@ -35,6 +35,7 @@ EXTRA = struct.pack("<H", 12) + b"sl" + struct.pack("<H", 8)
 PLAIN = b"WARC/1."
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 SPLIT = 1 << 23
+OFTEN = 1000
 HEAD = 1 << 16
 
 
@@ -107,8 +108,14 @@ def write(pages: DataFrame, key: str = "page_id", url: str = "url", html: str =
     text = F.coalesce(F.col(f"`{html}`").cast("string"), F.lit(""))
     own = pages.select(F.col(f"`{key}`").alias("page"), F.col(f"`{url}`").cast("string").alias("url"), text.alias("html"))
     own = own.withColumn("digest", F.sha2("html", 256))
-    reps = own.filter(F.octet_length("html") >= least).groupBy("digest").agg(F.min("page").alias("rep"), F.count("*").alias("n")).filter("n > 1").select("digest", "rep")
-    both = own.join(reps, "digest", "left").withColumn("refers_to", F.when(F.col("rep") != F.col("page"), F.col("rep")).cast("string"))
+    reps = own.filter(F.octet_length("html") >= least).groupBy("digest").agg(F.min("page").alias("rep"), F.count("*").alias("n")).filter("n > 1")
+    reps = common.materialise(reps, "payloads")
+    total = reps.agg(F.sum("n")).head()[0] or 0
+    often = F.col("n") * OFTEN >= F.lit(total)  # payloads that make up so large a share of the copies that there are OFTEN of them at most
+    hot = F.broadcast(reps.filter(often).select("digest", F.col("rep").alias("hot")))
+    cold = reps.filter(~often).select("digest", "rep", F.lit(0).alias("salt"))
+    salted = own.join(hot, "digest", "left").withColumn("salt", F.when(F.col("hot").isNotNull(), F.xxhash64("page").cast("int")).otherwise(0))
+    both = salted.join(cold, ["digest", "salt"], "left").withColumn("rep", F.coalesce("hot", "rep")).withColumn("refers_to", F.when(F.col("rep") != F.col("page"), F.col("rep")).cast("string"))
     rows = both.select(F.coalesce(F.col("page").cast("string"), F.lit("")).alias("page"), "url", "html", "digest", "refers_to")
     return common.materialise(rows.mapInArrow(_write(folder or common.fresh_uri(spark, "warc"), compressed, target_bytes), "file string, bytes long, records long"), "manifest")
 
