@@ -1,66 +1,27 @@
-"""What the operators share: the scratch folder, shipping of this package, packed arrays, connected components."""
+"""What the operators share: the scratch folder (that of the library), memory of workers, packed arrays, connected components."""
 
 from __future__ import annotations
 
-import os
-import tempfile
-import uuid
-import zipfile
+import contextlib
 from collections.abc import Iterable
 
 import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-_shipped: set[str] = set()
-_scratch: dict[str, str] = {}
-
-
-def ship(spark: SparkSession) -> None:
-    """Sends this package to the executors, once for each application, so that their Python finds it wherever the driver has it from."""
-    app = spark.sparkContext.applicationId
-    if app in _shipped:
-        return
-    top = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
-    if not os.path.isdir(os.path.join(top, "subtoken")):  # it is itself in an archive that the cluster was given
-        _shipped.add(app)
-        return
-    name = os.path.join(tempfile.mkdtemp(), "subtoken_code.zip")
-    with zipfile.ZipFile(name, "w") as z:
-        for folder, _, files in os.walk(os.path.join(top, "subtoken")):
-            for f in files:
-                if f.endswith(".py"):
-                    path = os.path.join(folder, f)
-                    z.write(path, os.path.relpath(path, top))
-    spark.sparkContext.addPyFile(name)
-    _shipped.add(app)
-
-
-def scratch(spark: SparkSession) -> str:
-    """A folder of this application below spark.checkpoint.dir, or a local one where that is unset (tests)."""
-    app = spark.sparkContext.applicationId
-    if app not in _scratch:
-        base = spark.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.mkdtemp()
-        _scratch[app] = f"{base.rstrip('/')}/subtoken-{app}"
-    return _scratch[app]
-
-
-def fresh(spark: SparkSession, name: str) -> str:
-    return f"{scratch(spark)}/{name}-{uuid.uuid4().hex[:12]}"
-
-
-def materialise(df: DataFrame, name: str) -> DataFrame:
-    """Writes a table to the scratch folder and reads it back: cuts lineage and survives lost executors."""
-    spark = df.sparkSession
-    path = fresh(spark, name)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def clean(spark: SparkSession) -> None:
-    """Deletes what this application has left in the scratch folder; frames that read it can't be used afterwards."""
-    path = spark._jvm.org.apache.hadoop.fs.Path(scratch(spark))
-    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+from subtoken.plans.scratch import clean, fresh, materialise, ship
+
+__all__ = ["clean", "fresh", "materialise", "ship"]  # and what follows
+
+def trim() -> None:
+    """Returns memory that this worker has freed to the system, as workers live on from stage to stage."""
+    import ctypes
+
+    import pyarrow as pa
+
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # only where the C library can
+        ctypes.CDLL(None).malloc_trim(0)
 
 
 def partitions(spark: SparkSession) -> int:

@@ -11,6 +11,8 @@ from collections.abc import Callable
 
 import numpy as np
 
+from subtoken.llm import common
+
 #: Words that a worker's table holds; beyond it, the library encodes them each time.
 ROOM = 500_000
 #: Marks that are split from a letter before them, and the letters.
@@ -57,6 +59,7 @@ def encoder(path: str) -> Callable[[bytes], bytes]:
 def release() -> None:
     """Drops this worker's tables, for operators that need the memory and no ids."""
     _tables.clear()
+    common.trim()
 
 
 def vocabulary() -> str:

@@ -330,6 +330,18 @@ def test_packing(docs, texts):
     assert len(by) <= 1.25 * -(-total // 4096) + 1
 
 
+def test_what_goes_on_to_later_rounds_is_bounded(spark, monkeypatch):
+    """Documents of which no two fit together, with a few small ones that fill the bins of any partition."""
+    monkeypatch.setattr(packing, "ROUNDS", 2)
+    texts = [(i, "the " * (2500 if i % 100 else 900)) for i in range(1600)]
+    df = spark.createDataFrame(texts, "doc_id long, text string").repartition(8)
+    made, keep = [], common.materialise
+    monkeypatch.setattr(common, "materialise", lambda d, name: made.append(out := keep(d, name)) or out)
+    rows = packing.pack(df, fan_in=4).collect()
+    assert len({r.sequence_id for r in rows}) == 1584 and len(rows) == 1600
+    assert made[0].filter("sequence_id is null").count() <= 8 * 9
+
+
 def brute_hits(texts, items):
     word = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
     found = collections.defaultdict(set)
