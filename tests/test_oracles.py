@@ -9,7 +9,8 @@ from subtoken.plans import catalog
 FAST = [
     "tok_letters_counts", "tok_rules_counts", "candidate_counts", "instance_stats", "lexicon_sizes", "lexical_overlap", "lexicon_blacklist", "affix_candidates", "affix_kept", "segment_round2", "segment_any", "coverage_spread",
     "decide_strict", "decision_rate_morph_3", "precision_family", "nb_word_pred", "nb_char4_pred", "metrics_classes", "successor_variety", "transition_prob", "rank_profile", "kn_discounts_word2", "rel_join_range", "rel_join_asof", "rel_join_skew", "rel_cube",
-    "rel_win_rank", "rel_formats_roundtrip", "stream_tumbling", "stream_dedup", "stream_lexicon",
+    "rel_win_rank", "rel_formats_roundtrip", "stream_tumbling", "stream_dedup", "stream_lexicon", "precision_three", "decision_rate_nb_3", "nb_union_pred", "sparse_feature", "segment_marks", "lexicon_bounds", "turns", "labels_transfer", "near_varieties", "rank_profile_pred", "transition_affixes",
+    "segment_by_letter_variety", "stream_watermark_late", "stream_join", "stream_static", "source_lines", "stream_lines",
 ]
 
 
