@@ -1,21 +1,24 @@
 """Secret scans with a recursive decoding worklist.
 
 A text is a layer. Each layer is scanned for secrets and for encoded runs: percent escapes, Unicode and hexadecimal
-escapes, and base64 (plain or for URLs, also wrapped over lines). Bytes that any of these give are opened as gzip,
-zlib, bz2 or xz data, all members, as often as that is what they hold. Every decoded run is a new layer on the
+escapes, and base64 (plain or for URLs, also wrapped over lines). A run that doesn't decode as a whole is decoded at
+each of its four alignments, so that base64 glued to a path or a dash is found, and so is text beside bytes that aren't
+text. Bytes that any of these give are opened as gzip, zlib, bz2 or xz data, all members, as often as that is what
+they hold. Every decoded run is a new layer on the
 worklist, with a map from its characters to the original ones, until nothing new decodes. A layer whose content
 was seen before in the document is not opened again, so layers that decode to themselves end. Findings of inner
 layers are reported at the original characters they came from, as kind@outermost-to-innermost encoding, unless the
 text itself shows the same kind at the same place.
 
-Null text is empty. Decompressed data of one document is limited to `most_decoded` characters, against archives
-that expand without end; a document that meets the limit says so in `cut_short`.
+Null text is empty. Decoded data of one document is limited to `most_decoded` characters, against archives that expand
+without end: the layer that meets the limit is scanned up to it, and the document says so in `cut_short`. Rows are
+judged one by one: repeated rows and null keys keep a row each, an empty table gives an empty one, and columns other
+than key and text are not read, whatever their names.
 """
 
 from __future__ import annotations
 
 import base64
-import binascii
 import bz2
 import hashlib
 import lzma
@@ -43,6 +46,7 @@ ESCAPE = re.compile(r"\\u\{[0-9A-Fa-f]{1,6}\}|\\u[0-9A-Fa-f]{4}|\\U[0-9A-Fa-f]{8
 BASE64 = re.compile(r"[A-Za-z0-9+/_-]{16,}={0,2}")
 WRAPPED = re.compile(r"(?<![A-Za-z0-9+/_-])[A-Za-z0-9+/_-]++(?:\r?\n[ \t]*[A-Za-z0-9+/_-]++)++={0,2}")
 PIECE = re.compile(r"[A-Za-z0-9+/_-]+")
+READABLE = re.compile(rb"(?:[\t\n\r\x20-\x7e]|[\xc2-\xdf][\x80-\xbf]|[\xe0-\xef][\x80-\xbf]{2}|[\xf0-\xf4][\x80-\xbf]{3}){8,}+")
 MAGIC = re.compile(rb"\x1f\x8b\x08|BZh[1-9]|\xfd7zXZ\x00|x[\x01\x5e\x9c\xda]")
 
 
@@ -147,7 +151,12 @@ class Opened:
 
     def inside(self, data: bytes, first: np.ndarray, last: np.ndarray, path: tuple[str, ...]) -> list[Layer]:
         """Layers of compressed data that starts anywhere in bytes with the original places of each."""
-        return [x for m in MAGIC.finditer(data) for x in self(data[m.start() :], int(first[m.start()]), int(last[-1]), path) or ()]
+        out = []
+        for m in MAGIC.finditer(data):
+            at = m.start()
+            if _inflate(data[at : at + 256], 256) is not None:  # most chance magic ends here, without a copy of the rest
+                out += self(data[at:], int(first[at]), int(last[-1]), path) or ()
+        return out
 
 
 def _escaped(layer: Layer, pattern: re.Pattern, name: str, opened: Opened):
@@ -214,23 +223,37 @@ def _runs(text: str):
                 yield np.concatenate([np.arange(x, y) for x, y in pieces[a:b]])
 
 
+def _aligned(run: str, place: np.ndarray, layer: Layer, opened: Opened):
+    """Layers of readable stretches and compressed data in a run that is base64 only in parts, by its four alignments."""
+    path = (*layer.path, "base64")
+    for k in range(4):
+        data = base64.b64decode(run[k:] + "A" * (-(len(run) - k) % 4))[: (len(run) - k) * 6 // 8]
+        at = np.arange(len(data))
+        first, last = place[k + at * 8 // 6], place[k + (at * 8 + 7) // 6]
+        for m in READABLE.finditer(data):
+            if text := _readable(m[0]):
+                s, e = _byte_map(text, first[m.start() : m.end()], last[m.start() : m.end()])
+                yield Layer(text, layer.start[s], layer.end[e], path)
+        yield from opened.inside(data, layer.start[first], layer.end[last], path)
+
+
 def _based(layer: Layer, opened: Opened):
     for place in _runs(layer.text):
-        if len(place) % 4 == 1:
-            continue
         begin, n = int(place[0]), len(place)
         run = layer.text[begin : begin + n] if place[-1] - begin == n - 1 else "".join([layer.text[k] for k in place.tolist()])
-        try:
-            data = base64.b64decode(run.replace("-", "+").replace("_", "/") + "=" * (-n % 4), validate=True)
-        except (binascii.Error, ValueError):
-            continue
-        found = opened(data, int(layer.start[begin]), int(layer.end[place[-1]]), (*layer.path, "base64"))
-        if found is not None:
-            yield from found
-        elif text := _readable(data):
-            at = np.arange(len(data))
-            s, e = _byte_map(text, place[at * 8 // 6], place[(at * 8 + 7) // 6])
-            yield Layer(text, layer.start[s], layer.end[e], (*layer.path, "base64"))
+        run = run.replace("-", "+").replace("_", "/")
+        if n % 4 != 1:
+            data = base64.b64decode(run + "=" * (-n % 4))
+            found = opened(data, int(layer.start[begin]), int(layer.end[place[-1]]), (*layer.path, "base64"))
+            if found is not None:
+                yield from found
+                continue
+            if text := _readable(data):
+                at = np.arange(len(data))
+                s, e = _byte_map(text, place[at * 8 // 6], place[(at * 8 + 7) // 6])
+                yield Layer(text, layer.start[s], layer.end[e], (*layer.path, "base64"))
+                continue
+        yield from _aligned(run, place, layer, opened)
 
 
 def scan(text: str, most_decoded: int = 1 << 26) -> tuple[list[tuple[int, int, int]], list[tuple[int, str, int]], int, bool]:
@@ -255,11 +278,10 @@ def scan(text: str, most_decoded: int = 1 << 26) -> tuple[list[tuple[int, int, i
             digest = hashlib.sha256(new.text.encode("utf-8", "surrogatepass")).digest()
             if digest in seen or new.text == layer.text:
                 continue
+            seen.add(digest)
             if len(new.text) > left:
-                cut = True
-                continue
+                cut, new = True, Layer(new.text[:left], new.start[:left], new.end[:left], new.path)
             left -= len(new.text)
-            seen.add(digest)
             work.append(new)
     return shown, sorted(hidden), layers, cut or opened.cut
 

@@ -210,6 +210,30 @@ def test_secrets_in_layers_of_compressed_bytes():
     assert secrets.scan("a " + base64.b64encode(gzip.compress(b"0" * 5000)).decode(), 1000)[3] is True
 
 
+def test_secrets_in_base64_glued_to_other_text():
+    inner = b"password = hunter2345 and more words"
+    body = base64.b64encode(inner).decode()
+    dirty = base64.b64encode(b"some words \x01 " + inner + b"\xff\xfe tail").decode()
+    packed = base64.b64encode(gzip.compress(inner)).decode()
+    texts = {"path": "path/" + body, "dash": "x-" + body, "under": "name_of_it_" + body, "before": body.rstrip("=") + "/file", "control byte": dirty, "packed path": "a/b/" + packed, "zlib path": "ab/" + base64.b64encode(zlib.compress(inner)).decode()}
+    for name, one in texts.items():
+        text = f"some text {one} more"
+        shown, hidden, _, cut = secrets.scan(text)
+        assert not shown and not cut, name
+        assert any(k.startswith("assign@base64") and 10 <= s < e <= 10 + len(one) for s, k, e in hidden), name
+    two = body[:24] + "\n" + body[24:]
+    assert any(k == "assign@base64" for _, k, _ in secrets.scan(f"x {two} y")[1])
+    start, _, end = next(x for x in secrets.scan("path/" + body)[1])
+    assert (start, end) == (5, 5 + -(-8 * len("password = hunter2345") // 6))
+
+
+def test_secrets_up_to_the_limit():
+    inner = b"password = hunter2345 " + b"words " * 500
+    for raw in (inner, gzip.compress(inner)):
+        shown, hidden, _, cut = secrets.scan("a " + base64.b64encode(raw).decode(), 1000)
+        assert not shown and cut and hidden[0][1].startswith("assign@base64")
+
+
 def test_shards(spark, docs, texts):
     limit = 20_000
     got = sharding.assign(docs, limit).collect()
