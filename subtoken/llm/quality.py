@@ -1,17 +1,21 @@
 """Quality rules with risk-controlled thresholds.
 
-A rule rejects a document when a measure of it exceeds a cutoff. Cutoffs are not set by hand: for each stratum
-(language) and rule, labelled documents that are good are a holdout on which each cutoff of a fixed grid is tested,
-from the laxest on, with the exact binomial test of "it rejects more than `risk` of good documents". Testing in that
-fixed order stops at the first cutoff that fails, so a rule spends one level; levels are divided over all strata and
-rules (Bonferroni). With probability 1 - `level`, every certified cutoff rejects at most its share of the good
-documents of its stratum, and all rules together at most `risk`. Of the certified cutoffs the one is taken that
-gains most on labelled documents: bad ones caught less `price` times good ones lost, the laxest of equals; none if
-nothing is gained. A stratum with too few labelled good documents certifies nothing and keeps what the fixed base
-rules keep.
+A rule rejects a document when a measure of it exceeds a cutoff. Cutoffs are not set by hand: labelled documents that
+pass the base rules are divided by a digest of their key into two holdouts. The first one shapes, for each stratum
+(language), a path of ever stricter sets of cutoffs: rule after rule by what it gains (bad documents caught less `price`
+times good ones lost), each from its laxest cutoff of a fixed grid to its best one. On the second one every set of the
+path is tested, from the laxest on, with the exact binomial test of "it rejects more than `risk` of the good documents
+of the stratum". The path doesn't depend on the second holdout, so testing in its order stops at the first set that
+fails and spends one level; the level is divided over the strata (Bonferroni). With probability 1 - `level`, every
+certified set of cutoffs rejects at most `risk` of the good documents of its stratum, all rules together. Of the
+certified sets that is taken that gains most on the second holdout, the laxest of equals; none if nothing is gained. A
+stratum with too few labelled good documents (about 90 in the second holdout with four strata) certifies nothing and
+keeps what the fixed base rules keep.
 
 Null text has no words. Null language is a stratum of its own. Labels that are null don't count; of several labels of
-one document, the lowest counts.
+one document, the lowest counts. A document whose key is null has no label, but a verdict; repeated rows have a verdict
+each, and each counts where it is labelled. Empty tables give empty ones; no labels, no cutoffs. Columns other than
+key, text and stratum are not read, whatever their names.
 """
 
 from __future__ import annotations
@@ -132,7 +136,7 @@ def binomial_tail(k: int, m: int, p: float) -> float:
 
 
 def choose_cutoff(cutoffs: list[int], good: list[int], bad: list[int], share: float, level: float, price: float) -> int | None:
-    """good and bad: labelled documents by how many cutoffs they exceed. The cutoff taken, or None."""
+    """good and bad: labelled documents by how many cutoffs, the last ones, they exceed. The cutoff taken, or None."""
     m, best, gain = sum(good), None, 0.0
     for i, cutoff in enumerate(cutoffs):
         lost, caught = sum(good[len(cutoffs) - i :]), sum(bad[len(cutoffs) - i :])  # above this cutoff is above all later ones
@@ -143,36 +147,69 @@ def choose_cutoff(cutoffs: list[int], good: list[int], bad: list[int], share: fl
     return best
 
 
-def thresholds(measured: DataFrame, labels: DataFrame, key: str = "doc_id", good: str = "quality", risk: float = 0.05, level: float = 0.05, price: float = 10.0) -> DataFrame:
+def steps_of(good: dict[str, list[int]], bad: dict[str, list[int]], price: float) -> list[tuple[str, int]]:
+    """The path: (rule, number of its cutoff), laxest set first. good and bad: by rule, documents by how many cutoffs they exceed."""
+    best = []
+    for r, cutoffs in RULES.items():
+        top = (0.0, 0)
+        for i in range(len(cutoffs)):
+            gain = sum(bad[r][len(cutoffs) - i :]) - price * sum(good[r][len(cutoffs) - i :])
+            top = max(top, (gain, -i))
+        if top[0] > 0:
+            best.append((-top[0], r, -top[1]))
+    return [(r, i) for _, r, last in sorted(best) for i in range(last + 1)]
+
+
+def thresholds(measured: DataFrame, labels: DataFrame, key: str = "doc_id", good: str = "quality", risk: float = 0.05, level: float = 0.05, price: float = 10.0, strata_at_most: int = 10_000) -> DataFrame:
     """(stratum, cutoffs): certified cutoffs by rule, null where there is none."""
     marks = labels.select(F.col(f"`{key}`").alias("key"), F.col(f"`{good}`").alias("good")).filter("good is not null and key is not null").groupBy("key").agg(F.min("good").alias("good"))
-    held = measured.filter(~base_failed()).join(marks, "key")
-    values = rule_values()
-    over = lambda name: F.lit(0) if not RULES[name] else F.aggregate(F.array(*[F.lit(c) for c in RULES[name]]), F.lit(0), lambda n, c: n + (values[name] > c).cast("int"))
-    each = held.select("stratum", "good", F.explode(F.array(*[F.struct(F.lit(r).alias("rule"), over(r).alias("over")) for r in RULES])).alias("x"))
-    counts = each.groupBy("stratum", "x.rule", "x.over").agg(F.count_if(F.col("good") > 0).alias("good"), F.count_if(F.col("good") <= 0).alias("bad"))
-    names, share = list(RULES), risk / len(RULES)
-    tests = max(1, held.agg(F.countDistinct("stratum")).head()[0]) * len(names)
-
-    def pick(group):
+    values, names = rule_values(), list(RULES)
+    over = lambda r: F.aggregate(F.array(*[F.lit(c) for c in RULES[r]]), F.lit(0), lambda n, c: n + (values[r] > c).cast("int"))
+    first = F.shiftright(F.crc32(F.col("key").cast("string")), 4) % 2 == 0
+    held = measured.filter(~base_failed()).join(marks, "key").select("stratum", (F.col("good") > 0).alias("good"), first.alias("first"), *[over(r).alias(r) for r in names])
+    held = common.materialise(held, "held")
+    tests = max(1, held.agg(F.countDistinct("stratum")).head()[0])
+
+    each = held.filter("first").select("stratum", "good", F.explode(F.array(*[F.struct(F.lit(r).alias("rule"), F.col(r).alias("over")) for r in names])).alias("x"))
+    shapes = each.groupBy("stratum", "x.rule", "x.over").agg(F.count_if("good").alias("good"), F.count_if(~F.col("good")).alias("bad"))
+
+    def shape(group):
+        import pandas as pd
+
+        good, bad = ({r: [0] * (len(RULES[r]) + 1) for r in names} for _ in range(2))
+        for r, o, g, b in group[["rule", "over", "good", "bad"]].itertuples(index=False):
+            good[r][o], bad[r][o] = int(g), int(b)
+        path = steps_of(good, bad, price)
+        return pd.DataFrame([{"stratum": group["stratum"].iloc[0], "rules": [r for r, _ in path], "numbers": [i for _, i in path]}])
+
+    paths = common.materialise(shapes.groupBy("stratum").applyInPandas(shape, "stratum string, rules array<string>, numbers array<int>"), "paths")
+    # a document is rejected from the first step on whose cutoff it exceeds
+    if tests <= strata_at_most:
+        paths = F.broadcast(paths)
+    steps = F.transform(F.arrays_zip("rules", "numbers"), lambda x, i: F.coalesce(*[F.when((x["rules"] == r) & (x["numbers"] >= len(RULES[r]) - F.col(r)), i) for r in names]))
+    met = held.filter(~F.col("first")).join(paths, "stratum").select("stratum", "good", "rules", "numbers", F.coalesce(F.array_min(F.filter(steps, lambda i: i.isNotNull())), F.size("rules")).alias("at"))
+    proofs = met.groupBy("stratum", "rules", "numbers", "at").agg(F.count_if("good").alias("good"), F.count_if(~F.col("good")).alias("bad"))
+
+    def prove(group):
         import pandas as pd
 
-        row = {"stratum": group["stratum"].iloc[0]}
-        for r in names:
-            size = len(RULES[r]) + 1
-            good, bad = [0] * size, [0] * size
-            for o, g, b in group.loc[group["rule"] == r, ["over", "good", "bad"]].itertuples(index=False):
-                good[o], bad[o] = int(g), int(b)
-            row[r] = choose_cutoff(RULES[r], good, bad, share, level / tests, price)
+        rules, numbers = list(group["rules"].iloc[0]), list(group["numbers"].iloc[0])
+        good, bad = [0] * (len(rules) + 1), [0] * (len(rules) + 1)
+        for at, g, b in group[["at", "good", "bad"]].itertuples(index=False):
+            good[len(rules) - at], bad[len(rules) - at] = int(g), int(b)
+        last = choose_cutoff(list(range(len(rules))), good, bad, risk, level / tests, price)
+        row = {"stratum": group["stratum"].iloc[0]} | dict.fromkeys(names)
+        for r, i in zip(rules[: 0 if last is None else last + 1], numbers, strict=False):
+            row[r] = RULES[r][i]
         return pd.DataFrame([row]).astype({r: "Int64" for r in names})
 
-    return counts.groupBy("stratum").applyInPandas(pick, "stratum string, " + ", ".join(f"{r} long" for r in names))
+    return proofs.groupBy("stratum").applyInPandas(prove, "stratum string, " + ", ".join(f"{r} long" for r in names))
 
 
 def judge(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "text", stratum: str = "lang", good: str = "quality", risk: float = 0.05, level: float = 0.05, strata_at_most: int = 10_000) -> DataFrame:
     """A row per document row: key, measures, base_failed, rejected_by (rules over their certified cutoff) and kept."""
     measured = common.materialise(measures(docs, key, text, stratum), "measures")
-    cut = common.materialise(thresholds(measured, labels, key, good, risk, level), "cutoffs")
+    cut = common.materialise(thresholds(measured, labels, key, good, risk, level, strata_at_most=strata_at_most), "cutoffs")
     if cut.count() <= strata_at_most:
         cut = F.broadcast(cut)
     both = measured.join(cut.withColumnRenamed("stratum", "_stratum"), F.col("stratum") == F.col("_stratum"), "left")

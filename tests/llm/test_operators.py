@@ -162,6 +162,82 @@ def test_quality_rejects_junk(spark):
     assert kept == {d for d, _, _ in good}
 
 
+def brute_values(x):
+    n, chars, symbols, again, repeats, failed = brute_quality(x)
+    w, lines = BLANK.findall(x or ""), [y for y in (x or "").split("\n") if BLANK.search(y)]
+    capitals, stutters = len(re.findall("[A-Z]", x or "")), sum(a == b for a, b in zip(w[:-1], w[1:], strict=True))
+    n, chars = max(n, 1), max(chars, 1)
+    return failed, {"symbols": symbols * 1000 // n, "capitals": capitals * 1000 // chars, "stutters": stutters * 1000 // n, "repeats": repeats * 1000 // n, "duplicate_lines": again * 1000 // max(len(lines), 1)}
+
+
+def brute_verdicts(rows, marks, risk=0.05, level=0.05, price=10):
+    """Every set of cutoffs tried by itself, with a tail summed in whole numbers."""
+    from fractions import Fraction
+
+    def tail(k, m):
+        q = Fraction(risk).limit_denominator(1000)
+        return 1 if m == 0 else sum(math.comb(m, i) * q**i * (1 - q) ** (m - i) for i in range(k + 1))
+
+    values = {d: brute_values(x) for d, x, _ in rows}
+    strata = {d: lang or "" for d, _, lang in rows}
+    label = {}
+    for d, mark in marks:
+        if mark is not None and d is not None:
+            label[d] = min(mark, label.get(d, mark))
+    held = [(strata[d], zlib.crc32(str(d).encode()) // 16 % 2 == 0, label[d] > 0, values[d][1]) for d in strata if d in label and not values[d][0]]
+    names, cut = sorted({h[0] for h in held}), {}
+    for stratum in names:
+        one, two = ([(g, v) for z, f, g, v in held if z == stratum and f == half] for half in (True, False))
+        ranked = []
+        for r, grid in quality.RULES.items():
+            gains = [sum((-price if g else 1) for g, v in one if v[r] > c) for c in grid]
+            if max(gains) > 0:
+                ranked.append((-max(gains), r, gains.index(max(gains))))
+        path, now, best, taken = [], {}, 0, {}
+        for _, r, last in sorted(ranked):
+            for c in quality.RULES[r][: last + 1]:
+                now = now | {r: c}
+                path.append(now)
+        for step in path:
+            out = [g for g, v in two if any(v[r] > c for r, c in step.items())]
+            if tail(sum(out), sum(g for g, _ in two)) > level / len(names):
+                break
+            if (gain := sum(-price if g else 1 for g in out)) > best:
+                best, taken = gain, step
+        cut[stratum] = taken
+    return {d: not f and not any(v[r] > c for r, c in cut.get(strata[d], {}).items()) for d, (f, v) in values.items()}, cut
+
+
+def test_quality_verdicts_equal_brute_force(spark, texts):
+    rng = np.random.default_rng(11)
+    rows, marks = [(d, x, "en" if d % 3 else None) for d, x in texts], [(d, int(d % 5 > 0)) for d, _ in texts]
+    for k in range(900):
+        noise = rng.random() < 0.25
+        words = [f"w{k}_{j}" + ("#" if noise and rng.random() < 0.4 else "") for j in range(30)]
+        words = [w.upper() if noise and rng.random() < 0.3 else w for w in words]
+        rows.append((20_000 + k, " ".join(words), ["de", "en", "fr"][k % 3]))
+        marks.append((20_000 + k, int(not noise) if rng.random() < 0.995 else int(noise)))
+    rows += [(30_000 + k, "too few labelled documents here , yet ten words are in it ###" + " #" * (k % 2), "es") for k in range(20)]
+    marks += [(30_000 + k, k % 2) for k in range(20)] + [(20_000, 1), (20_001, None), (None, 1), (77_777, 0)]
+    df = spark.createDataFrame([(*r, 1, 2) for r in rows], "doc_id long, text string, lang string, rules int, key int").repartition(3)
+    labels = spark.createDataFrame(marks, "doc_id long, quality int")
+    want, cut = brute_verdicts(rows, marks)
+    assert all(cut[z] for z in ("de", "en", "fr")) and not cut["es"]  # some 100 good documents in a holdout certify cutoffs
+    got = {r.doc_id: (r.kept, r.rejected_by != "") for r in quality.judge(df, labels).collect()}
+    assert {d: k for d, (k, _) in got.items()} == want
+    assert any(hit for _, hit in got.values())
+
+
+def test_quality_path_goes_rule_by_rule():
+    zero = [0] * (len(quality.GRID) + 1)
+    at = lambda k, n: [n if i == k else 0 for i in range(len(zero))]
+    size = len(quality.GRID)
+    good = {r: at(0, 100) for r in quality.RULES}
+    bad = {r: zero for r in quality.RULES} | {"symbols": at(size, 5), "repeats": at(size - 2, 9)}
+    assert quality.steps_of(good, bad, 10) == [("repeats", 0), ("repeats", 1), ("repeats", 2), ("symbols", 0)]
+    assert quality.steps_of(good | {"repeats": at(size - 2, 1)}, bad, 10) == [("symbols", 0)]
+
+
 def test_secrets(docs, texts):
     def brute(x):
         x = x or ""
