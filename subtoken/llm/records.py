@@ -90,6 +90,8 @@ def read_frames(stream, checksum: Callable[[bytes], int] = zlib.crc32) -> Iterat
 
 
 def encode_record(key: str | None, ids: np.ndarray, width: int) -> bytes:
+    if len(ids) and int(ids.max()) >> 8 * width:
+        raise ValueError(f"id {int(ids.max())} doesn't fit in {width} bytes")
     raw = b"" if key is None else key.encode()
     size = 0xFFFFFFFF if key is None else len(raw)
     return struct.pack("<I", size) + raw + bytes([width]) + ids.astype(f"<u{width}").tobytes()
@@ -139,7 +141,7 @@ def _write(folder: str, path: str, end_id: int, width: int, checksum: str):
 
 
 def write_records(docs: DataFrame, key: str = "doc_id", text: str = "text", path: str | None = None, end_id: int = 1, width: int = 2, checksum: str = "crc32", folder: str | None = None) -> DataFrame:
-    """Writes the files in ascending order of keys. Returns the manifest: part, file (without .rec and .idx), records, tokens, bytes. `width`: bytes of an id, 2 while all ids are below 65536."""
+    """Writes the files in ascending order of keys. Returns the manifest: part, file (without .rec and .idx), records, tokens, bytes. `width`: bytes of an id, 2 while all ids are below 65536; a larger id raises ValueError."""
     spark = docs.sparkSession
     common.ship(spark)
     own = docs.select(F.col(f"`{key}`").alias("key"), F.col(f"`{text}`").cast("string").alias("text"))

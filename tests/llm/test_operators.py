@@ -501,6 +501,10 @@ def test_frames_notice_damage():
 
     raw = records.frame(b"some data", records.crc32c) + records.frame(b"", records.crc32c)
     assert records.crc32c(b"123456789") == 0xE3069283
+    for width, top in ((2, 65_535), (4, 2**32 - 1)):
+        assert records.decode_record(records.encode_record("k", np.array([0, top], "<u4"), width))[1].tolist() == [0, top]
+    with pytest.raises(ValueError):
+        records.encode_record("k", np.array([65_536], "<u4"), 2)
     assert list(records.read_frames(io.BytesIO(raw), records.crc32c)) == [b"some data", b""]
     for i in range(len(raw)):
         broken = raw[:i] + bytes([raw[i] ^ 1]) + raw[i + 1 :]
