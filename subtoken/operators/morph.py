@@ -192,9 +192,11 @@ def is_known(s: str, words: set[str], affixes: set[str], repeats: int | None = 2
     return False
 
 
-def segment_broadcast(types: DataFrame, lexicon: DataFrame, affixes: DataFrame, order: list[str], **options) -> DataFrame:
-    """As segment(), map-only: dictionaries go to the workers as sets. For curated training sets; the caller checks the size."""
+def segment_broadcast(types: DataFrame, lexicon: DataFrame, affixes: DataFrame, order: list[str], most: int = BROADCAST_WORDS, **options) -> DataFrame:
+    """As segment(), map-only: dictionaries go to the workers as sets. Words and affixes are counted first; more than `most` of either are joined instead."""
     spark = types.sparkSession
+    if max(lexicon.limit(most + 1).count(), affixes.limit(most + 1).count()) > most:
+        return segment(types, lexicon, affixes, order, **options).select("tok", "variety", "known")
     scratch.ship(spark)
     words: dict[str, set[str]] = {v: set() for v in order}
     for r in lexicon.select("variety", "word").toLocalIterator():

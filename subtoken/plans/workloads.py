@@ -18,7 +18,10 @@ _memo: dict[tuple[str, str], tuple[DataFrame, list[str]]] = {}
 
 
 def _once(spark, sf, what, make):
-    key = (spark.sparkContext.applicationId, f"{sf}:{what}")
+    """What several workloads share, made once for each state of the documents' files."""
+    files = t.table(spark, sf, "documents").select("_metadata.file_path", "_metadata.file_size", "_metadata.file_modification_time").distinct()
+    state = files.agg(F.sum(F.xxhash64(*files.columns).cast("decimal(38,0)"))).head()[0]
+    key = (spark.sparkContext.applicationId, f"{sf}:{state}:{what}")
     if key not in _memo:
         _memo[key] = make()
     return _memo[key]

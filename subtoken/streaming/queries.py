@@ -27,7 +27,9 @@ def events(spark, sf) -> DataFrame:
 
 
 def finish(df: DataFrame, mode: str) -> DataFrame:
-    """Runs a stream over what is there and returns its sink: parquet in append mode; in complete mode the last whole result, by foreachBatch."""
+    """Runs a stream over what is there and returns its sink: parquet in append mode; in complete mode the last whole result, by foreachBatch. Update mode has no whole result to return."""
+    if mode not in ("append", "complete"):
+        raise ValueError(f"no sink for mode {mode}")
     spark = df.sparkSession
     out, at = scratch.fresh(spark, "sink"), scratch.fresh(spark, "progress")
     if mode == "append":

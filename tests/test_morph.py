@@ -122,3 +122,22 @@ def test_no_cartesian_and_no_row_udf_in_the_scores(spark, sf):
 
     plan = methods.known_share_scores(spark, sf)._jdf.queryExecution().executedPlan().toString()
     assert "CartesianProduct" not in plan and "BatchEvalPython" not in plan
+
+
+def test_broadcast_beyond_its_size_is_a_join(model):
+    _, lexicon, affixes, types = model
+    small = morph.segment_broadcast(types, lexicon, affixes, t.VARIETIES)
+    large = morph.segment_broadcast(types, lexicon, affixes, t.VARIETIES, most=10)
+    assert "MapInPandas" in small._jdf.queryExecution().toString() and "MapInPandas" not in large._jdf.queryExecution().toString()
+    assert pairs(small) == pairs(large)
+
+
+def test_shared_workloads_follow_the_files(spark, tmp_path):
+    from pyspark.sql import functions as F
+
+    made = []
+    for n in (1, 1, 2):
+        if len(made) < 1 or n == 2:
+            spark.range(n).withColumn("text", F.lit("x")).write.mode("overwrite").parquet(str(tmp_path / "documents.parquet"))
+        workloads._once(spark, str(tmp_path), "probe", lambda n=n: made.append(n))
+    assert made == [1, 2]
