@@ -64,7 +64,7 @@ sql("rel_having", "SELECT source, count(*) AS n FROM documents WHERE lang = 'en'
 sql("rel_win_rank", "SELECT o_orderkey, CAST(rank() OVER w AS BIGINT) AS r, CAST(dense_rank() OVER w AS BIGINT) AS d, CAST(row_number() OVER (PARTITION BY o_custkey ORDER BY o_totalprice, o_orderkey) AS BIGINT) AS k, CAST(ntile(4) OVER (PARTITION BY o_custkey ORDER BY o_totalprice, o_orderkey) AS BIGINT) AS q FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_totalprice)")
 sql("rel_win_analytic", "SELECT event_id, lag(event_id) OVER w AS before, lead(event_id) OVER w AS after, first_value(event_id) OVER w AS first_one FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
 sql("rel_win_rows", "SELECT o_orderkey, CAST(floor(sum(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) + 0.5) AS BIGINT) AS s FROM orders")
-sql("rel_win_range", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY CAST(epoch(ts) AS BIGINT) RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW) AS n FROM events", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY unix_seconds(CAST(ts AS TIMESTAMP)) RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW) AS n FROM events")
+sql("rel_win_range", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY CAST(epoch(ts) AS BIGINT) RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW) AS n FROM events", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY CAST(rint(unix_micros(CAST(ts AS TIMESTAMP)) / 1000000) AS BIGINT) RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW) AS n FROM events")
 sql("rel_topk", "SELECT doc_id, n_chars FROM documents ORDER BY n_chars DESC, doc_id LIMIT 10")
 sql("rel_topk_group", "SELECT lang, doc_id, k FROM (SELECT lang, doc_id, CAST(row_number() OVER (PARTITION BY lang ORDER BY n_chars DESC, doc_id) AS BIGINT) AS k FROM documents) x WHERE k <= 3")
 sql("rel_sort_nulls", "SELECT doc_id, toxic FROM (SELECT documents.doc_id, toxic FROM documents LEFT JOIN labels ON documents.doc_id = labels.doc_id) x ORDER BY toxic DESC NULLS LAST, doc_id LIMIT 500")
