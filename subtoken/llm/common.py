@@ -9,9 +9,9 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from subtoken.plans.scratch import clean, fresh, materialise, ship
+from subtoken.plans.scratch import clean, fresh, fresh_uri, materialise, open_store, ship
 
-__all__ = ["clean", "fresh", "materialise", "ship"]  # and what follows
+__all__ = ["clean", "fresh", "fresh_uri", "materialise", "open_store", "ship"]  # and what follows
 
 def trim() -> None:
     """Returns memory that this worker has freed to the system, as workers live on from stage to stage."""
@@ -122,17 +122,3 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
 def of_columns(df: DataFrame, *names: str) -> list[Column]:
     """The named columns, whatever others there are."""
     return [F.col(f"`{n}`") for n in names]
-
-
-def fresh_uri(spark: SparkSession, name: str) -> str:
-    """A new folder in the scratch folder, as a URI that pyarrow's file systems open on any executor."""
-    path = spark._jvm.org.apache.hadoop.fs.Path(fresh(spark, name))
-    full = path.getFileSystem(spark._jsc.hadoopConfiguration()).makeQualified(path).toString()
-    return "file://" + full[5:] if full.startswith("file:/") and not full.startswith("file:///") else full
-
-
-def open_store(uri: str):
-    """(file system, path) of a URI, for readers and writers of files that Spark has no format for."""
-    from pyarrow import fs
-
-    return fs.FileSystem.from_uri(uri)
