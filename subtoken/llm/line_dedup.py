@@ -5,11 +5,12 @@ A rolling hash over the hashes of the last `window` lines ends a chunk where its
 into the same chunks inside, wherever it stands. Chunks of several lines that occur more than once in all documents
 are removed, but for their first occurrence: the one in the document of the smallest key, the first there.
 
-With `passages`, every window of two lines is a chunk, wherever it stands, and so is a single line of `long_line`
-words, so that any passage of several lines or of so many words which an earlier document has, or the same one further
-up, is removed whole: all its windows are found. What remains is short single lines that are repeated in other
-surroundings. Windows are told apart by a cryptographic digest of their bytes; one that overlaps the first of its kind
-is no repetition of it.
+With `passages`, what such chunks leave is looked through as well: every window of two lines, wherever it stands, and
+every single line of `long_line` words, so that any passage of several lines or of so many words which an earlier
+document has, or the same one further up, is removed whole, also where no boundary falls inside it. What remains is
+short single lines that are repeated in other surroundings. Windows are told apart by a cryptographic digest of their
+bytes; one that overlaps the first of its kind is no repetition of it. Windows inside a removed chunk are found again,
+which removes no more.
 
 Chunks are grouped by their hash and their bytes, so a repetition is one byte for byte; a hash that two different
 chunks share removes nothing. Both groupings combine before they shuffle. Places meet what is known of their chunk by
@@ -87,8 +88,8 @@ def _chunk(window: int, one_in: int, with_bytes: bool):
     return work
 
 
-def _windows(long_line: int):
-    """Rows of all two lines in a row, and of long lines: key, digest of the text, hash of the bytes, which of its kind in the text, and the places of both lines (of the one that there is)."""
+def _passages(window: int, one_in: int, long_line: int):
+    """Rows of the chunks of several lines (`rolled`), of all two lines in a row and of long lines: key, digest of the text, hash of the bytes, whether one of its kind is before it in the text, where it begins, and the places of its lines, end included."""
 
     def work(batches):
         hasher = WordHasher(b"\n", fold=False)
@@ -96,27 +97,40 @@ def _windows(long_line: int):
         blank[list(BLANK)] = True
         for batch in batches:
             for i, j, data, bounds in chunks(batch.column(2)):
-                _, starts, ends, first = hasher(data, bounds)
+                lines, starts, ends, first = hasher(data, bounds)
                 raw = data.tobytes()
                 begins = ~blank[data]
                 begins[1:] &= blank[data[:-1]]
                 words = np.concatenate([[0], np.cumsum(begins)])
                 long = words[ends] - words[starts] + (~blank[data[starts]] & ~begins[starts]) >= long_line if len(starts) else np.zeros(0, bool)
-                row, names, nth, lo, mid, hi = [], [], [], [], [], []
+                row, names, nth, rolled, at, sizes = [], [], [], [], [], [0]
                 for k in range(j - i):
                     a, z, seen = int(first[k]), int(first[k + 1]), {}
+                    places = [*(starts[a:z] - bounds[k]).tolist(), int(bounds[k + 1] - bounds[k])]
+                    cut = boundaries(lines[a:z], window, one_in)
+                    for x, y in zip(cut[:-1], cut[1:], strict=True):
+                        if y - x < 2:
+                            continue
+                        name = xxhash.xxh3_128_digest(raw[starts[a + x] : ends[a + y - 1]])
+                        row.append(i + k)
+                        names.append(name)
+                        nth.append(int(seen.setdefault((name,), x) < x))
+                        rolled.append(True)
+                        at += places[x : y + 1]
+                        sizes.append(len(at))
                     for x in range(a, z):
-                        after = int((starts[x + 1] if x + 1 < z else bounds[k + 1]) - bounds[k])
                         for last in [x] * bool(long[x]) + [x + 1] * (x + 1 < z):
                             name = hashlib.blake2b(raw[starts[x] : ends[last]], digest_size=16).digest()
                             row.append(i + k)
                             names.append(name)
                             nth.append(int(x - seen.setdefault(name, x) > last - x))
-                            lo.append(int(starts[x] - bounds[k]))
-                            mid.append(after)
-                            hi.append(after if last == x else int((starts[x + 2] if x + 2 < z else bounds[k + 1]) - bounds[k]))
-                at = pa.array(row, pa.int64())
-                yield pa.RecordBatch.from_arrays([batch.column(0).take(at), batch.column(1).take(at), pa.array(names, pa.binary()), pa.array(nth, pa.int32()), *(pa.array(x, pa.int64()) for x in (lo, mid, hi))], ["key", "digest", "hash", "nth", "lo", "mid", "hi"])
+                            rolled.append(False)
+                            at += places[x - a : last - a + 2]
+                            sizes.append(len(at))
+                rows = pa.array(row, pa.int64())
+                held = pa.array(at, pa.int64())
+                lo = held.take(pa.array(sizes[:-1], pa.int64()))
+                yield pa.RecordBatch.from_arrays([batch.column(0).take(rows), batch.column(1).take(rows), pa.array(names, pa.binary()), pa.array(nth, pa.int32()), pa.array(rolled, pa.bool_()), lo, pa.ListArray.from_arrays(pa.array(sizes, pa.int32()), held)], ["key", "digest", "hash", "nth", "rolled", "lo", "at"])
 
     return work
 
@@ -132,16 +146,19 @@ def _met(places: DataFrame, known: DataFrame, salts: int = 32, share: int = 1000
 
 
 def _cut(at: int, joined: bool):
-    """Texts without their removed places; the two last columns are their number, adjoining ones as one if `joined`, and that of lines."""
+    """Texts without their removed places; the two columns behind them are their number, adjoining ones as one if `joined`, and that of lines. If `joined`, a line is one place, whichever of its units are removed, and a third column counts those of chunks."""
 
     def work(batches):
         for b in batches:
             raw, bounds = text_buffers(b.column(at))
             places = b.column("_places").to_pylist()
-            texts, n, lines = [], [], []
+            texts, n, lines, rolled = [], [], [], []
             empty = b.column(at).is_null().to_pylist()
             for lo, hi, gone, null in zip(bounds[:-1], bounds[1:], places, empty, strict=True):
                 body = raw[lo:hi].tobytes()
+                rolled.append(sum(1 for p in gone or [] if joined and p["rolled"]))
+                if joined and gone:
+                    gone = list({p["lo"]: p for p in gone}.values())
                 if gone:
                     out, last = [], 0
                     for p in sorted(gone, key=lambda p: p["lo"]):
@@ -154,35 +171,42 @@ def _cut(at: int, joined: bool):
                 lines.append(sum(p["lines"] for p in gone or []))
             keep = [i for i, name in enumerate(b.schema.names) if name != "_places"]
             columns = [pa.array(texts, b.schema.field(i).type) if i == at else b.column(i) for i in keep]
-            yield pa.RecordBatch.from_arrays([*columns, pa.array(n, pa.int64()), pa.array(lines, pa.int64())], [*(b.schema.names[i] for i in keep), "_chunks_removed", "_lines_removed"])
+            counts = {"_chunks_removed": n, "_lines_removed": lines} | ({"_rolled_lines": rolled} if joined else {})
+            yield pa.RecordBatch.from_arrays([*columns, *(pa.array(x, pa.int64()) for x in counts.values())], [*(b.schema.names[i] for i in keep), *counts])
 
     return work
 
 
 def remove_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", window: int = 2, one_in: int = 2, passages: bool = False, long_line: int = 50) -> DataFrame:
-    """The documents with their texts cut, and two columns more: _chunks_removed and _lines_removed."""
+    """The documents with their texts cut, and two columns more: _chunks_removed and _lines_removed; with `passages` a third, _rolled_lines, of the lines that chunks remove."""
     common.ship(docs.sparkSession)
     digest = F.xxhash64(F.col(f"`{text}`").cast("string"))
     own = docs.select(F.col(f"`{key}`").alias("key"), digest.alias("digest"), F.col(f"`{text}`").cast("string").alias("text"))
     head = f"key {own.schema['key'].dataType.simpleString()}, digest long, hash binary, nth int"
+    bodies = own.mapInArrow(_chunk(window, one_in, True), head + ", body binary")
+    same = bodies.groupBy("hash", "body").agg(F.count("*").alias("n"), F.min("key").alias("first"))
+    known = same.groupBy("hash").agg(F.sum("n").alias("n"), F.count("*").alias("contents"), F.min("first").alias("first")).filter("n > 1 and contents = 1").select("hash", "n", "first")
     if passages:
-        places = own.mapInArrow(_windows(long_line), head + ", lo long, mid long, hi long")
-        known = places.groupBy("hash").agg(F.count("*").alias("n"), F.min("key").alias("first")).filter("n > 1")
+        places = own.mapInArrow(_passages(window, one_in, long_line), head + ", rolled boolean, lo long, at array<long>")
+        known = known.unionByName(places.filter("not rolled").groupBy("hash").agg(F.count("*").alias("n"), F.min("key").alias("first")).filter("n > 1"))
     else:
-        bodies = own.mapInArrow(_chunk(window, one_in, True), head + ", body binary")
-        same = bodies.groupBy("hash", "body").agg(F.count("*").alias("n"), F.min("key").alias("first"))
-        known = same.groupBy("hash").agg(F.sum("n").alias("n"), F.count("*").alias("contents"), F.min("first").alias("first")).filter("n > 1 and contents = 1").select("hash", "n", "first")
         places = own.mapInArrow(_chunk(window, one_in, False), head + ", lo long, hi long, lines long")
     gone = _met(places, common.materialise(known, "repeated")).filter(~(F.col("key").eqNullSafe(F.col("first")) & (F.col("nth") == 0)))
+    kept = ["lo", "hi", "lines"]
     if passages:
-        gone = gone.select("key", "digest", F.explode(F.array(F.struct("lo", F.col("mid").alias("hi")), F.struct(F.col("mid").alias("lo"), "hi"))).alias("line")).filter("line.lo < line.hi").select("key", "digest", "line.lo", "line.hi", F.lit(1).cast("long").alias("lines"))
-    gone = gone.groupBy("key", "digest").agg(F.collect_set(F.struct("lo", "hi", "lines")).alias("_places")).withColumnRenamed("key", "_key").withColumnRenamed("digest", "_digest")
+        each = F.transform(F.sequence(F.lit(1), F.size("at") - 1), lambda i: F.struct(F.get("at", i - 1).alias("lo"), F.get("at", i).alias("hi")))
+        gone = gone.select("key", "digest", "rolled", F.explode(each).alias("line")).select("key", "digest", "line.lo", "line.hi", F.lit(1).cast("long").alias("lines"), "rolled")
+        kept.append("rolled")
+    gone = gone.groupBy("key", "digest").agg(F.collect_set(F.struct(*kept)).alias("_places")).withColumnRenamed("key", "_key").withColumnRenamed("digest", "_digest")
     both = docs.join(gone, F.col(f"`{key}`").eqNullSafe(F.col("_key")) & digest.eqNullSafe(F.col("_digest")), "left").drop("_key", "_digest")
-    schema = T.StructType([*docs.schema.fields, T.StructField("_chunks_removed", T.LongType()), T.StructField("_lines_removed", T.LongType())])
+    more = ["_chunks_removed", "_lines_removed"] + ["_rolled_lines"] * passages
+    schema = T.StructType([*docs.schema.fields, *(T.StructField(c, T.LongType()) for c in more)])
     return both.mapInArrow(_cut(docs.columns.index(text), passages), schema)
 
 
 def report(docs: DataFrame, key: str = "doc_id", text: str = "text", **options) -> DataFrame:
-    """key, n_chunks_removed, n_lines_removed, n_bytes (that stay) and text_sha256 of each document row."""
+    """key, n_chunks_removed, n_lines_removed, n_bytes (that stay) and text_sha256 of each document row; with `passages` also n_rolled_lines."""
     kept = F.coalesce(F.col(f"`{text}`").cast("string"), F.lit(""))
-    return remove_repeats(docs.select(f"`{key}`", f"`{text}`"), key, text, **options).select(F.col(f"`{key}`"), F.col("_chunks_removed").alias("n_chunks_removed"), F.col("_lines_removed").alias("n_lines_removed"), F.octet_length(kept).cast("long").alias("n_bytes"), F.sha2(kept, 256).alias("text_sha256"))
+    out = remove_repeats(docs.select(f"`{key}`", f"`{text}`"), key, text, **options)
+    rolled = [F.col("_rolled_lines").alias("n_rolled_lines")] if "_rolled_lines" in out.columns else []
+    return out.select(F.col(f"`{key}`"), F.col("_chunks_removed").alias("n_chunks_removed"), F.col("_lines_removed").alias("n_lines_removed"), F.octet_length(kept).cast("long").alias("n_bytes"), F.sha2(kept, 256).alias("text_sha256"), *rolled)

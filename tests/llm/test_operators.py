@@ -607,6 +607,14 @@ def test_passages_against_brute_force(spark, docs, texts):
     assert got == {1: rows[0][1], 2: "", 3: rows[2][1], 4: "a\n", 5: "z"}
 
 
+def test_content_defined_chunks_come_first(docs, texts):
+    """What chunks of the rolling hash remove is removed and reported by the operator that the query and the pipeline call."""
+    chunked = {r.doc_id: r.n_lines_removed for r in line_dedup.report(docs).collect()}
+    rows = line_dedup.report(docs, passages=True).collect()
+    assert {r.doc_id: r.n_rolled_lines for r in rows} == chunked and sum(chunked.values()) > 0
+    assert all(r.n_rolled_lines <= r.n_lines_removed for r in rows)
+
+
 def test_line_dedup(docs, texts):
     got = {r.doc_id: (r.n_chunks_removed, r.text_sha256) for r in line_dedup.report(docs).collect()}
     assert got == brute_dedup(texts)
