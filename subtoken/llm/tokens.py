@@ -2,7 +2,8 @@
 
 The vocabulary word_bpe_49k lower-cases, drops white space before it splits, and splits letters from marks. So a
 text's ids are those of its words, end to end: a word is given to the library once per worker while the table has
-room, and a mark that ends it apart. Texts that hold the start of a special token go to the library whole.
+room, and a mark that ends it apart. A text's new words go to it in one call, and the places of the ids in that call's
+text tell whose they are. Texts that hold the start of a special token go to the library whole.
 """
 
 from __future__ import annotations
@@ -13,7 +14,7 @@ import numpy as np
 
 from subtoken.llm import common
 
-#: Words that a worker's table holds; beyond it, the library encodes them each time.
+#: Words that a worker's table holds; beyond it, the library encodes them for each text.
 ROOM = 500_000
 #: Marks that are split from a letter before them, and the letters.
 END, LETTER = frozenset(b".,!?:;"), frozenset(b"abcdefghijklmnopqrstuvwxyz")
@@ -31,14 +32,26 @@ class _Runs(dict):
     def whole(self, text: bytes) -> bytes:
         return np.array(self.encode(text.decode("utf-8", "surrogatepass"), add_special_tokens=False).ids, "<u4").tobytes()
 
-    def __missing__(self, word: bytes) -> bytes:
-        if len(word) > 1 and word[-1] in END and word[-2] in LETTER:
-            ids = self[word[:-1]] + self[word[-1:]]
-        else:
-            ids = self.whole(word)
-        if len(self) < ROOM and len(word) <= 64:
-            self[word] = ids
-        return ids
+    def learn(self, words: set[bytes]) -> dict[bytes, bytes]:
+        """The ids of words that the table lacks, by one call of the library for all of them; those that fit are kept."""
+        marked = {w for w in words if len(w) > 1 and w[-1] in END and w[-2] in LETTER}
+        stems = (words - marked) | {w[:-1] for w in marked} | {w[-1:] for w in marked}
+        asked = [w for w in stems if w not in self]
+        texts = [w.decode("utf-8", "surrogatepass") for w in asked]
+        found = self.encode(" ".join(texts), add_special_tokens=False)
+        ids, starts = np.array(found.ids, "<u4").tobytes(), [o[0] for o in found.offsets]
+        begins = np.cumsum([0] + [len(x) + 1 for x in texts])
+        cuts = (np.searchsorted(starts, begins) * 4).tolist()
+        new = {w: ids[i:j] for w, i, j in zip(asked, cuts[:-1], cuts[1:], strict=True)}
+        for w in marked:
+            stem, mark = w[:-1], w[-1:]
+            new[w] = (new[stem] if stem in new else self[stem]) + (new[mark] if mark in new else self[mark])
+        for w, x in new.items():
+            if len(self) >= ROOM:
+                break
+            if len(w) <= 64:
+                self[w] = x
+        return new
 
 
 def encoder(path: str) -> Callable[[bytes], bytes]:
@@ -46,12 +59,17 @@ def encoder(path: str) -> Callable[[bytes], bytes]:
     runs = _tables.get(path)
     if runs is None:
         runs = _tables[path] = _Runs(path)
-    get = runs.__getitem__
+    find = runs.get
 
     def ids(text: bytes) -> bytes:
         if b"<|" in text:
             return runs.whole(text)
-        return b"".join(map(get, text.lower().split()))
+        words = text.lower().split()
+        got = list(map(find, words))
+        if None in got:
+            new = runs.learn({w for w, x in zip(words, got, strict=True) if x is None})
+            got = [new[w] if x is None else x for w, x in zip(words, got, strict=True)]
+        return b"".join(got)
 
     return ids
 

@@ -750,3 +750,24 @@ def test_keep_one_loses_no_text(spark):
     want = [(None, long, 1), (None, other, 2), (1, "a third text that nothing else resembles at all", 4), (1, "", 5), (1, "", 6), (2, None, 7), (3, "same words in this row", 9)]
     assert kept == sorted((d or 0, x or "", n) for d, x, n in want)
     assert ngram_join.keep_one(df).columns == df.columns
+
+
+def test_new_words_of_a_text_are_one_call(monkeypatch):
+    from tokenizers import Tokenizer
+
+    from subtoken.llm import tokens
+
+    texts = ["Some words, some marks! foo!? \U0001f600 é Straße 中文。 <not> ﬁ ...", "words again foo and zyxxq.", "", "  "]
+    path = tokens.vocabulary()
+    whole = Tokenizer.from_file(path)
+    for room in (500_000, 3):
+        monkeypatch.setattr(tokens, "ROOM", room)
+        monkeypatch.setattr(tokens, "_tables", {})
+        encode, calls = tokens.encoder(path), []
+        runs = tokens._tables[path]
+        asked = runs.encode
+        runs.encode = lambda text, **options: calls.append(text) or asked(text, **options)  # noqa: B023
+        for text in texts:
+            want = whole.encode(text, add_special_tokens=False).ids
+            assert np.frombuffer(encode(text.encode()), "<u4").tolist() == want
+        assert len(calls) == 2
