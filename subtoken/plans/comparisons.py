@@ -73,7 +73,7 @@ m.GRAMS |= {
     "plain": (EACH(PLAIN), lambda d: tx.grams(d, "word", 1, 1, strip_accents=True), "count", 1.0),
     "cased": (EACH("text"), lambda d: tx.grams(d, "word", 1, 1, lower=False), "count", 1.0),
 }
-m.TFIDF["union"] = (2, 3, True)
+m.BLOCKS["union"] = (2, 3, True)
 for _alpha in (0.005, 0.1, 10.0):
     m.GRAMS[f"word_a{_alpha:g}"] = (*m.GRAMS["word"][:3], _alpha)
 for _kind in ("union", "inside", "plain", "cased", "word_a0.005", "word_a0.1", "word_a10"):

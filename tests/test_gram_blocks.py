@@ -41,3 +41,24 @@ def test_pairs_of_documents_and_grams_are_no_rows(spark, sf, kind):
     assert f"nb_{kind}_pred" in catalog.QUERIES
     plan = methods.nb_preds(spark, sf, kind)._jdf.queryExecution().toString().lower()
     assert "mapinarrow" in plan and "explode(regexp" not in plan
+
+
+@pytest.mark.parametrize("most", [1 << 20, 20])
+def test_scores_of_counts_are_those_of_the_relations(spark, monkeypatch, most):
+    monkeypatch.setattr(gram_blocks, "BUFFER", 30)
+    docs = spark.createDataFrame(ROWS, "doc_id long, text string, variety string")
+    test = spark.createDataFrame([(9, "Aber no"), (10, ""), (11, "中文"), (12, "\U0001f600é yes"), (13, "nein" * 200)], "doc_id long, text string")
+    grams = lambda d: bayes.counts(tx.grams(d, "char", 2, 4))
+    want = {(r.doc_id, r.variety): r.s for r in bayes.nb_scores(*bayes.fit_nb(grams(docs), docs.select("doc_id", "variety")), grams(test), 1.0, test).collect()}
+    blocks = gram_blocks.TfidfModel(docs, 2, 4, 1.0, most, weighted=False)
+    assert len(blocks.slices) == 1 if most > 1000 else len(blocks.slices) > 1
+    got = {(r.doc_id, r.variety): r.s for r in blocks.scores(test).collect()}
+    assert got.keys() == want.keys()
+    assert all(math.isclose(got[k], want[k], rel_tol=1e-9, abs_tol=1e-9) for k in want)
+
+
+def test_no_scores_of_the_composite_have_grams_as_rows(spark, sf):
+    from subtoken.plans import methods
+
+    plan = methods.nb_preds(spark, sf, "char4")._jdf.queryExecution().toString().lower()
+    assert "mapinarrow" in plan and "explode(regexp" not in plan
