@@ -45,3 +45,17 @@ def test_linear_classifier_learns(spark):
     df = spark.createDataFrame(rows, "doc_id long, text string, variety string")
     got = linear.label_linear(df.filter("doc_id < 40"), df.filter("doc_id >= 40"), 2, 3, bits=10, rounds=10)
     assert all(r.pred == r.gold for r in got.collect())
+
+
+def test_runs_are_compared_with_models_that_the_features_have(spark, sf, monkeypatch):
+    from subtoken.plans import methods
+
+    made, score = [], methods.nb_score
+    monkeypatch.setattr(workloads, "_memo", {})
+    monkeypatch.setattr(workloads, "_selected", lambda spark, sf: workloads.features(spark, sf)[1])  # dev of the smallest tables has fewer rows than the linear test has columns
+    monkeypatch.setattr(methods, "nb_score", lambda train, kind: made.append(kind) or score(train, kind))
+    got = {r.run: r.accuracy for r in workloads.composite_runs(spark, sf).collect()}
+    assert sorted(made) == ["char4", "subword"]
+    for run, kind in (("reference", "char4"), ("proposed", "subword")):
+        preds = methods.nb_preds(spark, sf, kind).collect()
+        assert got[run] == round(1e6 * sum(r.pred == r.gold for r in preds) / len(preds))
