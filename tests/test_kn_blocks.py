@@ -28,3 +28,8 @@ def test_ngrams_are_no_rows(spark, sf):
 
     plan = catalog.QUERIES["kn_word3_ppl"](spark, sf)._jdf.queryExecution().toString().lower()
     assert "mapinarrow" in plan and "slice(" not in plan
+
+
+def test_no_discount_is_negative():
+    found = kn_blocks._discounts([27137, 3348, 629, 626], True)  # French trigrams of sf0.01: the third one would be -0.19
+    assert found[2] == 0.0 and found[0] > 0.8 and found[1] > 1.5
