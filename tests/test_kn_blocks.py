@@ -33,3 +33,16 @@ def test_ngrams_are_no_rows(spark, sf):
 def test_no_discount_is_negative():
     found = kn_blocks._discounts([27137, 3348, 629, 626], True)  # French trigrams of sf0.01: the third one would be -0.19
     assert found[2] == 0.0 and found[0] > 0.8 and found[1] > 1.5
+
+
+def test_perplexities_are_finite_where_a_discount_is_estimated_below_zero(spark):
+    word = lambda i: "".join(chr(97 + i // 26**k % 26) for k in range(3))
+    often = [f"a{word(1000 * n + i)} b{word(1000 * n + i)}" for n, many in ((1, 9), (2, 9), (3, 2), (4, 9)) for i in range(many) for _ in range(n)]
+    train = spark.createDataFrame([(i, s, "x") for i, s in enumerate(often)], "doc_id long, text string, variety string")
+    test = spark.createDataFrame([(1, f"a{word(4001)} never b{word(4002)} never"), (2, f"a{word(4002)} a{word(4003)} b{word(4004)}")], "doc_id long, text string")
+    cut = kneser_ney.discounts(kneser_ney.adjusted_counts(train, 2, "word"), True)
+    assert min(r.d3 for r in cut.collect()) < 0
+    model, base = kneser_ney.fit_kn(train, 2, "word", True)
+    want = {r.doc_id: r.ppl for r in kneser_ney.perplexity(model, base, test, 2, "word", ["x"]).collect()}
+    got = {r.doc_id: r.ppl for r in kn_blocks.perplexity(train, test, 2, "word", True, ["x"]).collect()}
+    assert all(math.isfinite(p) and math.isclose(p, want[k], rel_tol=1e-9) for k, p in got.items()) and len(got) == 2
