@@ -1,6 +1,7 @@
 import math
 from collections import Counter
 
+import numpy as np
 import pytest
 
 from subtoken.functions import text as tx
@@ -62,3 +63,15 @@ def test_no_scores_of_the_composite_have_grams_as_rows(spark, sf):
 
     plan = methods.nb_preds(spark, sf, "char4")._jdf.queryExecution().toString().lower()
     assert "mapinarrow" in plan and "explode(regexp" not in plan
+
+
+def test_documents_are_looked_up_together(monkeypatch):
+    s = object.__new__(gram_blocks._Slice)
+    s.n, s.g, s.idf = 3, np.array([5, 9, 12, 0xFFFFFFFFFFFFFFFF], np.uint64), np.array([1.0, 2.0, 3.0, 0.0])
+    asked = []
+    monkeypatch.setattr(gram_blocks._Slice, "find", lambda self, g: asked.append(g.tolist()) or np.array([self.g.tolist().index(x) if x in (5, 9, 12) else 3 for x in g.tolist()]))
+    names = [np.array(x, np.uint64) for x in ([5, 5, 7], [], [9, 12, 12])]
+    monkeypatch.setattr(gram_blocks, "_names", lambda *_: iter(names))
+    (x,) = gram_blocks._asked(s, None, 2, 3)
+    assert asked == [[5, 7, 9, 12]] and (x.first, x.last) == (0, 3)
+    assert x.sums(x.w).tolist() == [2.0, 0.0, 8.0]

@@ -1,5 +1,6 @@
 import math
 
+import numpy as np
 import pytest
 
 from subtoken.operators import kn_blocks, kneser_ney
@@ -46,3 +47,20 @@ def test_perplexities_are_finite_where_a_discount_is_estimated_below_zero(spark)
     want = {r.doc_id: r.ppl for r in kneser_ney.perplexity(model, base, test, 2, "word", ["x"]).collect()}
     got = {r.doc_id: r.ppl for r in kn_blocks.perplexity(train, test, 2, "word", True, ["x"]).collect()}
     assert all(math.isfinite(p) and math.isclose(p, want[k], rel_tol=1e-9) for k, p in got.items()) and len(got) == 2
+
+
+def test_orders_made_at_once_are_those_made_alone(spark):
+    text = lambda i, n: " ".join(WORDS[(i * i + j * (i % 5 + 1) + j * j // 3) % len(WORDS)] for j in range(n))
+    train = spark.createDataFrame([(i, text(i, i % 20), "xy"[i % 2]) for i in range(80)], "doc_id long, text string, variety string")
+    test = spark.createDataFrame([(i, text(i + 7, i % 30)) for i in range(40)], "doc_id long, text string")
+    got = {(r.doc_id, r.variety): r for r in kn_blocks.perplexities(train, test, [2, 3, 4], "word", True, ["x", "y"]).collect()}
+    assert len(got) == 80
+    for order in (2, 3, 4):
+        want = kn_blocks.perplexity(train, test, order, "word", True, ["x", "y"]).collect()
+        assert len(want) == 80 and all(math.isclose(got[r.doc_id, r.variety][f"ppl{order}"], r.ppl, rel_tol=1e-12) for r in want)
+
+
+def test_keys_that_differ_in_low_bits_only_are_told_apart():
+    keys = np.array([5, 3, 5, 1 << 63, 4, 3, 0], np.uint64)
+    order, first = kn_blocks.distinct(keys)
+    assert keys[order].tolist() == sorted(keys.tolist()) and keys[order[first]].tolist() == [0, 3, 4, 5, 1 << 63]

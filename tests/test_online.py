@@ -22,3 +22,12 @@ def test_learner_of_texts_is_that_of_cells(spark):
     assert want.any() and np.array_equal(want, got)
     a, b = (sorted(map(tuple, d.collect())) for d in (online.score_online(cells, want, ["a", "x"]), online.score_online(docs, got, ["a", "x"], grams=(3, 4))))
     assert len(a) == 80 and a == b
+
+
+def test_an_ngram_is_hashed_once(monkeypatch):
+    asked, hashing = [], online._short_hash
+    monkeypatch.setattr(online, "_short_hash", lambda raw, start, size: asked.append(len(start)) or hashing(raw, start, size))
+    few = online.text_cells(["abcabc" * 500, "ab", "", "cab" * 400], 3, 4, 16)
+    assert sum(asked) < 40 and [len(x) for x in few] == [2 * 3000 - 5, 0, 0, 2 * 1200 - 5]
+    monkeypatch.setattr(online, "TABLE", 0)
+    assert all((a == b).all() for a, b in zip(few, online.text_cells(["abcabc" * 500, "ab", "", "cab" * 400], 3, 4, 16), strict=True))
